@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: In operator order.
-MODULES = ("bpe",)
+MODULES = ("quality", "bpe", "sharding")
 
 
 def queries() -> dict:
