@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: In operator order.
-MODULES = ("quality", "bpe", "sharding", "licenses", "pii", "html_layout")
+MODULES = ("hmm", "quality", "bpe", "sharding", "licenses", "pii", "html_layout")
 
 
 def queries() -> dict:
