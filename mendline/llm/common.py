@@ -12,6 +12,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from mendline.functions.shipping import ship_package
+
 #: A word is a run of anything but these ASCII white-space bytes; the same class is used by Java and DuckDB regexes.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 ASCII_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -38,7 +40,7 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
 
 
 def read_table(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{table}.parquet")
+    return ship_package(spark).read.parquet(f"{sf_dir}/{table}.parquet")
 
 
 def literal_rows(spark: SparkSession, rows: list, schema: str) -> DataFrame:
