@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: In operator order.
-MODULES = ("hmm", "quality", "jaccard_join", "bpe", "decontaminate", "sharding", "licenses", "pii", "html_layout")
+MODULES = ("hmm", "quality", "jaccard_join", "bpe", "decontaminate", "sharding", "suffix_dedup", "licenses", "pii", "html_layout")
 
 
 def queries() -> dict:
