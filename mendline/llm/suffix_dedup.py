@@ -3,7 +3,7 @@ r"""Operator 7: removal of repeated byte strings by suffix arrays built with two
 A byte goes if a string of `LENGTH` bytes that covers it starts anywhere else too. Suffix arrays are built where repeats can
 be: every string of LENGTH bytes holds an anchor, a place whose hash of `GRAM` bytes is the least of all places in the
 string, so equal strings have equal anchors at equal offsets. Anchors are counted over all texts; around those that occur twice
-the neighbourhood (all strings of LENGTH bytes that hold the anchor) is cut out and sent to the anchor's group. Groups are
+the neighbourhood (all strings of LENGTH bytes in which the anchor is least) is cut out and sent to the anchor's group. Groups are
 joined to stretches of bounded size, whose suffixes are sorted in two stages: only those smaller than their successor are
 compared, all others are induced by one scan of the buckets. Adjacent common prefixes of LENGTH or more mark repeats.
 
@@ -69,30 +69,43 @@ def sliding(a: np.ndarray, w: int, op: np.ufunc, fill: int) -> np.ndarray:
     return op(back[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(text: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes, places) of the anchors: places that are least in some string of LENGTH bytes."""
-    found: list[tuple[np.ndarray, np.ndarray]] = []
+def anchors(text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, place, first, last) of the anchors: places that are least in some string of LENGTH bytes, and the starts of
+    the first and last string that they are least in (these strings are neighbours)."""
+    found: list[tuple[np.ndarray, ...]] = []
     for at in range(0, max(len(text) - LENGTH + 1, 0), BLOCK):
         h = gram_hashes(np.frombuffer(text, np.uint8, min(BLOCK + LENGTH - 1, len(text) - at), at), GRAM)
         least = sliding(h, PLACES, np.minimum, (1 << 64) - 1)
         edge = np.zeros(PLACES - 1, np.uint64)
-        chosen = np.flatnonzero(h == sliding(np.concatenate([edge, least, edge]), PLACES, np.maximum, 0))
-        found.append((h[chosen], chosen + at))
+        framed = np.concatenate([edge, least, edge])
+        chosen = np.flatnonzero(h == sliding(framed, PLACES, np.maximum, 0))
+        for some in np.array_split(chosen, 1 + len(chosen) // 20_000):
+            own = framed[some[:, None] + np.arange(PLACES)] == h[some][:, None]
+            first = some - PLACES + 1 + own.argmax(1)
+            last = some - own[:, ::-1].argmax(1)
+            found.append((h[some], some + at, first + at, last + at))
     if not found:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    places, first = np.unique(np.concatenate([p for _, p in found]), return_index=True)
-    return np.concatenate([h for h, _ in found])[first], places
+        return (np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 3)
+    return tuple(np.concatenate(x) for x in zip(*found))
 
 
-def suffix_array(t: bytes, depth: int = LENGTH) -> np.ndarray:
-    """Suffixes of t in order of their first `depth` bytes at least, by two-stage sorting."""
+def suffix_array(t: bytes, depth: int = LENGTH, wanted: np.ndarray | None = None) -> np.ndarray:
+    """The wanted suffixes of t (all by default), and those needed to induce them, in order of their first `depth` bytes at
+    least, by two-stage sorting."""
     b = np.frombuffer(t, np.uint8)
     n = len(b)
     starts = np.flatnonzero(np.concatenate([[True], b[1:] != b[:-1]]))
     run = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, n)))
     rises = np.zeros(len(starts), bool)
     rises[:-1] = b[starts[1:]] > b[starts[:-1]]
-    small = np.flatnonzero(rises[run])  # smaller than their successors: sorted directly
+    rise = rises[run]
+    place = np.arange(n)
+    used = np.ones(n, bool)
+    if wanted is not None:
+        # behind a wanted suffix, all up to the first that is smaller than its successor
+        stop = np.concatenate([[-1], np.maximum.accumulate(np.where(rise, place, -1))[:-1]])
+        used = np.maximum.accumulate(np.where(wanted, place, -1)) > stop
+    small = np.flatnonzero(rise & used)  # smaller than their successors: sorted directly
     words = prefix_words(b)
     small = small[np.argsort(words[small], kind="stable")]
     keys = words[small]
@@ -103,7 +116,7 @@ def suffix_array(t: bytes, depth: int = LENGTH) -> np.ndarray:
     firsts = b[small]
     bounds = np.searchsorted(firsts, np.arange(257)).tolist()
     waiting: list[list[np.ndarray]] = [[] for _ in range(256)]
-    if n:
+    if n and used[n - 1]:
         waiting[b[n - 1]].append(np.array([n - 1]))  # its successor is empty and the least of all
     out = []
     for c in range(256):
@@ -113,11 +126,11 @@ def suffix_array(t: bytes, depth: int = LENGTH) -> np.ndarray:
         while len(level):
             bucket.append(level)
             level = level[level > 0] - 1
-            level = level[b[level] == c]
+            level = level[(b[level] == c) & used[level]]
         here = np.concatenate([*bucket, small[bounds[c] : bounds[c + 1]]]) if bucket else small[bounds[c] : bounds[c + 1]]
         out.append(here)
         before = here[here > 0] - 1
-        before = before[b[before] > c]
+        before = before[(b[before] > c) & used[before]]
         kinds = b[before]
         order = np.argsort(kinds, kind="stable")
         before, kinds = before[order], kinds[order]
@@ -153,7 +166,7 @@ def repeated_starts(pieces: list[bytes], origins: list[tuple[int, int]]) -> list
     piece = np.repeat(np.arange(len(pieces)), lengths)
     inner = np.arange(len(joined)) - offsets[piece]
     valid = inner + LENGTH <= lengths[piece]
-    sa = suffix_array(joined)
+    sa = suffix_array(joined, wanted=valid)
     sa = sa[valid[sa]]
     words = prefix_words(np.frombuffer(joined, np.uint8))
     same = equal_prefixes(words, sa[:-1], sa[1:])
@@ -182,16 +195,14 @@ def _anchored(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in bounded_slices(batches, "text"):
-            out: list[list] = [[], [], [], []]
-            for t in byte_texts(part, "text"):
-                t = t or b""
-                h, p = anchors(t)
-                for col, x in zip(out, (hashlib.md5(t).digest(), len(t), h.view(np.int64), p)):
-                    col.append(x)
-            kinds = (pa.binary(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *[pa.array(c, k) for c, k in zip(out, kinds)]], ["doc_id", "key", "n_bytes", "anchor", "place"])
+            texts = [t or b"" for t in byte_texts(part, "text")]
+            cols = [anchors(t) for t in texts]
+            offsets = pa.array(np.cumsum([0, *(len(c[0]) for c in cols)]), pa.int32())
+            h, p, first, last = (np.concatenate(x) for x in zip(*cols))
+            flat = pa.StructArray.from_arrays([pa.array(h.view(np.int64)), pa.array(p), pa.array((p - first).astype(np.int16)), pa.array((p - last).astype(np.int16))], ["anchor", "place", "ahead", "behind"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([hashlib.md5(t).digest() for t in texts], pa.binary()), pa.array([len(t) for t in texts], pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "key", "n_bytes", "anchors"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", n_bytes long, anchor array<bigint>, place array<bigint>")
+    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", n_bytes long, anchors array<struct<anchor: bigint, place: bigint, ahead: smallint, behind: smallint>>")
 
 
 def _neighbourhoods(found: DataFrame) -> DataFrame:
@@ -208,12 +219,11 @@ def _neighbourhoods(found: DataFrame) -> DataFrame:
             for doc, key, t, hits in zip(part.column("doc_id").to_pylist(), part.column("key").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
                 for hit in hits:
                     a, group = hit["place"], hit["anchor"]
-                    lo = max(0, a - PLACES + 1)
+                    lo, last = a - hit["ahead"], a - hit["behind"]
                     if hit["many"] <= HOT:
-                        rows = [(group, lo, t[lo : a + LENGTH])]
+                        rows = [(group, lo, t[lo : last + LENGTH])]
                     else:
                         rows = []
-                        last = min(a, len(t) - LENGTH)
                         # ranges are laid from the anchor, so they are the same for every place of it
                         for r in range(0, PLACES, RANGE):
                             left, right = max(lo, a - r - RANGE + 1), min(a - r, last)
@@ -309,9 +319,9 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     texts = docs.select("doc_id", F.unhex(F.md5(text.cast("binary"))).alias("key"), text.alias("text"))
     known = materialize(_anchored(docs), "anchors")
     groups = known.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("copies"))
-    places = known.join(groups.select("key", "doc_id"), ["key", "doc_id"], "left_semi").select("doc_id", "key", F.inline(F.arrays_zip("anchor", "place")))
+    places = known.join(groups.select("key", "doc_id"), ["key", "doc_id"], "left_semi").select("doc_id", "key", F.inline("anchors"))
     counts = places.groupBy("anchor").agg(F.count("*").alias("many")).where("many > 1")
-    hits = places.join(counts, "anchor").groupBy("doc_id", "key").agg(F.collect_set(F.struct("anchor", "place", "many")).alias("hits"))
+    hits = places.join(counts, "anchor").groupBy("doc_id", "key").agg(F.collect_set(F.struct("anchor", "place", "ahead", "behind", "many")).alias("hits"))
     pieces = _neighbourhoods(texts.join(hits, ["doc_id", "key"]).select("doc_id", "key", "text", "hits"))
     sorted_ = pieces.repartition("group").sortWithinPartitions("group")
     copies = known.where(F.col("n_bytes") >= LENGTH).join(groups.where("copies > 1").select("key"), "key", "left_semi")
