@@ -3,12 +3,18 @@ r"""Operator 3: exact n-gram Jaccard join with token-combination prefixes.
 A document's set holds the hashes of its distinct word shingles. Two sets x, y with 100 |x & y| >= t |x | y| need sizes within
 the ratio t and an overlap of at least o = ceil(t |x| / 100) with x. Tokens have one global order (rare ones first, then by
 hash). Rare tokens form a class that is indexed one by one; frequent ones are dealt into classes that are indexed by pairs of
-tokens of the same class. A prefix is extended until its tokens, but for one of each frequent class, number |x| - o + 1: then two
-similar sets share a rare token or a pair within their prefixes. How many frequent classes there are depends on the size
-band (powers of two); a set also writes signatures for the band above if a partner can lie there.
+tokens of the same class.
+
+* A set with enough rare tokens writes the first |x| - o + 1 + e of them, e = |x| - o: at most |x| - o are missing from a similar
+  set, so e + 1 or more are shared. Sets that share fewer with all others are out before any pair is made.
+* Any other set writes all its rare tokens and, if these are fewer than |x| - o + 1, extends its prefix into the frequent ones
+  until its tokens, but for one of each frequent class, reach that number: then two such sets share a rare token or a pair. How
+  many frequent classes there are depends on the size band (powers of two); a set also writes pairs for the band above if a
+  partner can lie there.
 
 Which tokens are frequent comes from counts of all shingles in `1 << BITS` hash cells (fixed size, whatever the data). It steers
-the work only: candidates are always verified on whole sets, so results are exact.
+the work only: candidates are always verified on whole sets, so results are exact. Rare tokens travel as compressed blocks, cut
+by hash range; a cell's limit bounds how often one occurs. Pairs of frequent tokens travel as rows.
 
 Equal sets are one node. In the bucket of a signature every node is verified against the smallest one; after components are formed,
 nodes of one bucket that still lie in different components are verified against each other, so no link between components is
@@ -16,7 +22,7 @@ lost, and a group of copies never becomes all its pairs.
 
 Defined results: null, empty and blank texts have an empty set and link with nothing; rows with one doc_id count as one document;
 rows with a null doc_id keep a null component_id; texts of any length are taken whole; extra columns don't matter; an empty
-table gives an empty result.
+table gives an empty result. doc_id must be a whole number.
 """
 
 from __future__ import annotations
@@ -34,6 +40,8 @@ from .common import bounded_slices, byte_texts, byte_words, materialize, read_ta
 from .components import components
 
 BITS, CHUNK_BITS = 22, 16
+#: Most ids that are broadcast to pick texts (8 MB); more are joined by shuffle.
+BROADCAST_IDS = 500_000
 #: A token is frequent if its cell counts this much more than twice the mean cell.
 FREQUENT = 32
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -79,44 +87,42 @@ def classes_of_band(band: int, t: int) -> int:
     return max(1, (1 << band) * (100 - t) // 300)
 
 
-def band_signatures(rare: np.ndarray, frequent: np.ndarray, need: int, band: int, t: int) -> np.ndarray:
+def band_pairs(frequent: np.ndarray, short: int, band: int, t: int) -> np.ndarray:
+    """Hashes of the pairs within a class, over the tokens that make up for `short` missing ones."""
     salt = np.uint64((band + 1) * 0x632BE59BD9B4E019 % (1 << 64))
-    singles = mix(rare[:need] ^ salt)
-    short = need - len(rare)
-    if short <= 0:
-        return singles
-    n_classes = np.uint64(classes_of_band(band, t))
-    kind = (frequent >> np.uint64(7)) % n_classes
+    kind = (frequent >> np.uint64(7)) % np.uint64(classes_of_band(band, t))
     first = np.zeros(len(frequent), bool)
     first[np.unique(kind, return_index=True)[1]] = True
-    spare = np.cumsum(~first)
-    end = int(np.searchsorted(spare, short)) + 1  # the whole set if it is too small, which has no partner but its equal
+    # the whole set if it is too small, which has no partner but its equal
+    end = int(np.searchsorted(np.cumsum(~first), short)) + 1
     tokens, kind = frequent[:end], kind[:end]
     order = np.argsort(kind, kind="stable")
     tokens, kind = tokens[order], kind[order]
-    pairs = []
-    step = 1
-    while step < len(tokens):
+    pairs = [np.zeros(0, np.uint64)]
+    for step in range(1, len(tokens)):
         same = kind[step:] == kind[:-step]
         if not same.any():
             break
         pairs.append(mix((tokens[:-step][same] * _P + tokens[step:][same]) ^ salt))
-        step += 1
-    return np.concatenate([singles, *pairs])
+    return np.concatenate(pairs)
 
 
-def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> np.ndarray:
-    """All signatures of a sorted set; flags[cell] tells frequent tokens."""
+def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """(rare tokens, pair hashes, must) of a sorted set; flags[cell] tells frequent tokens. must > 0: so many of the rare tokens
+    are in any partner; else all rare tokens are given, and -must is their number."""
     n = len(s)
-    if not n:
-        return s
     is_frequent = flags[(s >> np.uint64(64 - BITS)).astype(np.int64)]
     rare, frequent, need = s[~is_frequent], s[is_frequent], needed(n, t)
-    band = n.bit_length() - 1
-    out = [band_signatures(rare, frequent, need, band, t)]
-    if 100 * n >= t << (band + 1):
-        out.append(band_signatures(rare, frequent, need, band + 1, t))
-    return np.unique(np.concatenate(out))
+    full = 2 * need - 1
+    if len(rare) >= full:
+        # a partner is no smaller than ceil(t n / 100), and e grows with the size
+        return rare[:full], frequent[:0], needed(-(-t * n // 100), t)
+    pairs, short, band = [frequent[:0]], need - len(rare), n.bit_length() - 1
+    if short > 0:
+        pairs.append(band_pairs(frequent, short, band, t))
+        if 100 * n >= t << (band + 1):
+            pairs.append(band_pairs(frequent, short, band + 1, t))
+    return rare, np.concatenate(pairs), -len(rare)
 
 
 def _profile(docs: DataFrame, k: int) -> DataFrame:
@@ -162,28 +168,124 @@ def _frequent_cells(profile: DataFrame, total: int) -> np.ndarray:
     return flags.reshape(-1)
 
 
-def _per_document(docs: DataFrame, column: str, make) -> DataFrame:
-    """(node, n, column array<long>) of every document with words."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
+def pack(column: np.ndarray) -> bytes:
+    """Numbers as byte planes, compressed."""
+    planes = np.ascontiguousarray(column).view(np.uint8).reshape(-1, column.itemsize).T
+    return pa.Codec("zstd", 1).compress(planes.tobytes()).to_pybytes()
+
+
+def unpack(blob: bytes, kind: type, n: int) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    planes = np.frombuffer(pa.Codec("zstd", 1).decompress(blob, n * size), np.uint8).reshape(size, n)
+    return np.ascontiguousarray(planes.T).view(kind).reshape(-1)
+
+
+def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
+    """Rows of two kinds: blocks of rare tokens (part, m, sigs, nodes, musts) and documents' pairs (node, n, must, pairs)."""
+    names = ["part", "m", "sigs", "nodes", "sizes", "musts", "node", "n", "must", "pairs"]
+    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 4, pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
+    shift = np.uint64(64 - (parts.bit_length() - 1))
+
+    def rows(values: list[dict]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([v.get(c) for v in values], kind) for c, kind in zip(names, kinds)], names)
+
+    def blocks(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        sigs = np.concatenate([h[0] for h in held])
+        counts = [len(h[0]) for h in held]
+        order = np.argsort(sigs)
+        node, size, must = (np.repeat(np.array([h[i] for h in held], kind), counts)[order] for i, kind in ((1, np.int64), (2, np.int32), (3, np.int32)))
+        sigs = sigs[order]
+        part = (sigs >> shift).astype(np.int64) if parts > 1 else np.zeros(len(sigs), np.int64)
+        edges = np.searchsorted(part, np.arange(parts + 1))
+        for r in range(parts):
+            lo, hi = edges[r], edges[r + 1]
+            if hi > lo:
+                # 48 bits of a token are enough to find candidates
+                steps = np.diff(sigs[lo:hi] >> np.uint64(16), prepend=np.uint64(0))
+                yield rows([{"part": r, "m": int(hi - lo), "sigs": pack(steps), "nodes": pack(node[lo:hi]), "sizes": pack(size[lo:hi]), "musts": pack(must[lo:hi])}])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, many = [], 0
+        for part in bounded_slices(batches, "text"):
+            paired = []
+            for doc, text in zip(part.column("doc_id").to_pylist(), byte_texts(part, "text")):
+                s = shingle_set(text, k)
+                if doc is None or not len(s):
+                    continue
+                rare, pairs, must = signatures(s, flags.value, t)
+                if len(rare):
+                    held.append((rare, doc, len(s), must))
+                    many += len(rare)
+                if len(pairs):
+                    paired.append({"node": doc, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
+                if many > 1_000_000:
+                    yield from blocks(held)
+                    held, many = [], 0
+            if paired:
+                yield rows(paired)
+        if held:
+            yield from blocks(held)
+
+    schema = "part int, m int, sigs binary, nodes binary, sizes binary, musts binary, node long, n int, must int, pairs array<bigint>"
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+
+
+def _shared_tokens(signed: DataFrame, parts: int) -> DataFrame:
+    """(sig, node, n, must) of the rare tokens that two nodes or more have."""
+
+    def merged(held: list[tuple]) -> pa.RecordBatch:
+        sigs, nodes, sizes, musts = (np.concatenate(x) for x in zip(*held))
+        order = np.lexsort((nodes, sigs))
+        sigs, nodes, sizes, musts = sigs[order], nodes[order], sizes[order], musts[order]
+        new = np.concatenate([[True], sigs[1:] != sigs[:-1]])
+        once = new | np.concatenate([[True], nodes[1:] != nodes[:-1]])
+        sigs, nodes, sizes, musts = sigs[once], nodes[once], sizes[once], musts[once]
+        new = np.concatenate([[True], sigs[1:] != sigs[:-1], [True]])
+        shared = ~(new[:-1] & new[1:])
+        return pa.RecordBatch.from_arrays([pa.array(x[shared]) for x in (sigs.view(np.int64), nodes, sizes, musts)], ["sig", "node", "n", "must"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, now = [], None
+        for batch in batches:
+            for part, m, sigs, nodes, sizes, musts in zip(*(batch.column(c).to_pylist() for c in ("part", "m", "sigs", "nodes", "sizes", "musts"))):
+                if part != now and held:
+                    yield merged(held)
+                    held = []
+                now = part
+                held.append((np.cumsum(unpack(sigs, np.uint64, m)), unpack(nodes, np.int64, m), unpack(sizes, np.int32, m), unpack(musts, np.int32, m)))
+        if held:
+            yield merged(held)
+
+    blocks = signed.where("part is not null").select("part", "m", "sigs", "nodes", "sizes", "musts")
+    return blocks.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, n int, must int")
+
+
+def _sets(docs: DataFrame, k: int) -> DataFrame:
+    """(node, tokens array<long>) of every document with words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in bounded_slices(batches, "text", 1 << 20):
-            made = [make(t) for t in byte_texts(part, "text")]
-            some = pa.array([len(x[1]) > 0 for x in made], pa.bool_())
-            flat = np.concatenate([x[1] for x in made]).view(np.int64)
-            offsets = np.cumsum([0, *(len(x[1]) for x in made)]).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([x[0] for x in made], pa.int32()), lists], ["node", "n", column]).filter(some)
+            sets = [shingle_set(t, k) for t in byte_texts(part, "text")]
+            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, sets)]), pa.int32()), pa.array(np.concatenate(sets).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), lists], ["node", "tokens"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"node {kind}, n int, {column} array<bigint>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "node long, tokens array<bigint>")
 
 
 def similar(inter: Column, na: Column, nb: Column, t: int) -> Column:
     return 100 * inter >= t * (na + nb - inter)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, t: int) -> DataFrame:
+def _picked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
+    """docs semi- or anti-joined by `ids` (doc_id): few ids are broadcast, so that no text is shuffled; many are shuffled."""
+    few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    return docs.join(F.broadcast(ids) if few else ids, "doc_id", how)
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, k: int, t: int) -> DataFrame:
     """The pairs (a, b) whose whole sets are similar."""
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    sets = materialize(_sets(_picked(docs, wanted, "left_semi"), k), "sets")
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("sa"))
     right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("sb"))
     both = pairs.join(right, "b").join(left, "a")
@@ -191,37 +293,54 @@ def _verified(pairs: DataFrame, sets: DataFrame, t: int) -> DataFrame:
     return both.where(similar(inter, F.size("sa"), F.size("sb"), t)).select("a", "b").distinct()
 
 
+def _buckets(signed: DataFrame, parts: int) -> DataFrame:
+    """(sig, x, head) of all signatures that two nodes or more have. x: struct(node, n, most), head: the least x; most: how many
+    of its tokens can be in another set that gave all its rare tokens, null if x didn't give all of them itself."""
+    shared = materialize(_shared_tokens(signed, parts), "shared")
+    counts = shared.groupBy("node").agg(F.count("*").alias("c"))
+    pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "n", "must")
+    entries = shared.union(pairs).join(counts, "node", "left")
+    c = F.coalesce("c", F.lit(0))
+    entries = entries.where(c >= F.col("must")).select("sig", F.struct("node", "n", F.when(F.col("must") <= 0, F.col("n") + F.col("must") + c).alias("most")).alias("x"))
+    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.max("x.node").alias("top")).where("head.node != top").drop("top")
+    return entries.join(heads, "sig")
+
+
+def possible(x: str, y: str, t: int) -> Column:
+    """Whether the sizes, and the tokens that can be shared, allow a similarity of t percent."""
+    col = lambda s, f: F.col(f"{s}.{f}")
+    overlap = F.least(col(x, "n"), col(y, "n"), F.when(col(x, "most").isNotNull() & col(y, "most").isNotNull(), F.least(col(x, "most"), col(y, "most"))))
+    return (100 + t) * overlap >= t * (col(x, "n") + col(y, "n"))
+
+
 def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
     spark = docs.sparkSession
+    docs = docs.select("doc_id", "text")
     profile = materialize(_profile(docs, k), "profile")
     rows = profile.where("chunk is null").select("doc_id", "n", "key")
     total = rows.agg(F.sum("n")).first()[0] or 0
-    shared = spark.sparkContext.broadcast(_frequent_cells(profile, total))  # 1 << BITS flags
+    flags = spark.sparkContext.broadcast(_frequent_cells(profile, total))  # 1 << BITS flags
     nodes = rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("node"))
-
-    def sign(text: bytes | None) -> tuple[int, np.ndarray]:
-        s = shingle_set(text, k)
-        return len(s), signatures(s, shared.value, t)
-
-    signed = _per_document(docs, "sigs", sign).join(nodes.select("node"), "node", "left_semi")
-    entries = signed.select("node", "n", F.explode("sigs").alias("sig")).distinct()
-    heads = entries.groupBy("sig").agg(F.min("node").alias("head"), F.count("*").alias("m")).where("m > 1").drop("m")
-    buckets = materialize(entries.join(heads, "sig"), "buckets")
-    wanted = buckets.select(F.col("node").alias("doc_id")).distinct()
-    sets = materialize(_per_document(docs.join(wanted, "doc_id", "left_semi"), "tokens", lambda x: (0, shingle_set(x, k))).select("node", "tokens").distinct(), "sets")
-    stars = buckets.where("node != head").select(F.col("head").alias("a"), F.col("node").alias("b")).distinct()
-    links = materialize(_verified(stars, sets, t), "links")
+    copies = rows.join(nodes, "key").where("doc_id != node").select("doc_id").distinct()
+    copies = materialize(copies.join(nodes.select(F.col("node").alias("doc_id")), "doc_id", "left_anti"), "copies")
+    # about two million tokens for each part
+    parts = 1 << max(3, (total * (100 - t) // 50 >> 21).bit_length())
+    signed = materialize(_signed(_picked(docs, copies, "left_anti"), k, t, flags, parts), "signed")
+    buckets = materialize(_buckets(signed, parts), "buckets")
+    stars = buckets.where((F.col("x.node") != F.col("head.node")) & possible("x", "head", t))
+    stars = materialize(stars.select(F.col("head.node").alias("a"), F.col("x.node").alias("b")).distinct(), "stars")
+    links = materialize(_verified(stars, docs, k, t), "links")
     found = components(links)
     # nodes of one bucket in different components, but for its head, which has been compared with all
-    labelled = buckets.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    labelled = buckets.withColumn("node", F.col("x.node")).join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     spread = labelled.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
-    open_ = materialize(labelled.join(spread, "sig", "left_semi").where("node != head").select("sig", "node", "n", "component"), "open")
-    x, y = open_.alias("x"), open_.alias("y")
-    meet = (F.col("x.sig") == F.col("y.sig")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.component") != F.col("y.component"))
-    sized = 100 * F.least("x.n", "y.n") >= t * F.greatest("x.n", "y.n")
-    rest = x.join(y, meet & sized).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
-    more = materialize(_verified(rest, sets, t), "links")
+    open_ = labelled.where(F.col("node") != F.col("head.node")).join(spread, "sig", "left_semi")
+    open_ = materialize(open_.select("sig", "x", "component"), "open")
+    other = open_.select("sig", F.col("x").alias("y"), F.col("component").alias("with"))
+    meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t)
+    rest = open_.join(other, (open_["sig"] == other["sig"]) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
+    more = materialize(_verified(materialize(rest, "rest"), docs, k, t), "links")
     if not more.isEmpty():
         found = components(links.union(more))
     labels = nodes.join(found, "node", "left").select("key", F.coalesce("component", "node").alias("component_id"))
