@@ -12,13 +12,14 @@ places is split by longer keys: neighbourhoods are cut into short ranges of star
 the range have in common, so equal strings still meet.
 
 Defined results: null text is empty; texts under LENGTH bytes lose nothing; very long texts are hashed in overlapping
-blocks; repeated rows and ids are rows of their own (equal rows are equal texts); extra columns don't matter; an empty table
-gives an empty result.
+blocks; repeated rows and ids are rows of their own (equal rows are equal texts); rows with a null doc_id are left as
+they are and don't count as places; extra columns don't matter; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -187,7 +188,10 @@ def runs(flags: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(edge[::2].tolist(), edge[1::2].tolist()))
 
 
-ORIGIN = "doc_id {id}, key binary"
+#: A text among rows of one doc_id is told by its CRC; it travels in place of the whole key.
+ORIGIN = "doc_id {id}, tag long"
+#: Most ids that are broadcast to leave out copies; more are joined by shuffle.
+BROADCAST_IDS = 500_000
 
 
 def _anchored(docs: DataFrame) -> DataFrame:
@@ -200,23 +204,23 @@ def _anchored(docs: DataFrame) -> DataFrame:
             offsets = pa.array(np.cumsum([0, *(len(c[0]) for c in cols)]), pa.int32())
             h, p, first, last = (np.concatenate(x) for x in zip(*cols))
             flat = pa.StructArray.from_arrays([pa.array(h.view(np.int64)), pa.array(p), pa.array((p - first).astype(np.int16)), pa.array((p - last).astype(np.int16))], ["anchor", "place", "ahead", "behind"])
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([hashlib.md5(t).digest() for t in texts], pa.binary()), pa.array([len(t) for t in texts], pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "key", "n_bytes", "anchors"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([zlib.crc32(t) for t in texts], pa.int64()), pa.array([hashlib.md5(t).digest() for t in texts], pa.binary()), pa.array([len(t) for t in texts], pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "tag", "key", "n_bytes", "anchors"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", n_bytes long, anchors array<struct<anchor: bigint, place: bigint, ahead: smallint, behind: smallint>>")
+    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", key binary, n_bytes long, anchors array<struct<anchor: bigint, place: bigint, ahead: smallint, behind: smallint>>")
 
 
 def _neighbourhoods(found: DataFrame) -> DataFrame:
-    """(group, doc_id, key, start, piece) around each repeated anchor of (doc_id, key, text, hits)."""
+    """(group, doc_id, tag, start, piece) around each repeated anchor of (doc_id, tag, text, hits)."""
     kind = found.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["group", "doc_id", "key", "start", "piece"]
+        names = ["group", "doc_id", "tag", "start", "piece"]
         kinds = None
         for part in bounded_slices(batches, "text", 1 << 20):
-            kinds = kinds or (pa.int64(), part.column("doc_id").type, pa.binary(), pa.int64(), pa.binary())
+            kinds = kinds or (pa.int64(), part.column("doc_id").type, pa.int64(), pa.int64(), pa.binary())
             out: list[list] = [[] for _ in names]
             held = 0
-            for doc, key, t, hits in zip(part.column("doc_id").to_pylist(), part.column("key").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
+            for doc, tag, t, hits in zip(part.column("doc_id").to_pylist(), part.column("tag").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
                 for hit in hits:
                     a, group = hit["place"], hit["anchor"]
                     lo, last = a - hit["ahead"], a - hit["behind"]
@@ -233,7 +237,7 @@ def _neighbourhoods(found: DataFrame) -> DataFrame:
                                 digest = hashlib.blake2b(core, digest_size=8, salt=r.to_bytes(8, "big")).digest()
                                 rows.append((int.from_bytes(digest, "big", signed=True), left, t[left : right + LENGTH]))
                     for group_, start, piece in rows:
-                        for col, x in zip(out, (group_, doc, key, start, piece)):
+                        for col, x in zip(out, (group_, doc, tag, start, piece)):
                             col.append(x)
                         held += len(piece)
                 if held > 4 << 20:
@@ -245,12 +249,12 @@ def _neighbourhoods(found: DataFrame) -> DataFrame:
 
 
 def _repeats(pieces: DataFrame) -> DataFrame:
-    """(doc_id, key, lo, hi) of repeated bytes, from pieces that lie sorted by group in each partition."""
+    """(doc_id, tag, lo, hi) of repeated bytes, from pieces that lie sorted by group in each partition."""
     kind = pieces.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = None
-        groups: list[dict[bytes, dict[tuple, None]]] = []  # of each group: piece -> (doc_id, key, start) of its places
+        groups: list[dict[bytes, dict[tuple, None]]] = []  # of each group: piece -> (doc_id, tag, start) of its places
         held, last = 0, None
 
         def flush() -> pa.RecordBatch:
@@ -267,14 +271,14 @@ def _repeats(pieces: DataFrame) -> DataFrame:
             flags = repeated_starts(pieces, origins) if pieces else []
             for piece, at, all_, f in zip(pieces, places, whole, flags):
                 spans = [(0, len(piece))] if all_ else [(lo, hi - 1 + LENGTH) for lo, hi in runs(f)]
-                out += [(doc, key, start + lo, start + hi) for doc, key, start in at for lo, hi in spans]
+                out += [(doc, tag, start + lo, start + hi) for doc, tag, start in at for lo, hi in spans]
             groups, held = [], 0
             cols = list(zip(*out)) if out else [(), (), (), ()]
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["doc_id", "key", "lo", "hi"])
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["doc_id", "tag", "lo", "hi"])
 
         for part in batches:
-            kinds = kinds or (part.column("doc_id").type, pa.binary(), pa.int64(), pa.int64())
-            for group, doc, key, start, piece in zip(*(part.column(c).to_pylist() for c in ("group", "doc_id", "key", "start", "piece"))):
+            kinds = kinds or (part.column("doc_id").type, pa.int64(), pa.int64(), pa.int64())
+            for group, doc, tag, start, piece in zip(*(part.column(c).to_pylist() for c in ("group", "doc_id", "tag", "start", "piece"))):
                 if group != last or not groups:
                     if held > STRETCH:
                         yield flush()
@@ -283,7 +287,7 @@ def _repeats(pieces: DataFrame) -> DataFrame:
                 same = groups[-1].setdefault(piece, {})
                 if not same:
                     held += len(piece)
-                same[doc, key, start] = None  # two anchors near a text's end can cut out one piece
+                same[doc, tag, start] = None  # two anchors near a text's end can cut out one piece
         if groups:
             yield flush()
 
@@ -316,18 +320,21 @@ def _cut(rows: DataFrame) -> DataFrame:
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, kept (the remaining bytes), spans (removed runs) of every row of docs (doc_id, text)."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    texts = docs.select("doc_id", F.unhex(F.md5(text.cast("binary"))).alias("key"), text.alias("text"))
+    texts = docs.select("doc_id", F.crc32(text.cast("binary")).alias("tag"), text.alias("text"))
     known = materialize(_anchored(docs), "anchors")
-    groups = known.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("copies"))
-    places = known.join(groups.select("key", "doc_id"), ["key", "doc_id"], "left_semi").select("doc_id", "key", F.inline("anchors"))
+    groups = known.groupBy("key").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies"))
+    again = known.select("doc_id", "key").join(groups.where("copies > 1").select("key", "first"), "key").where("doc_id != first")
+    again = materialize(again.select("doc_id", "key").distinct(), "copies")
+    few = again.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    places = known.join(F.broadcast(again) if few else again, ["doc_id", "key"], "left_anti").select("doc_id", "tag", F.inline("anchors"))
     counts = places.groupBy("anchor").agg(F.count("*").alias("many")).where("many > 1")
-    hits = places.join(counts, "anchor").groupBy("doc_id", "key").agg(F.collect_set(F.struct("anchor", "place", "ahead", "behind", "many")).alias("hits"))
-    pieces = _neighbourhoods(texts.join(hits, ["doc_id", "key"]).select("doc_id", "key", "text", "hits"))
+    hits = places.join(counts, "anchor").groupBy("doc_id", "tag").agg(F.collect_set(F.struct("anchor", "place", "ahead", "behind", "many")).alias("hits"))
+    pieces = _neighbourhoods(texts.join(hits, ["doc_id", "tag"]).select("doc_id", "tag", "text", "hits"))
     sorted_ = pieces.repartition("group").sortWithinPartitions("group")
     copies = known.where(F.col("n_bytes") >= LENGTH).join(groups.where("copies > 1").select("key"), "key", "left_semi")
-    marks = _repeats(sorted_).union(copies.select("doc_id", "key", F.lit(0).cast("long"), "n_bytes"))
-    by_text = marks.groupBy("doc_id", "key").agg(F.collect_set(F.struct("lo", "hi")).alias("marks"))
-    joined = texts.join(by_text, ["doc_id", "key"], "left").select("doc_id", "text", "marks")
+    marks = _repeats(sorted_).union(copies.select("doc_id", "tag", F.lit(0).cast("long"), "n_bytes"))
+    by_text = marks.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("lo", "hi")).alias("marks"))
+    joined = texts.join(by_text, ["doc_id", "tag"], "left").select("doc_id", "text", "marks")
     return _cut(joined)
 
 
