@@ -218,7 +218,7 @@ def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
                     many += len(rare)
                 if len(pairs):
                     paired.append({"node": doc, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
-                if many > 1_000_000:
+                if many > 400_000:
                     yield from blocks(held)
                     held, many = [], 0
             if paired:
@@ -324,8 +324,8 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     nodes = rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("node"))
     copies = rows.join(nodes, "key").where("doc_id != node").select("doc_id").distinct()
     copies = materialize(copies.join(nodes.select(F.col("node").alias("doc_id")), "doc_id", "left_anti"), "copies")
-    # about two million tokens for each part
-    parts = 1 << max(3, (total * (100 - t) // 50 >> 21).bit_length())
+    # about half a million tokens for each part, up to a number of parts that tasks can still write
+    parts = 1 << min(14, max(3, (total * (100 - t) // 50 >> 19).bit_length()))
     signed = materialize(_signed(_picked(docs, copies, "left_anti"), k, t, flags, parts), "signed")
     buckets = materialize(_buckets(signed, parts), "buckets")
     stars = buckets.where((F.col("x.node") != F.col("head.node")) & possible("x", "head", t))
