@@ -70,21 +70,26 @@ def sliding(a: np.ndarray, w: int, op: np.ufunc, fill: int) -> np.ndarray:
     return op(back[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, place, first, last) of the anchors: places that are least in some string of LENGTH bytes, and the starts of
-    the first and last string that they are least in (these strings are neighbours)."""
+def anchors(text: bytes) -> tuple[np.ndarray, ...]:
+    """(hash, first, last, times) of the anchors: a hash that is least in strings of LENGTH bytes, the starts of the first and
+    last of these, which are neighbours, and at how many places the hash stands in them. Equal hashes whose strings adjoin,
+    as in periodic text, are one entry."""
     found: list[tuple[np.ndarray, ...]] = []
     for at in range(0, max(len(text) - LENGTH + 1, 0), BLOCK):
         h = gram_hashes(np.frombuffer(text, np.uint8, min(BLOCK + LENGTH - 1, len(text) - at), at), GRAM)
         least = sliding(h, PLACES, np.minimum, (1 << 64) - 1)
+        cut = np.flatnonzero(least[1:] != least[:-1]) + 1
+        first, last = np.concatenate([[0], cut]), np.concatenate([cut, [len(least)]]) - 1
+        value, times = least[first], np.ones(len(first), np.int64)
         edge = np.zeros(PLACES - 1, np.uint64)
-        framed = np.concatenate([edge, least, edge])
-        chosen = np.flatnonzero(h == sliding(framed, PLACES, np.maximum, 0))
-        for some in np.array_split(chosen, 1 + len(chosen) // 20_000):
-            own = framed[some[:, None] + np.arange(PLACES)] == h[some][:, None]
-            first = some - PLACES + 1 + own.argmax(1)
-            last = some - own[:, ::-1].argmax(1)
-            found.append((h[some], some + at, first + at, last + at))
+        chosen = np.flatnonzero(h == sliding(np.concatenate([edge, least, edge]), PLACES, np.maximum, 0))
+        order = np.argsort(h[chosen], kind="stable")
+        hashes, places = h[chosen][order], chosen[order]
+        lo, hi = np.searchsorted(hashes, value, "left"), np.searchsorted(hashes, value, "right")
+        for i in np.flatnonzero(hi - lo > 1).tolist():
+            own = places[lo[i] : hi[i]]
+            times[i] = np.searchsorted(own, last[i] + PLACES) - np.searchsorted(own, first[i])
+        found.append((value, first + at, last + at, times))
     if not found:
         return (np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 3)
     return tuple(np.concatenate(x) for x in zip(*found))
@@ -202,11 +207,30 @@ def _anchored(docs: DataFrame) -> DataFrame:
             texts = [t or b"" for t in byte_texts(part, "text")]
             cols = [anchors(t) for t in texts]
             offsets = pa.array(np.cumsum([0, *(len(c[0]) for c in cols)]), pa.int32())
-            h, p, first, last = (np.concatenate(x) for x in zip(*cols))
-            flat = pa.StructArray.from_arrays([pa.array(h.view(np.int64)), pa.array(p), pa.array((p - first).astype(np.int16)), pa.array((p - last).astype(np.int16))], ["anchor", "place", "ahead", "behind"])
+            h, first, last, times = (np.concatenate(x) for x in zip(*cols))
+            flat = pa.StructArray.from_arrays([pa.array(h.view(np.int64)), pa.array(first), pa.array(last), pa.array(times)], ["anchor", "first", "last", "times"])
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([zlib.crc32(t) for t in texts], pa.int64()), pa.array([hashlib.md5(t).digest() for t in texts], pa.binary()), pa.array([len(t) for t in texts], pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "tag", "key", "n_bytes", "anchors"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", key binary, n_bytes long, anchors array<struct<anchor: bigint, place: bigint, ahead: smallint, behind: smallint>>")
+    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", key binary, n_bytes long, anchors array<struct<anchor: bigint, first: bigint, last: bigint, times: bigint>>")
+
+
+def split_piece(t: bytes, anchor: int, lo: int, last: int) -> list[tuple[int, int, bytes]]:
+    """(key, start, piece) of the short ranges of a hot anchor's strings. A string belongs to the first place of the anchor in it
+    and to its distance from there, so equal strings have equal ranges, and share the bytes that make the key."""
+    h = gram_hashes(np.frombuffer(t, np.uint8, last + LENGTH - lo, lo), GRAM).view(np.int64)
+    places = np.flatnonzero(h == anchor) + lo
+    starts = np.arange(lo, last + 1)
+    place = places[np.searchsorted(places, starts)]
+    step = (place - starts) // RANGE
+    cut = np.flatnonzero((place[1:] != place[:-1]) | (step[1:] != step[:-1])) + 1
+    out = []
+    for a, b in zip([0, *cut.tolist()], [*cut.tolist(), len(starts)]):
+        left, right, end = int(starts[a]), int(starts[b - 1]), int(place[a] - step[a] * RANGE)
+        # these bytes lie in every string of the range; they never pass the text's end, as left + LENGTH doesn't
+        core = t[end : end - RANGE + 1 + LENGTH]
+        digest = hashlib.blake2b(core, digest_size=8, salt=int(step[a]).to_bytes(8, "big")).digest()
+        out.append((int.from_bytes(digest, "big", signed=True), left, t[left : right + LENGTH]))
+    return out
 
 
 def _neighbourhoods(found: DataFrame) -> DataFrame:
@@ -222,20 +246,8 @@ def _neighbourhoods(found: DataFrame) -> DataFrame:
             held = 0
             for doc, tag, t, hits in zip(part.column("doc_id").to_pylist(), part.column("tag").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
                 for hit in hits:
-                    a, group = hit["place"], hit["anchor"]
-                    lo, last = a - hit["ahead"], a - hit["behind"]
-                    if hit["many"] <= HOT:
-                        rows = [(group, lo, t[lo : last + LENGTH])]
-                    else:
-                        rows = []
-                        # ranges are laid from the anchor, so they are the same for every place of it
-                        for r in range(0, PLACES, RANGE):
-                            left, right = max(lo, a - r - RANGE + 1), min(a - r, last)
-                            if left <= right:
-                                # these bytes lie in every string of the range; they never pass the text's end, as left + LENGTH doesn't
-                                core = t[a - r : a - r - RANGE + 1 + LENGTH]
-                                digest = hashlib.blake2b(core, digest_size=8, salt=r.to_bytes(8, "big")).digest()
-                                rows.append((int.from_bytes(digest, "big", signed=True), left, t[left : right + LENGTH]))
+                    lo, last = hit["first"], hit["last"]
+                    rows = [(hit["anchor"], lo, t[lo : last + LENGTH])] if hit["many"] <= HOT else split_piece(t, hit["anchor"], lo, last)
                     for group_, start, piece in rows:
                         for col, x in zip(out, (group_, doc, tag, start, piece)):
                             col.append(x)
@@ -261,9 +273,8 @@ def _repeats(pieces: DataFrame) -> DataFrame:
             nonlocal groups, held
             pieces, places = [], []
             for g in groups:
-                if len(g) > 1 or any(len(p) > 1 for p in g.values()):
-                    pieces += g
-                    places += [list(p) for p in g.values()]
+                pieces += g
+                places += [list(p) for p in g.values()]
             number: dict[tuple, int] = {}
             origins = [(number.setdefault(p[0][:2], len(number)), p[0][2]) for p in places]
             out: list[tuple] = []
@@ -287,7 +298,7 @@ def _repeats(pieces: DataFrame) -> DataFrame:
                 same = groups[-1].setdefault(piece, {})
                 if not same:
                     held += len(piece)
-                same[doc, tag, start] = None  # two anchors near a text's end can cut out one piece
+                same[doc, tag, start] = None
         if groups:
             yield flush()
 
@@ -327,8 +338,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     again = materialize(again.select("doc_id", "key").distinct(), "copies")
     few = again.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     places = known.join(F.broadcast(again) if few else again, ["doc_id", "key"], "left_anti").select("doc_id", "tag", F.inline("anchors"))
-    counts = places.groupBy("anchor").agg(F.count("*").alias("many")).where("many > 1")
-    hits = places.join(counts, "anchor").groupBy("doc_id", "tag").agg(F.collect_set(F.struct("anchor", "place", "ahead", "behind", "many")).alias("hits"))
+    counts = places.groupBy("anchor").agg(F.sum("times").alias("many")).where("many > 1")
+    hits = places.join(counts, "anchor").groupBy("doc_id", "tag").agg(F.collect_set(F.struct("anchor", "first", "last", "many")).alias("hits"))
     pieces = _neighbourhoods(texts.join(hits, ["doc_id", "tag"]).select("doc_id", "tag", "text", "hits"))
     sorted_ = pieces.repartition("group").sortWithinPartitions("group")
     copies = known.where(F.col("n_bytes") >= LENGTH).join(groups.where("copies > 1").select("key"), "key", "left_semi")
