@@ -4,8 +4,12 @@ from __future__ import annotations
 
 
 def queries() -> dict:
-    return {}
+    from mendline.plans import catalog, workloads
+
+    return catalog.QUERIES | workloads.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from mendline.plans import catalog, workloads
+
+    return catalog.ORACLES | workloads.ORACLES
