@@ -348,6 +348,11 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
+def without(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """docs but for those of the given doc_ids."""
+    return _picked(docs, ids, "left_anti")
+
+
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_groups(read_table(spark, sf_dir, "documents"))
 
