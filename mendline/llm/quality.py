@@ -97,9 +97,11 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
 
 def judge(docs: DataFrame, text: str = "text", max_lost: int = MAX_LOST) -> DataFrame:
     """measures() + clean_lines() + `kept`."""
-    out = clean_lines(measures(docs, text), text)
+    # The fence is always true, but keeps a later filter on `kept` above the columns below; pushed down, it would put whole
+    # arrays in place of their names inside the array functions.
+    out = clean_lines(measures(docs, text), text).withColumn("__fence", F.monotonically_increasing_id())
     enough = 100 * (F.col("n_words") - F.col("n_kept_words")) <= max_lost * F.col("n_words")
-    return out.withColumn("kept", ~F.col("base_failed") & enough)
+    return out.withColumn("kept", ~F.col("base_failed") & enough & (F.col("__fence") >= 0)).drop("__fence")
 
 
 def op2_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
