@@ -436,3 +436,10 @@ for _m in C.baselines.METHODS:
     query(f"baseline_{_m}")(lambda spark, d, m=_m: C.run_method(planted.injected(spark, d, "p_energy", 1500), m))
 query("baseline_discard")(lambda spark, d: C.discard(planted.injected(spark, d, "p_energy", 1500)))
 query("growth_rate_curve")(lambda spark, d: C.budget_curve(planted.injected(spark, d, "p_energy", 1500), C.CleanerConfig(optimizer="global", r=6, max_rate=0.3)))
+
+
+@query("clean_giant_ev_all")
+def _clean_giant(spark, d):
+    from mendline.operators import chunked
+
+    return chunked.clean_giant(carriers.ev_all(spark, d), r=6, k=2, chunk=1024)
