@@ -6,7 +6,8 @@ hash). Rare tokens form a class that is indexed one by one; frequent ones are de
 tokens of the same class.
 
 * A set with enough rare tokens writes the first |x| - o + 1 + e of them, e = |x| - o: at most |x| - o are missing from a similar
-  set, so e + 1 or more are shared. Sets that share fewer with all others are out before any pair is made.
+  set, so e + 1 or more are shared. Sets that share fewer with all others are out before any pair is made, and of the others the
+  e most common tokens (by their true counts among these) are not looked up: of e + 1 shared ones, the rarest is kept by both.
 * Any other set writes all its rare tokens and, if these are fewer than |x| - o + 1, extends its prefix into the frequent ones
   until its tokens, but for one of each frequent class, reach that number: then two such sets share a rare token or a pair. How
   many frequent classes there are depends on the size band (powers of two); a set also writes pairs for the band above if a
@@ -16,7 +17,7 @@ Which tokens are frequent comes from counts of all shingles in `1 << BITS` hash
 the work only: candidates are always verified on whole sets, so results are exact. Rare tokens travel as compressed blocks, cut
 by hash range; a cell's limit bounds how often one occurs. Pairs of frequent tokens travel as rows.
 
-Equal sets are one node. In the bucket of a signature every node is verified against the smallest one; after components are formed,
+Equal sets are one node. In the bucket of a signature every node is verified against one head; after components are formed,
 nodes of one bucket that still lie in different components are verified against each other, so no link between components is
 lost, and a group of copies never becomes all its pairs.
 
@@ -33,7 +34,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import bounded_slices, byte_texts, byte_words, materialize, read_table
@@ -107,22 +108,25 @@ def band_pairs(frequent: np.ndarray, short: int, band: int, t: int) -> np.ndarra
     return np.concatenate(pairs)
 
 
-def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> tuple[np.ndarray, np.ndarray, int]:
-    """(rare tokens, pair hashes, must) of a sorted set; flags[cell] tells frequent tokens. must > 0: so many of the rare tokens
-    are in any partner; else all rare tokens are given, and -must is their number."""
+def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> tuple[np.ndarray, np.ndarray, int, int]:
+    """(rare tokens, pair hashes, must, drop) of a sorted set; flags[cell] tells frequent tokens. must > 0: so many of the rare
+    tokens are in any partner; else all rare tokens are given, and -must is their number. drop: more than so many of the rare
+    tokens are shared with any partner, so that the most common ones, so many, need not be looked up."""
     n = len(s)
     is_frequent = flags[(s >> np.uint64(64 - BITS)).astype(np.int64)]
     rare, frequent, need = s[~is_frequent], s[is_frequent], needed(n, t)
     full = 2 * need - 1
     if len(rare) >= full:
         # a partner is no smaller than ceil(t n / 100), and e grows with the size
-        return rare[:full], frequent[:0], needed(-(-t * n // 100), t)
+        must = needed(-(-t * n // 100), t)
+        return rare[:full], frequent[:0], must, must - 1
     pairs, short, band = [frequent[:0]], need - len(rare), n.bit_length() - 1
     if short > 0:
         pairs.append(band_pairs(frequent, short, band, t))
         if 100 * n >= t << (band + 1):
             pairs.append(band_pairs(frequent, short, band + 1, t))
-    return rare, np.concatenate(pairs), -len(rare)
+    drop = max(0, min(len(rare) - need + 1, needed(-(-t * n // 100), t)) - 1)
+    return rare, np.concatenate(pairs), -len(rare), drop
 
 
 def _profile(docs: DataFrame, k: int) -> DataFrame:
@@ -181,9 +185,9 @@ def unpack(blob: bytes, kind: type, n: int) -> np.ndarray:
 
 
 def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
-    """Rows of two kinds: blocks of rare tokens (part, m, sigs, nodes, musts) and documents' pairs (node, n, must, pairs)."""
-    names = ["part", "m", "sigs", "nodes", "sizes", "musts", "node", "n", "must", "pairs"]
-    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 4, pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
+    """Rows of two kinds: blocks of rare tokens (part, m, sigs, nodes, ..) and documents' pairs (node, n, must, pairs)."""
+    names = ["part", "m", "sigs", "nodes", "sizes", "musts", "drops", "node", "n", "must", "pairs"]
+    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 5, pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
     shift = np.uint64(64 - (parts.bit_length() - 1))
 
     def rows(values: list[dict]) -> pa.RecordBatch:
@@ -193,7 +197,7 @@ def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
         sigs = np.concatenate([h[0] for h in held])
         counts = [len(h[0]) for h in held]
         order = np.argsort(sigs)
-        node, size, must = (np.repeat(np.array([h[i] for h in held], kind), counts)[order] for i, kind in ((1, np.int64), (2, np.int32), (3, np.int32)))
+        node, size, must, drop = (np.repeat(np.array([h[i] for h in held], kind), counts)[order] for i, kind in ((1, np.int64), (2, np.int32), (3, np.int32), (4, np.int32)))
         sigs = sigs[order]
         part = (sigs >> shift).astype(np.int64) if parts > 1 else np.zeros(len(sigs), np.int64)
         edges = np.searchsorted(part, np.arange(parts + 1))
@@ -202,7 +206,7 @@ def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
             if hi > lo:
                 # 48 bits of a token are enough to find candidates
                 steps = np.diff(sigs[lo:hi] >> np.uint64(16), prepend=np.uint64(0))
-                yield rows([{"part": r, "m": int(hi - lo), "sigs": pack(steps), "nodes": pack(node[lo:hi]), "sizes": pack(size[lo:hi]), "musts": pack(must[lo:hi])}])
+                yield rows([{"part": r, "m": int(hi - lo), "sigs": pack(steps), "nodes": pack(node[lo:hi]), "sizes": pack(size[lo:hi]), "musts": pack(must[lo:hi]), "drops": pack(drop[lo:hi])}])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, many = [], 0
@@ -212,9 +216,9 @@ def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
                 s = shingle_set(text, k)
                 if doc is None or not len(s):
                     continue
-                rare, pairs, must = signatures(s, flags.value, t)
+                rare, pairs, must, drop = signatures(s, flags.value, t)
                 if len(rare):
-                    held.append((rare, doc, len(s), must))
+                    held.append((rare, doc, len(s), must, drop))
                     many += len(rare)
                 if len(pairs):
                     paired.append({"node": doc, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
@@ -226,38 +230,37 @@ def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
         if held:
             yield from blocks(held)
 
-    schema = "part int, m int, sigs binary, nodes binary, sizes binary, musts binary, node long, n int, must int, pairs array<bigint>"
+    schema = "part int, m int, sigs binary, nodes binary, sizes binary, musts binary, drops binary, node long, n int, must int, pairs array<bigint>"
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
 
 def _shared_tokens(signed: DataFrame, parts: int) -> DataFrame:
-    """(sig, node, n, must) of the rare tokens that two nodes or more have."""
+    """(sig, node, n, must, drop, m) of the rare tokens that m nodes, two or more, have."""
 
     def merged(held: list[tuple]) -> pa.RecordBatch:
-        sigs, nodes, sizes, musts = (np.concatenate(x) for x in zip(*held))
-        order = np.lexsort((nodes, sigs))
-        sigs, nodes, sizes, musts = sigs[order], nodes[order], sizes[order], musts[order]
-        new = np.concatenate([[True], sigs[1:] != sigs[:-1]])
-        once = new | np.concatenate([[True], nodes[1:] != nodes[:-1]])
-        sigs, nodes, sizes, musts = sigs[once], nodes[once], sizes[once], musts[once]
-        new = np.concatenate([[True], sigs[1:] != sigs[:-1], [True]])
-        shared = ~(new[:-1] & new[1:])
-        return pa.RecordBatch.from_arrays([pa.array(x[shared]) for x in (sigs.view(np.int64), nodes, sizes, musts)], ["sig", "node", "n", "must"])
+        cols = [np.concatenate(x) for x in zip(*held)]
+        order = np.lexsort((cols[1], cols[0]))
+        cols = [c[order] for c in cols]
+        once = np.concatenate([[True], (cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])])
+        sigs, *rest = (c[once] for c in cols)
+        first = np.flatnonzero(np.concatenate([[True], sigs[1:] != sigs[:-1]]))
+        m = np.repeat(np.diff(np.append(first, len(sigs))), np.diff(np.append(first, len(sigs))))
+        return pa.RecordBatch.from_arrays([pa.array(x[m > 1]) for x in (sigs.view(np.int64), *rest, m.astype(np.int32))], ["sig", "node", "n", "must", "drop", "m"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, now = [], None
         for batch in batches:
-            for part, m, sigs, nodes, sizes, musts in zip(*(batch.column(c).to_pylist() for c in ("part", "m", "sigs", "nodes", "sizes", "musts"))):
+            for part, m, sigs, nodes, *numbers in zip(*(batch.column(c).to_pylist() for c in ("part", "m", "sigs", "nodes", "sizes", "musts", "drops"))):
                 if part != now and held:
                     yield merged(held)
                     held = []
                 now = part
-                held.append((np.cumsum(unpack(sigs, np.uint64, m)), unpack(nodes, np.int64, m), unpack(sizes, np.int32, m), unpack(musts, np.int32, m)))
+                held.append((np.cumsum(unpack(sigs, np.uint64, m)), unpack(nodes, np.int64, m), *[unpack(x, np.int32, m) for x in numbers]))
         if held:
             yield merged(held)
 
-    blocks = signed.where("part is not null").select("part", "m", "sigs", "nodes", "sizes", "musts")
-    return blocks.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, n int, must int")
+    blocks = signed.where("part is not null").select("part", "m", "sigs", "nodes", "sizes", "musts", "drops")
+    return blocks.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, n int, must int, drop int, m int")
 
 
 def _sets(docs: DataFrame, k: int) -> DataFrame:
@@ -284,7 +287,7 @@ def _picked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
 
 def _verified(pairs: DataFrame, docs: DataFrame, k: int, t: int) -> DataFrame:
     """The pairs (a, b) whose whole sets are similar."""
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
     sets = materialize(_sets(_picked(docs, wanted, "left_semi"), k), "sets")
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("sa"))
     right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("sb"))
@@ -294,15 +297,18 @@ def _verified(pairs: DataFrame, docs: DataFrame, k: int, t: int) -> DataFrame:
 
 
 def _buckets(signed: DataFrame, parts: int) -> DataFrame:
-    """(sig, x, head) of all signatures that two nodes or more have. x: struct(node, n, most), head: the least x; most: how many
-    of its tokens can be in another set that gave all its rare tokens, null if x didn't give all of them itself."""
+    """(sig, x, head) of all signatures that two nodes or more have. x: struct(alone, node, n, most); most: how many of its tokens
+    can be in another set that gave all its rare tokens, null if x didn't give all of them itself; alone: the other tokens. The
+    head is the x with the fewest tokens of its own, which in a group of near copies is the one they come from."""
     shared = materialize(_shared_tokens(signed, parts), "shared")
     counts = shared.groupBy("node").agg(F.count("*").alias("c"))
-    pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "n", "must")
-    entries = shared.union(pairs).join(counts, "node", "left")
-    c = F.coalesce("c", F.lit(0))
-    entries = entries.where(c >= F.col("must")).select("sig", F.struct("node", "n", F.when(F.col("must") <= 0, F.col("n") + F.col("must") + c).alias("most")).alias("x"))
-    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.max("x.node").alias("top")).where("head.node != top").drop("top")
+    common = F.row_number().over(Window.partitionBy("node").orderBy("m", "sig"))
+    ranked = shared.join(counts, "node").where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
+    pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "n", "must").join(counts, "node", "left")
+    entries = ranked.select("sig", "node", "n", "must", "c").union(pairs.select("sig", "node", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
+    most = F.when(F.col("must") <= 0, F.col("n") + F.col("must") + F.col("c"))
+    entries = entries.select("sig", F.struct((F.col("n") - F.coalesce(most, F.lit(0))).alias("alone"), "node", "n", most.alias("most")).alias("x"))
+    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.min("x.node").alias("low"), F.max("x.node").alias("top")).where("low != top").drop("low", "top")
     return entries.join(heads, "sig")
 
 
@@ -329,7 +335,7 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     signed = materialize(_signed(_picked(docs, copies, "left_anti"), k, t, flags, parts), "signed")
     buckets = materialize(_buckets(signed, parts), "buckets")
     stars = buckets.where((F.col("x.node") != F.col("head.node")) & possible("x", "head", t))
-    stars = materialize(stars.select(F.col("head.node").alias("a"), F.col("x.node").alias("b")).distinct(), "stars")
+    stars = materialize(stars.select(F.least("head.node", "x.node").alias("a"), F.greatest("head.node", "x.node").alias("b")).distinct(), "stars")
     links = materialize(_verified(stars, docs, k, t), "links")
     found = components(links)
     # nodes of one bucket in different components, but for its head, which has been compared with all
