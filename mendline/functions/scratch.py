@@ -5,19 +5,23 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet below spark.checkpoint.dir (a temporary folder only where that is unset) and read it back."""
-    spark = df.sparkSession
+def shared_path(spark: SparkSession, name: str) -> str:
+    """A fresh path below spark.checkpoint.dir (a temporary folder only where that is unset)."""
     base, app = spark.conf.get("spark.checkpoint.dir", None), spark.sparkContext.applicationId
     if not base:
         if app not in _OWN:
             _OWN[app] = tempfile.mkdtemp(prefix="mendline-scratch-")
         base = _OWN[app]
-    path = f"{base.rstrip('/')}/{app}/{name}-{uuid.uuid4().hex}"
+    return f"{base.rstrip('/')}/{app}/{name}-{uuid.uuid4().hex}"
+
+
+def materialize(df: DataFrame, name: str) -> DataFrame:
+    """Write df as Parquet in the shared folder and read it back."""
+    path = shared_path(df.sparkSession, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

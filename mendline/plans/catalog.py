@@ -443,3 +443,15 @@ def _clean_giant(spark, d):
     from mendline.operators import chunked
 
     return chunked.clean_giant(carriers.ev_all(spark, d), r=6, k=2, chunk=1024)
+
+
+@query("stream_hourly_avg", "SELECT CAST(date_trunc('hour', ts) AS VARCHAR) AS ts, round(avg(value), 6) AS value, count(*) AS n FROM events WHERE ts < (SELECT date_trunc('hour', max(ts) - INTERVAL 1 HOUR) FROM events) GROUP BY 1")
+def _stream_hourly(spark, d):
+    """events as a file stream: hours that the watermark has closed."""
+    from mendline.functions.scratch import shared_path
+    from mendline.streaming import online
+
+    schema = carriers.table(spark, d, "events").schema
+    source = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
+    done = online.run_available(online.hourly_average(source), shared_path(spark, "stream"), "hours")
+    return done.select(F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"), F.round("value", 6).alias("value"), "n")

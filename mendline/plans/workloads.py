@@ -64,11 +64,6 @@ def fixed_sets(spark, d) -> DataFrame:
 query("w5_fixed_sets")(lambda spark, d: compared(fixed_sets(spark, d)))
 
 
-@query("w5_average_accuracy")
-def _w5_average(spark, d):
-    return compared(fixed_sets(spark, d)).groupBy("method").agg(F.avg("accuracy").alias("accuracy"), F.count("*").alias("n_sets")).orderBy(F.desc("accuracy"))
-
-
 STUDY = [("p_energy", 1500, 0.2), ("p_energy_drift", 1500, 0.2), ("p_kpi_a", 1500, 0.02), ("p_kpi_b", 1000, 0.02)]
 
 
