@@ -8,7 +8,12 @@ from statistics import NormalDist
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-BY_IDX = Window.partitionBy("series_id").orderBy("idx")
+
+
+def by_idx():
+    """Points of a series in order (made anew: windows belong to a running session)."""
+    return Window.partitionBy("series_id").orderBy("idx")
+
 
 
 # ---------------------------------------------------------------- symbolisation
@@ -43,7 +48,7 @@ def apply_codebook(points: DataFrame, codebook: DataFrame) -> DataFrame:
 
 def uniform_r_range(points: DataFrame) -> DataFrame:
     """Loose and strict number of regions by the mean absolute speed."""
-    step = points.withColumn("speed", F.abs(F.lead("value").over(BY_IDX) - F.col("value")))
+    step = points.withColumn("speed", F.abs(F.lead("value").over(by_idx()) - F.col("value")))
     agg = step.groupBy("series_id").agg((F.max("value") - F.min("value")).alias("span"), F.avg("speed").alias("speed"))
     return agg.select("series_id", (F.col("span") / F.nullif(2 * F.col("speed"), F.lit(0.0))).alias("r_loose"), (2 * F.col("span") / F.nullif(F.col("speed"), F.lit(0.0))).alias("r_strict"))
 
@@ -79,7 +84,7 @@ def with_codes(symbols: DataFrame, k: int, r: int) -> DataFrame:
     """symbols + code_1..code_(k+1): base-r number of the last j symbols, null where there are fewer."""
     out, code = symbols, F.lit(0).cast("long")
     for j in range(k + 1):
-        back = F.col("sym") if j == 0 else F.lag("sym", j).over(BY_IDX)
+        back = F.col("sym") if j == 0 else F.lag("sym", j).over(by_idx())
         code = code + back * r**j
         out = out.withColumn(f"code_{j + 1}", code.cast("long"))
     return out
@@ -124,7 +129,7 @@ def candidate_gains(symbols: DataFrame, k: int, r: int) -> DataFrame:
     below = grams.where(F.col("ord") == k).select("series_id", F.col("code").alias("ctx"), F.col("cnt").alias("b"))
     coded = with_codes(symbols, k, r).select("series_id", "idx", "sym", F.col(f"code_{k + 1}").alias("p"))
     last = F.max("idx").over(Window.partitionBy("series_id"))
-    base = coded.withColumn("covers", F.array(*[F.struct(F.lit(d).alias("d"), F.lead("p", d).over(BY_IDX).alias("p")) for d in range(k + 1)])).withColumn("n", last)
+    base = coded.withColumn("covers", F.array(*[F.struct(F.lit(d).alias("d"), F.lead("p", d).over(by_idx()).alias("p")) for d in range(k + 1)])).withColumn("n", last)
     base = base.where((F.col("idx") > k) & (F.col("idx") <= F.col("n") - k))
     tries = base.select("series_id", "idx", "sym", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(r - 1).cast("long"))).alias("to"), "covers").where("to != sym")
     cells = tries.select("series_id", "idx", "sym", "to", F.inline("covers"))
@@ -160,7 +165,7 @@ def select_budget(curve: DataFrame, n: int, r: int, k: int, m: int = 5) -> DataF
 # ---------------------------------------------------------------- reconstruction
 def lr_samples_k1(repair: DataFrame, r: int) -> DataFrame:
     """Regression of each value on its predecessor over equal clean pairs of symbols: slope, intercept, samples."""
-    pair = repair.withColumn("prev", F.lag("value").over(BY_IDX)).withColumn("prev_sym", F.lag("sym_clean").over(BY_IDX)).withColumn("prev_changed", F.lag("changed").over(BY_IDX))
+    pair = repair.withColumn("prev", F.lag("value").over(by_idx())).withColumn("prev_sym", F.lag("sym_clean").over(by_idx())).withColumn("prev_changed", F.lag("changed").over(by_idx()))
     clean = pair.where(~F.col("changed") & ~F.col("prev_changed"))
     return clean.groupBy("series_id", "prev_sym", "sym_clean").agg(F.regr_slope("value", "prev").alias("slope"), F.regr_intercept("value", "prev").alias("intercept"), F.count("*").alias("n"))
 
@@ -169,7 +174,7 @@ def reconstruct_k1(repair: DataFrame, codebook: DataFrame, r: int) -> DataFrame:
     """value_clean for k = 1 as joins: the pair's regression clamped to the region, else the region's centroid."""
     fit = lr_samples_k1(repair, r)
     books = codebook.select("series_id", "lo", "hi", "breakpoints", "centroids")
-    pair = repair.withColumn("prev", F.lag("value").over(BY_IDX)).withColumn("prev_sym", F.lag("sym_clean").over(BY_IDX)).withColumn("prev_changed", F.lag("changed").over(BY_IDX))
+    pair = repair.withColumn("prev", F.lag("value").over(by_idx())).withColumn("prev_sym", F.lag("sym_clean").over(by_idx())).withColumn("prev_changed", F.lag("changed").over(by_idx()))
     joined = pair.join(fit, ["series_id", "prev_sym", "sym_clean"], "left").join(books, "series_id")
     s = F.col("sym_clean").cast("int")
     low, high = F.coalesce(F.get("breakpoints", s - 1), F.col("lo")), F.coalesce(F.get("breakpoints", s), F.col("hi"))
@@ -181,7 +186,7 @@ def reconstruct_k1(repair: DataFrame, codebook: DataFrame, r: int) -> DataFrame:
 
 # ---------------------------------------------------------------- baselines
 def moving_average(points: DataFrame, w: int = 2) -> DataFrame:
-    return points.withColumn("value_clean", F.avg("value").over(BY_IDX.rowsBetween(-w, w)))
+    return points.withColumn("value_clean", F.avg("value").over(by_idx().rowsBetween(-w, w)))
 
 
 def ewma(points: DataFrame, alpha: float = 0.5) -> DataFrame:
@@ -199,24 +204,24 @@ def ewma(points: DataFrame, alpha: float = 0.5) -> DataFrame:
 def ar1(points: DataFrame, theta: float = 2.5) -> DataFrame:
     """First-pass flags of an AR(1) fit on the centred series."""
     w = Window.partitionBy("series_id")
-    c = points.withColumn("x", F.col("value") - F.avg("value").over(w)).withColumn("p", F.lag("x").over(BY_IDX))
+    c = points.withColumn("x", F.col("value") - F.avg("value").over(w)).withColumn("p", F.lag("x").over(by_idx()))
     phi = F.sum(F.col("x") * F.col("p")).over(w) / F.nullif(F.sum(F.when(F.col("p").isNotNull(), F.col("p") * F.col("p"))).over(w), F.lit(0.0))
     e = c.withColumn("phi", phi).withColumn("resid", F.col("x") - F.col("phi") * F.col("p"))
     return e.withColumn("flagged", F.coalesce(F.abs("resid") > theta * F.stddev_pop("resid").over(w), F.lit(False)))
 
 
 def speed_bounds(points: DataFrame, value: str = "truth") -> DataFrame:
-    v = points.withColumn("v", F.lead(value).over(BY_IDX) - F.col(value))
+    v = points.withColumn("v", F.lead(value).over(by_idx()) - F.col(value))
     return v.groupBy("series_id").agg(F.min("v").alias("smin"), F.max("v").alias("smax"))
 
 
 def speed_violations(points: DataFrame, bounds: DataFrame) -> DataFrame:
-    v = points.withColumn("speed", F.col("value") - F.lag("value").over(BY_IDX))
+    v = points.withColumn("speed", F.col("value") - F.lag("value").over(by_idx()))
     return v.join(bounds, "series_id").where((F.col("speed") < F.col("smin")) | (F.col("speed") > F.col("smax")))
 
 
 def speed_change_histogram(points: DataFrame, bins: int = 32) -> DataFrame:
-    u = points.withColumn("u", F.lead("value").over(BY_IDX) - 2 * F.col("value") + F.lag("value").over(BY_IDX)).where("u is not null")
+    u = points.withColumn("u", F.lead("value").over(by_idx()) - 2 * F.col("value") + F.lag("value").over(by_idx())).where("u is not null")
     ends = u.groupBy("series_id").agg(F.min("u").alias("lo"), F.max("u").alias("hi"))
     b = F.least(F.lit(bins - 1), F.floor((F.col("u") - F.col("lo")) * bins / F.nullif(F.col("hi") - F.col("lo"), F.lit(0.0)))).cast("long")
     return u.join(ends, "series_id").groupBy("series_id", b.alias("bin")).agg(F.count("*").alias("cnt"))
@@ -237,7 +242,7 @@ def dft_lowpass(points: DataFrame, n_coef: int) -> DataFrame:
 
 def density_scores(points: DataFrame, w: int, k: int) -> DataFrame:
     """Mean distance of each window to its k nearest non-overlapping windows, over theirs: self-join by series (slices)."""
-    frame = BY_IDX.rowsBetween(0, w - 1)
+    frame = by_idx().rowsBetween(0, w - 1)
     wins = points.withColumn("xs", F.collect_list("value").over(frame)).where(F.size("xs") == w).select("series_id", "idx", "xs")
     other = wins.select(F.col("series_id"), F.col("idx").alias("j"), F.col("xs").alias("ys"))
     d = F.sqrt(F.aggregate(F.zip_with("xs", "ys", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda a, v: a + v))
@@ -250,9 +255,9 @@ def density_scores(points: DataFrame, w: int, k: int) -> DataFrame:
 
 def grammar_words(points: DataFrame, w: int = 24, paa: int = 4, alphabet: int = 4) -> DataFrame:
     """Gaussian-area word of each sliding window, by windows and array functions."""
-    frame = BY_IDX.rowsBetween(0, w - 1)
+    frame = by_idx().rowsBetween(0, w - 1)
     wins = points.withColumn("mu", F.avg("value").over(frame)).withColumn("sd", F.stddev_pop("value").over(frame)).withColumn("c", F.count("*").over(frame))
-    means = [F.avg("value").over(BY_IDX.rowsBetween(i * w // paa, (i + 1) * w // paa - 1)) for i in range(paa)]
+    means = [F.avg("value").over(by_idx().rowsBetween(i * w // paa, (i + 1) * w // paa - 1)) for i in range(paa)]
     wins = wins.select("series_id", "idx", "mu", "sd", "c", *[m.alias(f"m{i}") for i, m in enumerate(means)]).where(F.col("c") == w)
     cuts = [NormalDist().inv_cdf(i / alphabet) for i in range(1, alphabet)]
 

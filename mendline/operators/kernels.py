@@ -298,7 +298,8 @@ def optimize_global(y: np.ndarray, m: Markov, most: int, before: np.ndarray | No
 
 def optimize_global_chunked(y: np.ndarray, m: Markov, most: int, chunk: int = 1024) -> tuple[np.ndarray, callable]:
     """optimize_global by chunks whose borders are clamped to the given symbols; the chunks' curves are joined by exact max-plus
-    convolution. A lower bound of the optimum, equal to it when no best change lies within k of a border."""
+    convolution. Equal to the optimum when no best change lies within k of a border; else the curve is an estimate, and the
+    retraced string's own likelihood a lower bound."""
     if len(y) <= chunk + chunk // 2:
         return optimize_global(y, m, most)
     total, joins = None, []

@@ -402,7 +402,7 @@ _FLAGS = f"SELECT idx, abs(value - {_MA}) > 8 AS a, abs(value - lag(value) OVER
 def _setops_changes(spark, d):
     p = planted.injected(spark, d, "p_energy")
     a = A.moving_average(p).where(F.abs(F.col("value") - F.col("value_clean")) > 8).select("idx")
-    b = p.withColumn("v", F.col("value") - F.lag("value").over(A.BY_IDX)).where(F.abs("v") > 20).select("idx")
+    b = p.withColumn("v", F.col("value") - F.lag("value").over(A.by_idx())).where(F.abs("v") > 20).select("idx")
     count = lambda df, part: df.agg(F.lit(part).alias("part"), F.count("*").alias("n"))
     return count(a.intersect(b), "both").union(count(a.exceptAll(b), "only_average")).union(count(b.exceptAll(a), "only_speed")).union(count(a.union(b).distinct(), "either"))
 
