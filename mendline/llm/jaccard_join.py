@@ -43,6 +43,8 @@ from .components import components
 BITS, CHUNK_BITS = 22, 16
 #: Most ids that are broadcast to pick texts (8 MB); more are joined by shuffle.
 BROADCAST_IDS = 500_000
+#: Longest list of a node's buckets that goes along with its rows.
+LISTED = 256
 #: A token is frequent if its cell counts this much more than twice the mean cell.
 FREQUENT = 32
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -342,10 +344,14 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     labelled = buckets.withColumn("node", F.col("x.node")).join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     spread = labelled.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
     open_ = labelled.where(F.col("node") != F.col("head.node")).join(spread, "sig", "left_semi")
-    open_ = materialize(open_.select("sig", "x", "component"), "open")
-    other = open_.select("sig", F.col("x").alias("y"), F.col("component").alias("with"))
-    meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t)
-    rest = open_.join(other, (open_["sig"] == other["sig"]) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
+    open_ = materialize(open_.select("sig", "node", "x", "component"), "open")
+    # a pair is made in the least of its common buckets only, told by the nodes' lists where these are short
+    lists = open_.groupBy("node").agg(F.collect_set("sig").alias("all")).where(F.size("all") <= LISTED)
+    open_ = materialize(open_.join(lists, "node", "left").drop("node"), "open")
+    other = open_.select(F.col("sig").alias("bucket"), F.col("x").alias("y"), F.col("component").alias("with"), F.col("all").alias("theirs"))
+    once = F.coalesce(F.col("sig") == F.array_min(F.array_intersect("all", "theirs")), F.lit(True))
+    meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t) & once
+    rest = open_.join(other, (F.col("sig") == F.col("bucket")) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
     more = materialize(_verified(materialize(rest, "rest"), docs, k, t), "links")
     if not more.isEmpty():
         found = components(links.union(more))
