@@ -101,7 +101,15 @@ def lexicon(counts: DataFrame) -> Lexicon:
     """Totals, the most frequent words and the suffix classes' sums."""
     total, distinct, ends = counts.agg(F.sum("c"), F.count("*"), F.sum(F.when(F.col("word") == F.lit(END), F.col("c")))).first()
     words = counts.where(F.col("word") != F.lit(END))
-    top = words.orderBy(F.desc("c"), "word").limit(FREQUENT).collect()  # a fixed number of words
+    # words are frequent from a count on (in steps of a sixteenth of a doubling), so that at most FREQUENT of them come here
+    step = F.floor(F.log2("c") * 16).cast("int")
+    room, least = FREQUENT, None
+    for at, n in sorted(words.groupBy(step.alias("s")).count().collect(), reverse=True):  # some hundred steps
+        if n > room:
+            break
+        room, least = room - n, at
+    top = words.where(step >= least).collect() if least is not None else []
+    top.sort(key=lambda r: (-r["c"], bytes(r["word"])))
     lex = Lexicon(total=total or 0, distinct=distinct, end_count=ends or 0)
     lex.words = {bytes(r[0]): i for i, r in enumerate(top)}
     lex.counts = np.array([r[1] for r in top], dtype=np.float64)
