@@ -168,6 +168,7 @@ class Bases:
     def __init__(self, width: int, eps: float, index: str = "grid"):
         self.eps, self.width, self.index = eps, width, index
         self.rows: list[np.ndarray] = []
+        self.table = np.empty((64, width))
         self.cells: dict[tuple, list[int]] = {}
         self.step = max(eps / 2 * math.sqrt(width), 1e-9)
 
@@ -175,24 +176,26 @@ class Bases:
         return tuple(np.floor(z[:2] / self.step).astype(int).tolist())
 
     def find(self, z: np.ndarray) -> tuple[int, float]:
-        """Nearest base and its distance; the grid only knows bases that can be within eps / 2."""
+        """Nearest base and its distance; the grid only knows bases that can be within eps / 2. Ties go to the earlier base."""
         if self.index == "scan":
-            some = range(len(self.rows))
+            some = np.arange(len(self.rows))
         else:
             a, b = self.cell(z)
-            some = sorted(i for da in (-1, 0, 1) for db in (-1, 0, 1) for i in self.cells.get((a + da, b + db), ()))
-        best, far = -1, math.inf
-        for i in some:
-            d = math.sqrt(float(((self.rows[i] - z) ** 2).mean()))
-            if d < far:
-                best, far = i, d
-        return best, far
+            some = np.array(sorted(i for da in (-1, 0, 1) for db in (-1, 0, 1) for i in self.cells.get((a + da, b + db), ())), np.int64)
+        if not len(some):
+            return -1, math.inf
+        d = ((self.table[some] - z) ** 2).mean(1)
+        i = int(d.argmin())
+        return int(some[i]), math.sqrt(float(d[i]))
 
     def place(self, z: np.ndarray) -> tuple[int, bool]:
         """The base of the pattern; True if it became one itself."""
         i, d = self.find(z)
         if i >= 0 and d < self.eps / 2:
             return i, False
+        if len(self.rows) == len(self.table):
+            self.table = np.concatenate([self.table, np.empty_like(self.table)])
+        self.table[len(self.rows)] = z
         self.rows.append(z)
         self.cells.setdefault(self.cell(z) if len(z) > 1 else (0, 0), []).append(len(self.rows) - 1)
         return len(self.rows) - 1, True
@@ -231,8 +234,17 @@ def markov_homomorphic(y: np.ndarray, centroids: np.ndarray, k: int, eps: float,
     full, context = gram_counts(y, r, k + 1), gram_counts(y, r, k)
     top = np.array([full[members[b]].sum() for b in range(len(bases.rows))])
     below = np.array([context[np.array(members[b]) // r].sum() for b in range(len(bases.rows))])
-    everything = np.arange(r ** (k + 1))
-    at, far = nearest(znorm_rows(centroids[digits(everything, r, k + 1)]), np.array(bases.rows))
+    everything = digits(np.arange(r ** (k + 1)), r, k + 1)
+    if np.allclose(np.diff(centroids, 2), 0, atol=1e-9 * max(1.0, float(np.abs(centroids).max()))):
+        # evenly spaced centroids: patterns that are shifts of each other have one shape, looked up once
+        ones = sum(r**j for j in range(k + 1))
+        shape = np.arange(len(everything)) - everything.min(1) * ones
+        codes = np.flatnonzero(shape == np.arange(len(everything)))
+        at, far = nearest(znorm_rows(centroids[everything[codes]]), np.array(bases.rows))
+        back = np.searchsorted(codes, shape)
+        at, far = at[back], far[back]
+    else:
+        at, far = nearest(znorm_rows(centroids[everything]), np.array(bases.rows))
     joined = np.log((top[at] + 1) / (below[at] + r))
     plain.logp[k] = np.where(far < eps / 2, joined, plain.logp[k])
     return plain
