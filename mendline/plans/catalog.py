@@ -455,3 +455,23 @@ def _stream_hourly(spark, d):
     source = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
     done = online.run_available(online.hourly_average(source), shared_path(spark, "stream"), "hours")
     return done.select(F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"), F.round("value", 6).alias("value"), "n")
+
+
+_STOP = "(SELECT CAST(c AS BIGINT) AS c, -100 + {a} * ln(1 + c) AS lik FROM range(0, 61) t(c))"
+_OMEGA = "CASE WHEN c > 0 THEN ln((5 * pow(1 - c / 200.0::DOUBLE, 3) + 1) / (5 * pow(1 - c / 200.0::DOUBLE, 2) * (c / 200.0::DOUBLE) / 5 + 1)) ELSE 0 END"
+_STOPS = " UNION ALL ".join(f"SELECT 'gain_{a}' AS series_id, coalesce(min(c) FILTER (c >= 2 AND want > gain), max(c)) AS budget FROM (SELECT c, sum({_OMEGA}) OVER (ORDER BY c ROWS BETWEEN 1 PRECEDING AND CURRENT ROW) AS want, lik - lag(lik, 2) OVER (ORDER BY c) AS gain FROM {_STOP.format(a=a)})" for a in (10, 20, 40, 80))
+
+
+@query("budget_stop", _STOPS)
+def _budget_stop(spark, d):
+    """The stop rule on likelihood curves of known shape."""
+    c = spark.range(61).withColumnRenamed("id", "c").select("c", F.explode(F.array(*[F.lit(a) for a in (10, 20, 40, 80)])).alias("a"))
+    curve = c.select(F.concat(F.lit("gain_"), F.col("a")).alias("series_id"), "c", (-100 + F.col("a") * F.ln(1 + F.col("c"))).alias("lik"))
+    return A.select_budget(curve, 200, 6, 2)
+
+
+@query("detected_by_average", f"WITH x AS (SELECT series_id, dirty, abs(value - {_MA}) > 8 AS changed FROM ({_PE})) SELECT series_id, round(count(*) FILTER (changed AND dirty) / count(*) FILTER (changed)::DOUBLE, 6) AS precision, round(count(*) FILTER (changed AND dirty) / count(*) FILTER (dirty)::DOUBLE, 6) AS recall FROM x GROUP BY 1")
+def _detected_by_average(spark, d):
+    """Detection measures of the plainest detector, as a check of the measures."""
+    x = A.moving_average(planted.injected(spark, d, "p_energy")).withColumn("changed", F.abs(F.col("value") - F.col("value_clean")) > 8)
+    return A.detection_scores(x).select("series_id", F.round("precision", 6).alias("precision"), F.round("recall", 6).alias("recall"))
