@@ -304,8 +304,9 @@ def _buckets(signed: DataFrame, parts: int) -> DataFrame:
     head is the x with the fewest tokens of its own, which in a group of near copies is the one they come from."""
     shared = materialize(_shared_tokens(signed, parts), "shared")
     counts = shared.groupBy("node").agg(F.count("*").alias("c"))
-    common = F.row_number().over(Window.partitionBy("node").orderBy("m", "sig"))
-    ranked = shared.join(counts, "node").where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
+    of_node = Window.partitionBy("node")
+    common = F.row_number().over(of_node.orderBy("m", "sig"))
+    ranked = shared.withColumn("c", F.count("*").over(of_node)).where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
     pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "n", "must").join(counts, "node", "left")
     entries = ranked.select("sig", "node", "n", "must", "c").union(pairs.select("sig", "node", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
     most = F.when(F.col("must") <= 0, F.col("n") + F.col("must") + F.col("c"))
