@@ -87,9 +87,9 @@ def em_vec(spark, sf_dir):
     return vectors.select(F.col("vec_id").cast("string").alias("series_id"), (F.col("pos") + 1).cast("long").alias("idx"), F.timestamp_seconds("pos").alias("ts"), F.col("value").cast("double").alias("value"))
 
 
-def text_symbols(df: DataFrame, key: str, text: str, most: int = 512) -> DataFrame:
-    """Character classes of the first characters as symbols: vowel 0, consonant 1, blank 2, digit 3, other 4."""
-    chars = F.filter(F.split(F.substring(F.lower(text), 1, most), ""), lambda c: c != "")
+def text_symbols(df: DataFrame, key: str, text: str) -> DataFrame:
+    """Character classes of whole texts as symbols: vowel 0, consonant 1, blank 2, digit 3, other 4."""
+    chars = F.filter(F.split(F.lower(text), ""), lambda c: c != "")
     c = F.col("c")
     sym = F.when(c.rlike("[aeiou]"), 0).when(c.rlike("[a-z]"), 1).when(c.rlike(r"\s"), 2).when(c.rlike("[0-9]"), 3).otherwise(4)
     return df.select(F.col(key).cast("string").alias("series_id"), F.posexplode(chars).alias("pos", "c")).select("series_id", (F.col("pos") + 1).cast("long").alias("idx"), sym.cast("long").alias("sym"))
