@@ -4,8 +4,12 @@ Words are runs of letters, digits and non-ASCII characters, A-Z lowered. Fixed m
 so a changed word at an ignored place leaves the hash as it is. Hashes of all benchmark places under each mask are joined
 with those of the documents (a hash join against a broadcast block of at most `BLOCK` benchmark words; a larger benchmark is
 taken in several blocks, each held against all documents). Around every hit the document and the item are laid beside each
-other and the best stretch (a match +1, a substitution -`COST`) is verified: `MIN_MATCH` equal words, or all words but a fifth of
-a shorter item. Items of fewer than `LEAST` words are too short to tell and are not searched.
+other. An overlap is a stretch with `MIN_MATCH` equal words, or all words but a fifth of a shorter item, of which `COST` are equal
+for each substitution at least. The stretch of the highest sum (a match +1, a substitution -`COST`) is reported if it holds that
+many equal words, else the one with the most. Items of fewer than `LEAST` words are too short to tell and are not searched.
+
+Seeds lose no overlap: with m equal words there are m / `COST` substitutions at most, so one of the runs between them has
+four words (three in a short item), and each run of that length is a seed too.
 
 Defined results: null and empty texts have no hits; texts of any length are searched whole; repeated rows are marked alike;
 other columns are kept, columns with an output name are replaced; an empty benchmark marks nothing; an empty table stays empty.
@@ -25,7 +29,6 @@ from .common import bounded_slices, byte_texts, read_table
 
 MASKS = ("111010010111", "110110101101", "101110011011", "111101100101")
 SPAN, LEAST = 12, 6
-SHORT_MASK = "1" * LEAST
 BLOCK = 500_000
 MIN_MATCH, COST = 13, 4
 BITS = 22
@@ -34,6 +37,17 @@ SPLIT = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or 48 <= c <= 57
 HIT = "item_id: {item}, doc_word: int, item_word: int, n_aligned: int, n_match: int, identity: double"
 
 
+def words_needed(length: int) -> int:
+    return min(MIN_MATCH, -(-4 * length // 5))
+
+
+def sure_mask(length: int) -> str:
+    """The longest run of equal words that every overlap with an item of this length has."""
+    least = words_needed(length)
+    most = max(least, length)
+    return "1" * min(-(-m // (min(m // COST, length - m) + 1)) for m in range(least, most + 1))
+
+
 def words_of(text: bytes | None) -> list[bytes]:
     return text.translate(SPLIT).split() if text else []
 
@@ -73,11 +87,11 @@ def build_block(rows: list[tuple]) -> Block:
     vocabulary: dict[bytes, int] = {}
     coded = [np.array([vocabulary.setdefault(w, len(vocabulary) + 1) for w in ws], np.int64) for _, ws in rows]
     offsets = np.cumsum([0, *map(len, coded)])
-    seeds = []
-    for mask in (*MASKS, SHORT_MASK):
+    seeds, sure = [], [sure_mask(len(c)) for c in coded]
+    for mask in (*MASKS, *sorted(set(sure))):
         hashes, places = [], []
-        for c, at in zip(coded, offsets.tolist()):
-            if (len(c) < SPAN) == (mask == SHORT_MASK):
+        for c, at, own in zip(coded, offsets.tolist(), sure):
+            if mask in MASKS or mask == own:
                 h, _ = seed_hashes(c, mask)
                 hashes.append(h)
                 places.append(at + np.arange(len(h)))
@@ -114,6 +128,15 @@ def best_stretch(equal: np.ndarray) -> tuple[int, int]:
     return int(np.flatnonzero(sums[: end + 1] == lows[end])[-1]), end
 
 
+def widest_stretch(equal: np.ndarray) -> tuple[int, int]:
+    """[first, end) of the stretch with the most equal words of those with COST equal words for each substitution at least."""
+    sums, equals = np.concatenate([[0], np.cumsum(np.where(equal, 1, -COST))]), np.concatenate([[0], np.cumsum(equal)])
+    starts = np.searchsorted(-np.minimum.accumulate(sums), -sums)  # the first place with no higher sum
+    end = int(np.argmax(equals - equals[starts]))
+    inside = np.flatnonzero(equal[starts[end] : end]) + starts[end]
+    return (int(inside[0]), int(inside[-1]) + 1) if len(inside) else (0, 0)
+
+
 def find(words: list[bytes], block: Block) -> list[tuple]:
     """The best verified overlap of the document with each item of the block."""
     get = block.vocabulary.get
@@ -135,9 +158,13 @@ def find(words: list[bytes], block: Block) -> list[tuple]:
         skip = max(0, -shift)
         length = min(end - first - skip, len(ids) - shift - skip)
         equal = block.tokens[first + skip : first + skip + length] == ids[shift + skip : shift + skip + length]
+        needed = words_needed(int(end - first))
+        if np.count_nonzero(equal) < needed:
+            continue
         lo, hi = best_stretch(equal)
+        if np.count_nonzero(equal[lo:hi]) < needed:
+            lo, hi = widest_stretch(equal)
         match = int(equal[lo:hi].sum())
-        needed = min(MIN_MATCH, -(-4 * int(end - first) // 5))
         if match >= needed and match > best.get(which, (0,) * 5)[4]:
             best[which] = (block.items[which], shift + skip + lo, skip + lo, hi - lo, match, match / (hi - lo))
     return [best[k] for k in sorted(best)]
