@@ -295,7 +295,7 @@ _DENSE = f"WITH p AS (SELECT * FROM ({carriers.SQL['ev_hour']}) WHERE idx <= 240
 
 @query("density_scores", _DENSE)
 def _density_scores(spark, d):
-    return A.density_scores(carriers.ev_hour(spark, d).where("idx <= 240"), 12, 5).select("series_id", "idx", F.round("score", 5).alias("score"))
+    return A.density_scores(carriers.ev_hour(spark, d), 12, 5).select("series_id", "idx", F.round("score", 5).alias("score"))
 
 
 _Q = [NormalDist().inv_cdf(i / 4) for i in range(1, 4)]
@@ -429,13 +429,19 @@ def _dirty_intervals(spark, d):
 
 # ---------------------------------------------------------------- cleaners and workloads without an oracle
 for _m, _cfg in C.CLEANERS.items():
-    query(f"clean_{_m}")(lambda spark, d, c=_cfg: C.clean(planted.injected(spark, d, "p_energy", 1500), c))
+    query(f"clean_{_m}")(lambda spark, d, c=_cfg: C.clean(planted.injected(spark, d, "p_energy"), c))
 query("clean_greedy_ev_user")(lambda spark, d: C.clean(carriers.ev_user(spark, d), C.CleanerConfig.greedy(r=4)))
-query("clean_greedy_wide")(lambda spark, d: C.clean(planted.injected(spark, d, "p_kpi_b", 300, 0.05), C.CleanerConfig(optimizer="wide", r=3)))
+for _c in ("ev_type", "ev_user"):
+    for _m, _cfg in C.CLEANERS.items():
+        if f"clean_{_m}_{_c}" not in QUERIES:
+            query(f"clean_{_m}_{_c}")(lambda spark, d, c=_c, cfg=_cfg: C.clean(carriers.ALL[c](spark, d), cfg))
+query("clean_greedy_wide")(lambda spark, d: C.clean(planted.injected(spark, d, "p_kpi_b", rate=0.05), C.CleanerConfig(optimizer="wide", r=3)))
 for _m in C.baselines.METHODS:
-    query(f"baseline_{_m}")(lambda spark, d, m=_m: C.run_method(planted.injected(spark, d, "p_energy", 1500), m))
-query("baseline_discard")(lambda spark, d: C.discard(planted.injected(spark, d, "p_energy", 1500)))
-query("growth_rate_curve")(lambda spark, d: C.budget_curve(planted.injected(spark, d, "p_energy", 1500), C.CleanerConfig(optimizer="global", r=6, max_rate=0.3)))
+    query(f"baseline_{_m}")(lambda spark, d, m=_m: C.run_method(planted.injected(spark, d, "p_energy"), m))
+    for _c in ("ev_type", "ev_user"):
+        query(f"baseline_{_m}_{_c}")(lambda spark, d, m=_m, c=_c: C.run_method(carriers.ALL[c](spark, d), m))
+query("baseline_discard")(lambda spark, d: C.discard(planted.injected(spark, d, "p_energy")))
+query("growth_rate_curve")(lambda spark, d: C.budget_curve(planted.injected(spark, d, "p_energy"), C.CleanerConfig(optimizer="global", r=6, max_rate=0.3)))
 
 
 @query("clean_giant_ev_all")

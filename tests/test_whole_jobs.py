@@ -1,14 +1,17 @@
 """Nothing is cut: whole texts, whole series, all budgets."""
 
+import datetime
 import itertools
 import math
 from collections import Counter
 
 import numpy as np
+import pytest
 
+from mendline import registry
 from mendline.llm import decontaminate
 from mendline.operators import frames as A
-from mendline.sources import carriers
+from mendline.sources import carriers, planted
 
 
 def symbol(c):
@@ -76,3 +79,32 @@ def test_overlaps_equal_brute_force():
             assert match == sum(doc[d + j] == item[i + j] for j in range(aligned)) and needed <= match <= most and identity >= 0.8
         found += bool(hits)
     assert 30 < found < 120
+
+
+@pytest.fixture(scope="module")
+def events(spark, tmp_path_factory):
+    """A folder whose events table has 2,000 rows in 300 hours, three types and seven users."""
+    rng, path = np.random.default_rng(2), str(tmp_path_factory.mktemp("events"))
+    start = datetime.datetime(2024, 1, 1)
+    rows = [(i, start + datetime.timedelta(minutes=9 * i), i % 7, "abc"[i % 3], float(v)) for i, v in enumerate(rng.normal(size=2000).round(3))]
+    spark.createDataFrame(rows, "event_id long, ts timestamp, user_id long, event_type string, value double").write.parquet(f"{path}/events.parquet")
+    return path
+
+
+def test_density_scores_of_all_hours(spark, events):
+    x = np.array([r.value for r in carriers.ev_hour(spark, events).orderBy("idx").collect()])
+    wins = np.stack([x[i : i + 12] for i in range(len(x) - 11)])
+    far = np.sqrt(((wins[:, None] - wins[None]) ** 2).sum(2)).round(9)
+    at = np.arange(len(wins))
+    far[np.abs(at[:, None] - at[None]) < 12] = np.inf
+    near = np.argsort(far, 1, kind="stable")[:, :5]
+    reach = np.take_along_axis(far, near, 1).mean(1)
+    got = {r.idx: r.score for r in registry.queries()["density_scores"](spark, events).collect()}
+    assert len(x) == 300 and sorted(got) == list(range(1, 290))
+    assert np.allclose([got[i + 1] for i in at], reach / reach[near].mean(1), atol=2e-5)
+
+
+@pytest.mark.parametrize("name", ["clean_greedy", "baseline_ewma", "baseline_discard", "baseline_grammar_rules_ev_type", "baseline_triple_es_ev_user"])
+def test_cleaners_and_baselines_see_all_rows(spark, events, name):
+    dirty = planted.injected(spark, events, "p_energy").where("dirty").count() if name == "baseline_discard" else 0
+    assert registry.queries()[name](spark, events).count() == 2000 - dirty
