@@ -86,7 +86,7 @@ def candidates(y: np.ndarray, m: K.Markov, cfg: CleanerConfig, n: int) -> tuple[
                 return curve, at, c
             cap *= 2
     if cfg.optimizer == "wide":
-        curve, moves = K.optimize_greedy_wide(y, m, min(most, 60))
+        curve, moves = K.optimize_greedy_wide(y, m, most)
         flat = [c for move in moves for c in move]
     else:
         curve, steps = K.optimize_greedy(y, m, most)

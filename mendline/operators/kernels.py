@@ -415,14 +415,15 @@ def optimize_greedy(y: np.ndarray, m: Markov, most: int) -> tuple[np.ndarray, li
 
 
 def optimize_greedy_wide(y: np.ndarray, m: Markov, most: int, width: int = 2) -> tuple[np.ndarray, list[list[tuple[int, int]]]]:
-    """Greedy that changes up to `width` (2 or 3) positions within k of each other at a time, by gain for each change."""
+    """Greedy that changes up to `width` (2 or 3) positions within k of each other at a time, by gain for each change.
+    The best option of each start is kept in a heap; only starts near a change are scored again."""
     y = y.copy()
     free, curve, moves, spent = np.ones(len(y), bool), [m.log_likelihood(y)], [], [0]
     others = [[s for s in range(m.r) if s != v] for v in y.tolist()]
 
-    def local(z: np.ndarray, lo: int, hi: int) -> float:
-        a = max(0, lo - m.k)
-        t = Markov.terms(m, z[a : hi + 1]) if a == 0 else m.terms(z[a : hi + 1])[m.k :]
+    def local_of(z: np.ndarray, lo: int) -> float:
+        """Sum of the terms from lo on; z starts k places before it, or at the head of the series."""
+        t = m.terms(z) if lo <= m.k else m.terms(z)[m.k :]
         return float(t.sum())
 
     def options(i: int, left: int):
@@ -434,22 +435,41 @@ def optimize_greedy_wide(y: np.ndarray, m: Markov, most: int, width: int = 2) ->
                         for rest in options(j, left - 1):
                             yield [(i, s), *rest]
 
-    while spent[-1] < most:
+    def best_from(i: int, left: int) -> tuple[float, list] | None:
+        """(gain a change, changes) of the best option that starts at i."""
         best = None
-        for i in np.flatnonzero(free).tolist():
-            for change in options(i, min(width, most - spent[-1])):
-                lo, hi = change[0][0], min(len(y) - 1, change[-1][0] + m.k)
-                before = local(y, lo, hi)
-                z = y.copy()
-                for j, s in change:
-                    z[j] = s
-                rate = (local(z, lo, hi) - before) / len(change)
-                if best is None or rate > best[0] + 1e-12:
-                    best = (rate, change)
-        if best is None:
+        for change in options(i, left):
+            lo, hi = i, min(len(y) - 1, change[-1][0] + m.k)
+            z = y[max(0, lo - m.k) : hi + 1].copy()
+            for j, s in change:
+                z[j - max(0, lo - m.k)] = s
+            rate = (local_of(z, lo) - local_of(y[max(0, lo - m.k) : hi + 1], lo)) / len(change)
+            if best is None or rate > best[0] + 1e-12:
+                best = (rate, change)
+        return best
+
+    found: list[tuple[float, list] | None] = [None] * len(y)
+    version, heap, left = np.zeros(len(y), np.int64), [], 0
+
+    def score(at) -> None:
+        for i in at:
+            version[i] += 1
+            found[i] = best_from(i, left) if free[i] else None
+            if found[i]:
+                heapq.heappush(heap, (-found[i][0], i, int(version[i])))
+
+    while spent[-1] < most:
+        if min(width, most - spent[-1]) != left:  # at the start, and once fewer changes are left than go together
+            left = min(width, most - spent[-1])
+            score(range(len(y)))
+        while heap and heap[0][2] != version[heap[0][1]]:
+            heapq.heappop(heap)
+        if not heap:
             break
+        best = found[heap[0][1]]
         for j, s in best[1]:
             y[j], free[j] = s, False
+        score(range(max(0, best[1][0][0] - width * m.k), min(len(y), best[1][-1][0] + m.k + 1)))
         moves.append(best[1])
         curve.append(curve[-1] + best[0] * len(best[1]))
         spent.append(spent[-1] + len(best[1]))

@@ -10,7 +10,9 @@ import pytest
 
 from mendline import registry
 from mendline.llm import decontaminate
+from mendline.operators import cleaners as C
 from mendline.operators import frames as A
+from mendline.operators import kernels as K
 from mendline.sources import carriers, planted
 
 
@@ -108,3 +110,34 @@ def test_density_scores_of_all_hours(spark, events):
 def test_cleaners_and_baselines_see_all_rows(spark, events, name):
     dirty = planted.injected(spark, events, "p_energy").where("dirty").count() if name == "baseline_discard" else 0
     assert registry.queries()[name](spark, events).count() == 2000 - dirty
+
+
+def test_wide_greedy_equals_scoring_all_options_at_each_step():
+    y = np.random.default_rng(7).integers(0, 3, 60)
+    m = K.markov(y, 3, 2)
+    for most in (7, 30):
+        curve, moves = K.optimize_greedy_wide(y, m, most)
+        z, free, spent = y.copy(), set(range(60)), 0
+        for move in moves:
+            pairs = [[i] for i in free] + [[i, j] for i in free for j in (i + 1, i + 2) if j in free and most - spent > 1]
+            rates = []
+            for at in pairs:
+                for to in itertools.product(*[[s for s in range(3) if s != z[i]] for i in at]):
+                    t = z.copy()
+                    t[at] = to
+                    rates.append((m.log_likelihood(t) - m.log_likelihood(z)) / len(at))
+            before = m.log_likelihood(z)
+            for i, s in move:
+                z[i] = s
+                free.remove(i)
+            spent += len(move)
+            assert (m.log_likelihood(z) - before) / len(move) == pytest.approx(max(rates))
+            assert curve[spent] == pytest.approx(m.log_likelihood(z))
+        assert spent == most
+
+
+def test_wide_cleaner_takes_a_budget_over_sixty():
+    x = np.tile([1.0, 1.0, 5.0, 9.0], 100)
+    x[::5] = np.random.default_rng(1).choice([1.0, 5.0, 9.0], 80)
+    done = C.clean_series(x, C.CleanerConfig(optimizer="wide", r=3, budget=120))
+    assert done["budget"] == 120 == (done["sym"] != done["sym_clean"]).sum()
