@@ -21,8 +21,8 @@ ORACLES: dict[str, str] = {}
 LENGTHS = (1000, 2000, 5000, 10000)
 RATES = (0.05, 0.1, 0.15, 0.2, 0.25, 0.3)
 PAPER_METHODS = ["ewma", "ar_linear", "ar_lstm", "speed_screen", "speed_likelihood", "reservoir_forecast", "model_forecast", "triple_es", "fft_reconstruct", "grammar_rules", "density_neighbors"]
-#: The cleaners as the comparisons run them.
-COMPARED = {"global": C.CleanerConfig.global_(r=6), "greedy": C.CleanerConfig.greedy(r=6), "greedy_homo": C.CleanerConfig.greedy_homo()}
+#: The cleaners as the comparisons run them: r by the least Davies-Bouldin index of each series.
+COMPARED = {"global": C.CleanerConfig.global_(), "greedy": C.CleanerConfig.greedy(), "greedy_homo": C.CleanerConfig.greedy_homo()}
 
 
 def query(name: str):
@@ -93,8 +93,8 @@ def best(cfg: C.CleanerConfig, **kw) -> C.CleanerConfig:
 @query("w6_kmeans_r")
 def _w6(spark, d):
     """RMSE by number of k-means regions, beside the Davies-Bouldin index of that number."""
-    rs = range(2, 13)
-    rows = settings(study(spark, d), [(c, f"{r:02d}", best(COMPARED[c], r=r, max_rate=0.3)) for c in ("global", "greedy") for r in rs if c == "greedy" or r <= 8])
+    rs = range(2, 16)
+    rows = settings(study(spark, d), [(c, f"{r:02d}", best(COMPARED[c], r=r, max_rate=0.3)) for c in ("global", "greedy") for r in rs])
 
     def index(pdf: pd.DataFrame) -> pd.DataFrame:
         _, seen = K.choose_r(pdf.sort_values("idx")["value"].to_numpy(float), max(rs))
@@ -113,7 +113,7 @@ def _w7(spark, d):
 
 @query("w8_order_k")
 def _w8(spark, d):
-    return settings(study(spark, d), [(c, str(k), best(COMPARED[c], k=k, r=12 if c == "greedy_homo" else 4, max_rate=0.3)) for c in COMPARED for k in (1, 2, 3, 4) if c != "global" or k <= 3])
+    return settings(study(spark, d), [(c, str(k), best(COMPARED[c], k=k, r=12 if c == "greedy_homo" else 4, max_rate=0.3)) for c in COMPARED for k in (1, 2, 3, 4, 5)])
 
 
 @query("w9_eps")
@@ -125,7 +125,7 @@ def _w9(spark, d):
 @query("w10_auto_budget")
 def _w10(spark, d):
     """(dirty - auto) / (dirty - best budget) in RMSE, for each cleaner and set."""
-    points = union([*[planted.injected(spark, d, s, 1500, 0.2) for s in ("p_energy", "p_energy_drift")], *[planted.injected(spark, d, s) for s in ("p_product", "p_retail", "p_kpi_b")]])
+    points = union([fixed_sets(spark, d), *[variants(spark, d, s, LENGTHS, RATES) for s in ("p_energy", "p_energy_drift")]])
     rows = settings(points, [(c, b, replace(COMPARED[c], budget=b)) for c in COMPARED for b in ("auto", "best_rmse")])
     wide = rows.groupBy("series_id", "cleaner").agg(F.max("rmse_dirty").alias("dirty"), F.max(F.when(F.col("setting") == "auto", F.col("rmse_cleaned"))).alias("auto"), F.min("rmse_cleaned").alias("best"))
     return wide.withColumn("accuracy", (F.col("dirty") - F.col("auto")) / F.nullif(F.col("dirty") - F.col("best"), F.lit(0.0)))

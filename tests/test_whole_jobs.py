@@ -13,6 +13,7 @@ from mendline.llm import decontaminate
 from mendline.operators import cleaners as C
 from mendline.operators import frames as A
 from mendline.operators import kernels as K
+from mendline.plans import workloads
 from mendline.sources import carriers, planted
 
 
@@ -141,3 +142,25 @@ def test_wide_cleaner_takes_a_budget_over_sixty():
     x[::5] = np.random.default_rng(1).choice([1.0, 5.0, 9.0], 80)
     done = C.clean_series(x, C.CleanerConfig(optimizer="wide", r=3, budget=120))
     assert done["budget"] == 120 == (done["sym"] != done["sym_clean"]).sum()
+
+
+def test_comparisons_choose_r_and_sweeps_are_whole(spark, sf, monkeypatch):
+    seen = {}
+
+    def settings(points, configs):
+        seen["points"], seen["configs"] = points, configs
+        raise InterruptedError
+
+    monkeypatch.setattr(workloads, "settings", settings)
+
+    def swept(name):
+        with pytest.raises(InterruptedError):
+            workloads.QUERIES[name](spark, sf)
+        return {(c, value) for c, value, _ in seen["configs"]}
+
+    assert workloads.COMPARED["global"].r == workloads.COMPARED["greedy"].r == "dbi"
+    assert swept("w6_kmeans_r") == {(c, f"{r:02d}") for c in ("global", "greedy") for r in range(2, 16)}
+    assert swept("w8_order_k") == {(c, str(k)) for c in workloads.COMPARED for k in range(1, 6)}
+    assert swept("w10_auto_budget") == {(c, b) for c in workloads.COMPARED for b in ("auto", "best_rmse")}
+    names = {r.series_id for r in seen["points"].select("series_id").distinct().collect()}
+    assert {s for s in planted.SETS if not s.startswith("p_energy")} < names and len(names) == 30
