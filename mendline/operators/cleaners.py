@@ -73,11 +73,12 @@ def symbolize(x: np.ndarray, cfg: CleanerConfig) -> tuple[np.ndarray, np.ndarray
     return np.minimum(K.encode(x, breaks), r - 1), breaks, centroids
 
 
-def candidates(y: np.ndarray, m: K.Markov, cfg: CleanerConfig, n: int) -> tuple[np.ndarray, Callable[[int], np.ndarray], int]:
-    """(likelihood by budget, budget -> symbols, auto budget). The exact optimiser doubles its cap until the stop rule fires."""
+def candidates(y: np.ndarray, m: K.Markov, cfg: CleanerConfig, n: int, whole: bool = False) -> tuple[np.ndarray, Callable[[int], np.ndarray], int]:
+    """(likelihood by budget, budget -> symbols, auto budget). The exact optimiser doubles its cap until the stop rule fires, unless
+    the whole curve is asked for."""
     most = max(1, int(cfg.max_rate * n))
     if cfg.optimizer == "global":
-        cap = 64
+        cap = most if whole else 64
         while True:
             cap = min(cap, most)
             curve, at = K.optimize_global_chunked(y, m, cap, cfg.chunk)
@@ -105,7 +106,7 @@ def rmse(a: np.ndarray, b: np.ndarray) -> float:
     return float(np.sqrt(((a - b) ** 2).mean()))
 
 
-def clean_series(x: np.ndarray, cfg: CleanerConfig, truth: np.ndarray | None = None, probe: int = 40) -> dict:
+def clean_series(x: np.ndarray, cfg: CleanerConfig, truth: np.ndarray | None = None) -> dict:
     """All phases on one series. Series too short to tell stay as they are."""
     n = len(x)
     y, breaks, centroids = symbolize(x, cfg) if n else (np.zeros(0, np.int64), np.zeros(0), np.zeros(0))
@@ -113,11 +114,11 @@ def clean_series(x: np.ndarray, cfg: CleanerConfig, truth: np.ndarray | None = N
     if n <= k + 1 or r < 2:
         return {"sym": y, "sym_clean": y.copy(), "value": x.copy(), "how": ["keep"] * n, "budget": 0, "r": r, "curve": np.zeros(1)}
     m = K.markov_homomorphic(y, centroids, k, cfg.eps, cfg.index) if cfg.eps > 0 else K.markov(y, r, k)
-    curve, at, c = candidates(y, m, cfg, n)
-    build = lambda b: K.reconstruct(x, y, at(b), breaks, centroids, k, cfg.reconstruct)
+    curve, at, c = candidates(y, m, cfg, n, cfg.budget != "auto")
+    fits: dict = {}
+    build = lambda b: K.reconstruct(x, y, at(b), breaks, centroids, k, cfg.reconstruct, fits)
     if cfg.budget == "best_rmse":
-        tried = sorted({0, c, *np.linspace(0, len(curve) - 1, probe).astype(int).tolist()})
-        c = min(tried, key=lambda b: (rmse(build(b)[0], truth), b))
+        c = min(range(len(curve)), key=lambda b: (rmse(build(b)[0], truth), b))
     elif not isinstance(cfg.budget, str):
         c = min(int(cfg.budget * n) if isinstance(cfg.budget, float) else int(cfg.budget), len(curve) - 1)
     value, how = build(c)
@@ -145,16 +146,15 @@ def budget_curve(points: DataFrame, cfg: CleanerConfig) -> DataFrame:
         x, n = pdf["value"].to_numpy(float), len(pdf)
         y, breaks, centroids = symbolize(x, cfg)
         m = K.markov_homomorphic(y, centroids, cfg.k, cfg.eps) if cfg.eps > 0 else K.markov(y, len(centroids), cfg.k)
-        curve, at, auto = candidates(y, m, cfg, n)
+        curve, at, auto = candidates(y, m, cfg, n, True)
         c = np.arange(len(curve))
         gain = np.concatenate([np.full(min(cfg.k, len(c)), np.nan), curve[cfg.k :] - curve[: -cfg.k]])
         omega = np.concatenate([[0.0], np.cumsum(K.expected_gain(np.minimum(c[1:] / n, 0.999), cfg.k, m.r, cfg.m))])
         want = np.concatenate([np.full(min(cfg.k, len(c)), np.nan), omega[cfg.k :] - omega[: -cfg.k]])
         error = [np.nan] * len(c)
         if "truth" in pdf:
-            step = max(1, len(c) // 60)
-            for b in {*range(0, len(c), step), auto}:
-                error[b] = rmse(K.reconstruct(x, y, at(b), breaks, centroids, cfg.k, cfg.reconstruct)[0], pdf["truth"].to_numpy(float))
+            fits: dict = {}
+            error = [rmse(K.reconstruct(x, y, at(b), breaks, centroids, cfg.k, cfg.reconstruct, fits)[0], pdf["truth"].to_numpy(float)) for b in c.tolist()]
         return pd.DataFrame({"series_id": pdf["series_id"].iloc[0], "c": c, "lik": curve, "growth": gain, "expected": want, "rmse": error, "auto": c == auto})
 
     return points.groupBy("series_id").applyInPandas(run, "series_id string, c bigint, lik double, growth double, expected double, rmse double, auto boolean")

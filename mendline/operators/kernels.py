@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import math
 from dataclasses import dataclass
@@ -496,8 +497,10 @@ def select_budget(curve: np.ndarray, n: int, r: int, k: int, m: int = 5, thresho
 
 
 # ---------------------------------------------------------------- reconstruction
-def reconstruct(x: np.ndarray, y: np.ndarray, clean: np.ndarray, breaks: np.ndarray, centroids: np.ndarray, k: int, method: str = "lr") -> tuple[np.ndarray, list[str]]:
-    """Values of the cleaned symbols: kept, by regression over equal patterns, or the region's centroid."""
+def reconstruct(x: np.ndarray, y: np.ndarray, clean: np.ndarray, breaks: np.ndarray, centroids: np.ndarray, k: int, method: str = "lr", fits: dict | None = None) -> tuple[np.ndarray, list[str]]:
+    """Values of the cleaned symbols: kept, by regression over equal patterns, or the region's centroid. Regressions over the same
+    rows and places are made once; `fits` keeps them between calls on the same x."""
+    fits = {} if fits is None else fits
     n, out, how = len(x), x.copy(), ["keep"] * len(x)
     changed = clean != y
     if not changed.any():
@@ -509,6 +512,7 @@ def reconstruct(x: np.ndarray, y: np.ndarray, clean: np.ndarray, breaks: np.ndar
     dirty = np.concatenate([[0], np.cumsum(changed)])
     touched = dirty[k + 1 :] - dirty[: n - k] if n > k else np.zeros(0, np.int64)
     occurs: dict[int, np.ndarray] = {}
+    whole: dict[int, tuple[np.ndarray, bytes]] = {}
     bounds = np.concatenate([[-math.inf], breaks, [math.inf]])
     lo, hi = np.maximum(bounds[:-1], x.min()), np.minimum(bounds[1:], x.max())
     for i in np.flatnonzero(changed).tolist():
@@ -522,15 +526,20 @@ def reconstruct(x: np.ndarray, y: np.ndarray, clean: np.ndarray, breaks: np.ndar
                     occurs[c] = np.flatnonzero(code == c)
                 options.append((-len(occurs[c]), s, true))
         for _, s, true in sorted(options, key=lambda o: o[:2]):
-            rows = occurs[int(code[s])]
-            rows = rows[touched[rows] == 0]
-            cols = [j - s for j in true]
+            c, cols = int(code[s]), [j - s for j in true]
+            if c not in whole:
+                rows = occurs[c][touched[occurs[c]] == 0]
+                whole[c] = rows, hashlib.sha256(rows.tobytes()).digest()
+            rows, digest = whole[c]
             if len(rows) < len(cols) + 1:
                 continue
-            a = np.column_stack([np.ones(len(rows)), *[x[rows + c] for c in cols]])
-            if np.linalg.matrix_rank(a) < a.shape[1]:
+            key = (digest, tuple(cols), i - s)
+            if key not in fits:
+                a = np.column_stack([np.ones(len(rows)), *[x[rows + c] for c in cols]])
+                fits[key] = None if np.linalg.matrix_rank(a) < a.shape[1] else np.linalg.lstsq(a, x[rows + (i - s)], rcond=None)[0]
+            w = fits[key]
+            if w is None:
                 continue
-            w = np.linalg.lstsq(a, x[rows + (i - s)], rcond=None)[0]
             value = float(w[0] + sum(wi * x[j] for wi, j in zip(w[1:], true)))
             value, label = min(max(value, float(lo[clean[i]])), float(hi[clean[i]])), "lr"
             break

@@ -164,3 +164,21 @@ def test_comparisons_choose_r_and_sweeps_are_whole(spark, sf, monkeypatch):
     assert swept("w10_auto_budget") == {(c, b) for c in workloads.COMPARED for b in ("auto", "best_rmse")}
     names = {r.series_id for r in seen["points"].select("series_id").distinct().collect()}
     assert {s for s in planted.SETS if not s.startswith("p_energy")} < names and len(names) == 30
+
+
+@pytest.mark.parametrize("optimizer", ["greedy", "global"])
+def test_best_budget_is_the_best_of_all(spark, optimizer):
+    rng = np.random.default_rng(4)
+    truth = np.tile([1.0, 1.0, 5.0, 9.0, 5.0], 60) + rng.normal(0, 0.1, 300)
+    x = truth.copy()
+    at = rng.choice(300, 60, replace=False)
+    x[at] += rng.normal(0, 3, 60)
+    cfg = C.CleanerConfig(optimizer=optimizer, r=3, budget="best_rmse", max_rate=0.5)
+    done = C.clean_series(x, cfg, truth)
+    y, breaks, centroids = C.symbolize(x, cfg)
+    curve, symbols, _ = C.candidates(y, K.markov(y, 3, 2), cfg, 300, True)
+    errors = [C.rmse(K.reconstruct(x, y, symbols(b), breaks, centroids, 2)[0], truth) for b in range(len(curve))]
+    assert len(errors) == 151 and done["budget"] == int(np.argmin(errors)) and C.rmse(done["value"], truth) == min(errors)
+    points = spark.createDataFrame([("s", i + 1, float(v), float(t)) for i, (v, t) in enumerate(zip(x, truth))], "series_id string, idx long, value double, truth double")
+    rows = C.budget_curve(points, cfg).orderBy("c").collect()
+    assert np.allclose([r.rmse for r in rows], errors)
