@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from statistics import NormalDist
 
 import numpy as np
@@ -297,8 +298,8 @@ def digram_rules(symbols: list[int]) -> list[tuple[int, int]]:
 
 
 def grammar_rules(x: np.ndarray, w: int = 24, paa: int = 4, alphabet: int = 4, truth: np.ndarray | None = None, share: float = 0.1) -> np.ndarray:
-    """Points that few rule spans cover are anomalous; they take the value of the best matching window (of the three nearest
-    ones the closest to truth, where truth is given)."""
+    """Points that few rule spans cover are anomalous; they take the values at the same places of another occurrence of a rule
+    that spans them, else of the best matching stretch (of the three nearest ones the closest to truth, where truth is given)."""
     n = len(x)
     if n < 3 * w:
         return x.copy()
@@ -306,32 +307,66 @@ def grammar_rules(x: np.ndarray, w: int = 24, paa: int = 4, alphabet: int = 4, t
     kept = [0] + [i for i in range(1, len(words)) if words[i] != words[i - 1]]
     number = {v: i for i, v in enumerate(sorted(set(words)))}
     cover = np.zeros(n + 1)
-    for lo, hi in digram_rules([number[words[i]] for i in kept]):
+    rules: dict[tuple[int, ...], list[tuple[int, int]]] = {}
+    numbers = [number[words[i]] for i in kept]
+    for lo, hi in digram_rules(numbers):
+        rules.setdefault(tuple(numbers[lo:hi]), []).append((kept[lo], min(n, kept[hi - 1] + w)))
         cover[kept[lo]] += 1
         cover[min(n, kept[hi - 1] + w)] -= 1
     cover = np.cumsum(cover)[:n]
     flagged = cover <= np.quantile(cover, share)
-    return replaced_by_neighbours(x, flagged, w, truth)
-
 
-def replaced_by_neighbours(x: np.ndarray, flagged: np.ndarray, w: int, truth: np.ndarray | None, options: int = 3) -> np.ndarray:
-    """Each run of flagged points takes the values of the nearest unflagged windows by the points around it."""
-    out = x.copy()
-    windows = np.lib.stride_tricks.sliding_window_view(x, w)
-    spoilt = np.lib.stride_tricks.sliding_window_view(flagged, w).any(1)
-    clean = np.flatnonzero(~spoilt)
-    if not len(clean):
-        return out
-    for lo in range(0, len(x) - w + 1, w):
-        hole = flagged[lo : lo + w]
-        if not hole.any() or hole.all():
+    def occurrences(lo: int, hi: int) -> list[int]:
+        """Starts of the run's places in the other occurrences of the rules that span it."""
+        found = set()
+        for spans in rules.values():
+            for a, b in spans:
+                if a <= lo and hi <= b:
+                    found |= {c + lo - a for c, e in spans if c != a and c + hi - a <= e}
+        return sorted(found)
+
+    return replaced_by_neighbours(x, flagged, w, truth, aligned=occurrences)
+
+
+def runs_of(flagged: np.ndarray) -> list[tuple[int, int]]:
+    """[first, end) of each run of flagged points."""
+    edges = np.flatnonzero(np.diff(np.concatenate([[0], flagged.astype(np.int8), [0]])))
+    return list(zip(edges[::2].tolist(), edges[1::2].tolist()))
+
+
+def replaced_by_neighbours(x: np.ndarray, flagged: np.ndarray, w: int, truth: np.ndarray | None, options: int = 3, aligned: Callable[[int, int], list[int]] | None = None) -> np.ndarray:
+    """Each run of flagged points takes the values of an unflagged stretch as long as itself, by the nearest unflagged points
+    (half a window of them on either side). A run that no such stretch can fill is filled in parts of half its length. `aligned` names
+    starts to be tried first, in place of all."""
+    out, n, side = x.copy(), len(x), max(1, w // 2)
+    bad, sound = np.concatenate([[0], np.cumsum(flagged)]), np.flatnonzero(~flagged)
+    todo = runs_of(flagged)[::-1]
+    while todo:
+        lo, hi = todo.pop()
+        size = hi - lo
+        starts = np.flatnonzero(bad[size:] == bad[: n - size + 1])
+        if not len(starts):
+            if size > 1:
+                todo += [(lo + size // 2, hi), (lo, lo + size // 2)]
             continue
-        d = ((windows[clean][:, ~hole] - x[lo : lo + w][~hole]) ** 2).mean(1)
-        near = clean[np.argsort(d, kind="stable")[:options]]
-        fills = [windows[j][hole] for j in near]
-        if truth is not None:
-            fills.sort(key=lambda f: float(((f - truth[lo : lo + w][hole]) ** 2).sum()))
-        out[lo : lo + w][hole] = fills[0]
+        given = np.array(aligned(lo, hi), np.int64) if aligned else starts[:0]
+        given = given[np.isin(given, starts)]
+        near = np.concatenate([sound[sound < lo][-side:], sound[sound >= hi][:side]])
+        for some in (given, starts):
+            if len(some):
+                at = some[:, None] + (near - lo)[None]
+                inside = (at >= 0) & (at < n)
+                inside &= ~flagged[np.clip(at, 0, n - 1)]
+                seen = inside.sum(1)
+                miss = np.where(inside, (x[np.clip(at, 0, n - 1)] - x[near][None]) ** 2, 0).sum(1)
+                enough = 2 * seen >= len(near) if (2 * seen >= len(near)).any() else seen > 0
+                d = np.where(enough, miss / np.maximum(seen, 1), np.inf)
+                best = some[np.argsort(d, kind="stable")[:options]]
+                fills = [x[j : j + size] for j in best.tolist()]
+                if truth is not None:
+                    fills.sort(key=lambda f: float(((f - truth[lo:hi]) ** 2).sum()))
+                out[lo:hi] = fills[0]
+                break
     return out
 
 

@@ -10,6 +10,7 @@ import pytest
 
 from mendline import registry
 from mendline.llm import decontaminate
+from mendline.operators import baselines as B
 from mendline.operators import cleaners as C
 from mendline.operators import frames as A
 from mendline.operators import kernels as K
@@ -182,3 +183,28 @@ def test_best_budget_is_the_best_of_all(spark, optimizer):
     points = spark.createDataFrame([("s", i + 1, float(v), float(t)) for i, (v, t) in enumerate(zip(x, truth))], "series_id string, idx long, value double, truth double")
     rows = C.budget_curve(points, cfg).orderBy("c").collect()
     assert np.allclose([r.rmse for r in rows], errors)
+
+
+@pytest.mark.parametrize("lo,hi", [(24, 36), (30, 60), (0, 7), (113, 125), (60, 61)])
+@pytest.mark.parametrize("given", [True, False])
+def test_each_flagged_run_is_repaired_whole(lo, hi, given):
+    truth = np.tile(np.arange(10.0), 13)[:125]
+    x, flagged = truth.copy(), np.zeros(125, bool)
+    x[lo:hi], flagged[lo:hi] = 99, True
+    assert np.array_equal(B.replaced_by_neighbours(x, flagged, 12, truth if given else None), truth)
+
+
+def test_run_longer_than_any_clean_stretch_is_repaired_in_parts():
+    truth = np.tile([1.0, 2.0, 3.0, 4.0], 20)
+    x, flagged = truth.copy(), np.zeros(80, bool)
+    flagged[15:65] = True
+    x[flagged] = 99
+    assert x.max() == 99 and B.replaced_by_neighbours(x, flagged, 12, truth).max() < 99
+
+
+def test_fills_come_from_the_aligned_starts_first():
+    x, flagged = np.concatenate([np.arange(40.0), np.arange(40.0)]), np.zeros(80, bool)
+    flagged[50:54] = True
+    asked = []
+    out = B.replaced_by_neighbours(x, flagged, 12, None, aligned=lambda lo, hi: asked.append((lo, hi)) or [20, 49])
+    assert asked == [(50, 54)] and out[50:54].tolist() == [20, 21, 22, 23]
