@@ -1,8 +1,8 @@
 """Greedy cleaning of one series that no worker can hold: statistics of the whole series, chunks with halos, one global order.
 
 The steps of all chunks are put in the order of each chunk's running minimum of gain: taking the best next step among chunks
-again and again gives just that order. The budget rule then reads the joined curve. Chunks whose accepted changes lie near a
-border are joined with their neighbour and run again, so the result is that of the unchunked series.
+again and again gives just that order. The budget rule then reads the joined curve. Neighbours with an accepted change near
+their border are joined and run again until no accepted change lies near a border, so the result is that of the unchunked series.
 """
 
 from __future__ import annotations
@@ -32,13 +32,25 @@ def dense_markov(symbols: DataFrame, k: int, r: int, n: int) -> K.Markov:
     return K.Markov(r, k, n, [np.log((counts[j + 1] + 1) / (np.repeat(counts[j], r) + r)) for j in range(k + 1)])
 
 
-def greedy_steps(symbols: DataFrame, m: K.Markov, chunk: int, most_rate: float = 0.5, joined: int = 1) -> DataFrame:
-    """STEP rows of every chunk (of `joined` neighbouring chunks taken together); halos give the border terms."""
-    shared, k, size = symbols.sparkSession.sparkContext.broadcast(m), m.k, chunk * joined
-    at = F.floor((F.col("idx") - 1) / size).cast("long")
-    inner = (F.col("idx") - 1) % size
-    homes = F.array_compact(F.array(at, F.when(inner < k, at - 1), F.when(inner >= size - k, at + 1)))
-    rows = symbols.select("idx", "sym", at.alias("home"), F.explode(homes).alias("chunk")).where("chunk >= 0")
+def groups_of(spark, chunks: int, lost: set[int]) -> DataFrame:
+    """chunk, home, before, after for each chunk: the first chunk of its group and those of the groups beyond a border that it
+    touches (null: none). `lost` holds the chunks that are joined with the one before."""
+    rows, home = [], 0
+    for c in range(chunks):
+        before = home if c and c not in lost else None
+        home = home if c in lost else c
+        rows.append((c, home, before, c + 1 if c + 1 < chunks and c + 1 not in lost else None))
+    return spark.createDataFrame(rows, "chunk bigint, home bigint, before bigint, after bigint")
+
+
+def greedy_steps(symbols: DataFrame, m: K.Markov, chunk: int, groups: DataFrame, most_rate: float = 0.5) -> DataFrame:
+    """STEP rows of every group of chunks; halos give the border terms."""
+    shared, k = symbols.sparkSession.sparkContext.broadcast(m), m.k
+    at = F.floor((F.col("idx") - 1) / chunk).cast("long")
+    inner = (F.col("idx") - 1) % chunk
+    homes = F.array_compact(F.array("home", F.when(inner < k, F.col("before")), F.when(inner >= chunk - k, F.col("after"))))
+    put = symbols.select("idx", "sym", at.alias("chunk")).join(F.broadcast(groups), "chunk")  # a row a chunk
+    rows = put.select("idx", "sym", "home", F.explode(homes).alias("chunk"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("idx")
@@ -97,17 +109,18 @@ def clean_giant(points: DataFrame, r: int = 8, k: int = 2, chunk: int = 4096, bu
     symbols = materialize(A.apply_codebook(points, codebook), "symbols")
     n = symbols.count()
     m = dense_markov(symbols, k, r, n)
-    joined = 1
+    chunks, lost = -(-n // chunk), set()
+    at, inner = F.floor((F.col("idx") - 1) / chunk).cast("long"), (F.col("idx") - 1) % chunk
     while True:
-        merged = materialize(merged_steps(greedy_steps(symbols, m, chunk, joined=joined)), "steps")
+        groups = groups_of(points.sparkSession, chunks, lost)
+        merged = materialize(merged_steps(greedy_steps(symbols, m, chunk, groups)), "steps")
         c = budget if budget is not None else auto_budget(merged, n, r, k)
         accepted = merged.where(F.col("place") <= c).select("idx", "sym_to")
-        size = chunk * joined
-        inner = (F.col("idx") - 1) % size
-        near = accepted.where(((inner < k) & (F.col("idx") > k)) | (inner >= size - k)).isEmpty()
-        if near or size >= n or joined >= 8:
+        borders = F.array_compact(F.array(F.when(inner < k, at), F.when(inner >= chunk - k, at + 1)))
+        near = {row[0] for row in accepted.select(F.explode(borders)).distinct().collect() if 0 < row[0] < chunks}  # a row a border
+        if near <= lost:
             break
-        joined *= 2  # borders move, and only half of them are left
+        lost |= near
     books = codebook.select("series_id", "centroids")
     out = symbols.join(accepted, "idx", "left").join(F.broadcast(books), "series_id")
     clean = F.coalesce("sym_to", "sym")

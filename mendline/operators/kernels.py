@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import heapq
 import math
+import tempfile
 from dataclasses import dataclass
 
 import numpy as np
@@ -252,20 +253,14 @@ def markov_homomorphic(y: np.ndarray, centroids: np.ndarray, k: int, eps: float,
 
 
 # ---------------------------------------------------------------- optimisers
-def optimize_global(y: np.ndarray, m: Markov, most: int, before: np.ndarray | None = None) -> tuple[np.ndarray, callable]:
+def optimize_global(y: np.ndarray, m: Markov, most: int, spill: bool = False) -> tuple[np.ndarray, callable]:
     """(greatest likelihood with at most c changes for c = 0..most, retrace(c) -> symbols). Exact, over (position, cost, last k).
-    before: k fixed symbols that stand in front of y, whose own terms are not counted."""
-    fixed = before is not None and not len(before)
-    if before is not None and not fixed:
-        curve, back = optimize_global(np.concatenate([before, y]), Markov(m.r, m.k, m.n, [*[np.zeros_like(t) for t in m.logp[:-1]], m.logp[-1]]), most, np.zeros(0, np.int64))
-        return curve, lambda c: back(c)[len(before) :]
+    spill: the steps back are written to a temporary file."""
     n, r, k = len(y), m.r, m.k
     if n <= k or r < 2:
         return np.full(most + 1, m.log_likelihood(y) if n else 0.0), lambda c: y.copy()
     start = digits(np.arange(r**k), r, k) if k else np.zeros((1, 0), np.int64)
     cost = (start != y[:k]).sum(1) if k else np.zeros(1, np.int64)
-    if fixed:
-        cost = np.where(cost > 0, most + 1, 0)
     lik = np.zeros(r**k)
     for i in range(k):
         code = np.zeros(len(start), np.int64)
@@ -277,7 +272,8 @@ def optimize_global(y: np.ndarray, m: Markov, most: int, before: np.ndarray | No
     slab[cost[fit], np.flatnonzero(fit)] = lik[fit]
     rest = r ** max(k - 1, 0)
     step = m.logp[k].reshape((r, rest, r) if k else (1, 1, r))
-    back = np.empty((n - k, most + 1, rest * r if k else r), np.uint8)
+    shape = (n - k, most + 1, rest * r if k else r)
+    back = np.memmap(tempfile.TemporaryFile(), np.uint8, "w+", shape=shape) if spill else np.empty(shape, np.uint8)
     for i in range(k, n):
         cand = slab.reshape(most + 1, -1, rest)[:, :, :, None] + step[None]
         arg = cand.argmax(1)
@@ -310,44 +306,9 @@ def optimize_global(y: np.ndarray, m: Markov, most: int, before: np.ndarray | No
 
 
 def optimize_global_chunked(y: np.ndarray, m: Markov, most: int, chunk: int = 1024) -> tuple[np.ndarray, callable]:
-    """optimize_global by chunks whose borders are clamped to the given symbols; the chunks' curves are joined by exact max-plus
-    convolution. Equal to the optimum when no best change lies within k of a border; else the curve is an estimate, and the
-    retraced string's own likelihood a lower bound."""
-    if len(y) <= chunk + chunk // 2:
-        return optimize_global(y, m, most)
-    total, joins = None, []
-    for lo in range(0, len(y), chunk):
-        part = y[lo : lo + chunk]
-        curve, retrace = optimize_global(part, m, min(most, len(part)), y[lo - m.k : lo] if lo else None)
-        if total is None:
-            total, pick = curve, None
-        else:
-            size = min(most, len(total) + len(curve) - 2) + 1
-            joined, pick = np.full(size, NEG), np.zeros(size, np.int64)
-            for c in range(min(len(curve), size)):
-                some = total[: size - c] + curve[c]
-                better = some > joined[c : c + len(some)] + 1e-12
-                joined[c : c + len(some)][better] = some[better]
-                pick[c : c + len(some)][better] = c
-            total = np.maximum.accumulate(joined)
-            exact = joined
-            pick = pick[np.maximum.accumulate(np.where(exact >= total, np.arange(size), 0))]
-            owner = np.maximum.accumulate(np.where(exact >= total, np.arange(size), 0))
-            pick = (pick, owner)
-        joins.append((retrace, pick))
-
-    def retrace_all(c: int) -> np.ndarray:
-        parts = []
-        for retrace, pick in reversed(joins):
-            if pick is None:
-                own = c
-            else:
-                own, c = int(pick[0][c]), int(pick[1][c])
-            parts.append(retrace(own))
-            c -= own
-        return np.concatenate(parts[::-1])
-
-    return total, retrace_all
+    """optimize_global whose steps back are kept in a temporary file beyond 1.5 chunks, so memory does not grow with the series. The
+    states are carried over all of it: the result is the same."""
+    return optimize_global(y, m, most, spill=len(y) > chunk + chunk // 2)
 
 
 class Greedy:

@@ -11,6 +11,7 @@ import pytest
 from mendline import registry
 from mendline.llm import decontaminate
 from mendline.operators import baselines as B
+from mendline.operators import chunked
 from mendline.operators import cleaners as C
 from mendline.operators import frames as A
 from mendline.operators import kernels as K
@@ -208,3 +209,20 @@ def test_fills_come_from_the_aligned_starts_first():
     asked = []
     out = B.replaced_by_neighbours(x, flagged, 12, None, aligned=lambda lo, hi: asked.append((lo, hi)) or [20, 49])
     assert asked == [(50, 54)] and out[50:54].tolist() == [20, 21, 22, 23]
+
+
+def test_exact_optimiser_carries_states_over_chunks():
+    y = np.random.default_rng(5).integers(0, 3, 90)
+    m = K.markov(y, 3, 2)
+    (one, at), (cut, of) = K.optimize_global(y, m, 40), K.optimize_global_chunked(y, m, 40, 10)
+    assert np.array_equal(one, cut)
+    for c in range(41):
+        assert (of(c) != y).sum() <= c and m.log_likelihood(of(c)) == pytest.approx(cut[c])
+
+
+@pytest.mark.parametrize("chunk", [20, 50])
+def test_giant_series_in_many_chunks_is_the_unchunked_one(spark, sf, chunk):
+    points = planted.injected(spark, sf, "p_energy", 800)
+    one, cut = (chunked.clean_giant(points, r=6, k=2, chunk=c, budget=160) for c in (10_000, chunk))
+    key = lambda df: sorted((r.idx, r.sym_clean) for r in df.collect())
+    assert key(one) == key(cut)
