@@ -43,7 +43,7 @@ def groups_of(spark, chunks: int, lost: set[int]) -> DataFrame:
     return spark.createDataFrame(rows, "chunk bigint, home bigint, before bigint, after bigint")
 
 
-def greedy_steps(symbols: DataFrame, m: K.Markov, chunk: int, groups: DataFrame, most_rate: float = 0.5) -> DataFrame:
+def greedy_steps(symbols: DataFrame, m: K.Markov, chunk: int, groups: DataFrame) -> DataFrame:
     """STEP rows of every group of chunks; halos give the border terms."""
     shared, k = symbols.sparkSession.sparkContext.broadcast(m), m.k
     at = F.floor((F.col("idx") - 1) / chunk).cast("long")
@@ -67,7 +67,7 @@ def greedy_steps(symbols: DataFrame, m: K.Markov, chunk: int, groups: DataFrame,
             g.score(np.arange(len(y)))
             K.heapq.heapify(g.heap)
         out = []
-        while len(out) < most_rate * own.sum() and (s := g.step()):
+        while s := g.step():
             out.append((pdf["chunk"].iloc[0], len(out) + 1, int(idx[s[0]]), s[1], s[2], s[3]))
         return pd.DataFrame(out, columns=["chunk", "step", "idx", "sym_from", "sym_to", "gain"])
 
@@ -113,7 +113,7 @@ def clean_giant(points: DataFrame, r: int = 8, k: int = 2, chunk: int = 4096, bu
     at, inner = F.floor((F.col("idx") - 1) / chunk).cast("long"), (F.col("idx") - 1) % chunk
     while True:
         groups = groups_of(points.sparkSession, chunks, lost)
-        merged = materialize(merged_steps(greedy_steps(symbols, m, chunk, groups)), "steps")
+        merged = materialize(merged_steps(greedy_steps(symbols, m, chunk, groups)).where(F.col("place") <= max(1, -(-n // 2))), "steps")
         c = budget if budget is not None else auto_budget(merged, n, r, k)
         accepted = merged.where(F.col("place") <= c).select("idx", "sym_to")
         borders = F.array_compact(F.array(F.when(inner < k, at), F.when(inner >= chunk - k, at + 1)))

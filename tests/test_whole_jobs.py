@@ -220,7 +220,7 @@ def test_exact_optimiser_carries_states_over_chunks():
         assert (of(c) != y).sum() <= c and m.log_likelihood(of(c)) == pytest.approx(cut[c])
 
 
-@pytest.mark.parametrize("chunk", [20, 50])
+@pytest.mark.parametrize("chunk", [8, 50])
 def test_giant_series_in_many_chunks_is_the_unchunked_one(spark, sf, chunk):
     points = planted.injected(spark, sf, "p_energy", 800)
     one, cut = (chunked.clean_giant(points, r=6, k=2, chunk=c, budget=160) for c in (10_000, chunk))
