@@ -4,8 +4,11 @@ Each word is a list of parts beside an array of the ranks of adjacent parts. The
 its boundary is deleted and the two neighbouring ranks are looked up again. Words longer than `LONG_WORD` parts use
 a heap over the same ranks, so one huge unbroken word costs n log n instead of n squared.
 
-Defined results: null text is the empty text (no ids, empty decoding); texts of any length are encoded whole; extra
-columns are kept (an extra column with an output name is replaced); an empty table gives an empty table.
+Results of words are kept in caches whose bytes are bounded, and dropped at the end of each task.
+
+Defined results: null text is the empty text (no ids, empty decoding); texts of any length are encoded whole; rows with null or
+repeated ids and repeated rows are encoded row by row; extra columns are kept (an extra column with an output name is
+replaced); an empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -20,11 +23,15 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import bounded_slices, read_table
+from .common import bounded_slices, quoted, read_table, release
 
 LONG_WORD = 96
-CACHE_WORDS = 400_000
+#: Most bytes of a worker's results by text, and by word.
+CACHE_BYTES, WORD_BYTES = 32 << 20, 16 << 20
+#: Bytes of an entry besides its texts and ids: dictionary slot, tuple and object heads.
+ENTRY_BYTES = 300
 #: White space of Unicode, as the tokenizer's regex engine sees it.
 WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Characters that str.split() takes for white space although the tokenizer does not.
@@ -41,16 +48,21 @@ def byte_alphabet() -> list[str]:
 
 
 class Cache(dict):
-    """Results by text, emptied when full, so a worker's memory stays bounded; long keys are not kept."""
+    """Results by text, emptied when their bytes reach the bound; long keys are not kept."""
 
-    def __init__(self, make, most: int = CACHE_WORDS):
+    def __init__(self, make, most: int):
         super().__init__()
-        self.make, self.most = make, most
+        self.make, self.most, self.held = make, most, 0
+
+    def clear(self) -> None:
+        super().clear()
+        self.held = 0
 
     def __missing__(self, key: str):
         got = self.make(key)
         if len(key) <= LONG_WORD:
-            if len(self) >= self.most:
+            self.held += ENTRY_BYTES + 2 * len(key) + sum(map(len, got)) if got and isinstance(got[0], bytes) else ENTRY_BYTES + 8 * len(got)
+            if self.held > self.most:
                 self.clear()
             self[key] = got
         return got
@@ -80,8 +92,8 @@ class RankArrayBpe:
         glyphs = byte_alphabet()
         self.inner = [self.vocab.get(g) for g in glyphs]
         self.last = [self.vocab.get(g + self.suffix) for g in glyphs]
-        self.chunks = Cache(self.chunk)
-        self.words = Cache(self.word, CACHE_WORDS // 2)
+        self.chunks = Cache(self.chunk, CACHE_BYTES)
+        self.words = Cache(self.word, WORD_BYTES)
 
     def merge(self, ids: list[int]) -> list[int]:
         pair_rank = self.pairs.get
@@ -168,7 +180,7 @@ _LOADED: dict[str, RankArrayBpe] = {}
 
 
 def tokenizer(path: str) -> RankArrayBpe:
-    """One tokenizer for each path and Python worker; its word caches live as long as the worker."""
+    """One tokenizer for each path and Python worker; its caches are emptied at the end of a task."""
     if path not in _LOADED:
         _LOADED[path] = RankArrayBpe(path)
     return _LOADED[path]
@@ -185,15 +197,16 @@ def encode_documents(docs: DataFrame, path: str | None = None, text: str = "text
     path = path or default_path()
     kept = [c for c in (docs.columns if keep is None else keep) if c not in (ids, decoded)]
     source = "__bpe_text"
-    frame = docs.select(*[F.col(f"`{c}`") for c in kept], F.col(f"`{text}`").cast("string").alias(source))
-    schema = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in frame.schema if f.name != source) + f"`{ids}` binary, `{decoded}` string"
+    frame = docs.select(*[F.col(quoted(c)) for c in kept], F.col(quoted(text)).cast("string").alias(source))
+    schema = T.StructType([*frame.schema.fields[:-1], T.StructField(ids, T.BinaryType()), T.StructField(decoded, T.StringType())])
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = tokenizer(path)
         for part in bounded_slices(batches, source, 2 << 20):
             out = [bpe.encode(t) for t in part.column(source).to_pylist()]
-            cols = [part.column(c) for c in kept]
+            cols = [part.column(i) for i in range(len(kept))]
             yield pa.RecordBatch.from_arrays([*cols, pa.array([a for a, _ in out], pa.binary()), pa.array([b for _, b in out], pa.string())], [*kept, ids, decoded])
+        release(bpe.chunks, bpe.words)
 
     return frame.mapInArrow(encode, schema)
 

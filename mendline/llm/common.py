@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,31 +10,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from mendline.functions.scratch import discard, materialize
 from mendline.functions.shipping import ship_package
 
+__all__ = ["byte_texts", "byte_words", "bounded_slices", "discard", "literal_rows", "lower_ascii", "materialize", "quoted", "read_table", "release"]
+
 #: A word is a run of anything but these ASCII white-space bytes; the same class is used by Java and DuckDB regexes.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 ASCII_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 ASCII_LOWER = ASCII_UPPER.lower()
-_OWN_SCRATCH: dict[str, str] = {}
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The cluster's shared folder; a temporary one only where the session names none (local tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named:
-        key = spark.sparkContext.applicationId
-        named = _OWN_SCRATCH.setdefault(key, "") or tempfile.mkdtemp(prefix="mendline-scratch-")
-        _OWN_SCRATCH[key] = named
-    return named.rstrip("/")
-
-
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write df as a Parquet table in the shared folder and read it back: lineage is cut and survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
 
 
 def read_table(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -51,6 +33,18 @@ def literal_rows(spark: SparkSession, rows: list, schema: str) -> DataFrame:
     return spark.range(1).select(F.inline(F.from_json(F.lit(text), f"array<struct<{schema}>>")))
 
 
+def quoted(name: str) -> str:
+    """A column name for col() and schema texts, whatever characters it holds."""
+    return "`" + name.replace("`", "``") + "`"
+
+
+def release(*caches) -> None:
+    """At the end of a task: empty its caches and give Arrow's free memory back, so that idle workers stay small."""
+    for c in caches:
+        c.clear()
+    pa.default_memory_pool().release_unused()
+
+
 def lower_ascii(col):
     return F.translate(col, ASCII_UPPER, ASCII_LOWER)
 

@@ -1,11 +1,16 @@
-"""Connected components by alternating large and small stars over DataFrames; every round is a table in the shared folder."""
+"""Connected components by alternating large and small stars over DataFrames; every round is a table in the shared folder, and the
+round before it is deleted.
+
+Defined results: links with a null end, from a node to itself, and repeated ones count for nothing; nodes without a link have no row;
+an empty table gives an empty table.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import discard, materialize
 
 
 def _mark(edges: DataFrame) -> tuple:
@@ -31,7 +36,8 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     edges = materialize(edges, "edges")
     before = None
     while (now := _mark(edges)) != before:
-        before = now
-        edges = materialize(_small_star(_large_star(edges)), "edges")
+        before, old = now, edges
+        edges = materialize(_small_star(_large_star(old)), "edges")
+        discard(old)
     stars = edges.select(F.col("u").alias("node"), F.col("v").alias("component"))
     return stars.union(edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())

@@ -17,12 +17,14 @@ Which tokens are frequent comes from counts of all shingles in `1 << BITS` hash
 the work only: candidates are always verified on whole sets, so results are exact. Rare tokens travel as compressed blocks, cut
 by hash range; a cell's limit bounds how often one occurs. Pairs of frequent tokens travel as rows.
 
-Equal sets are one node. In the bucket of a signature every node is verified against one head; after components are formed,
-nodes of one bucket that still lie in different components are verified against each other, so no link between components is
-lost, and a group of copies never becomes all its pairs.
+Equal sets are one node. Most near copies are found first by a sketch, the `SKETCH` least hashes of a set: nodes that share some of
+these are verified against one of them, and form first components. Only tokens that lie in two components or more are then looked at
+further, so a group of near copies does not send its tokens through the join. In the bucket of a signature every node is verified
+against one head of another component; after components are formed anew, nodes of one bucket that still lie in different components
+are verified against each other, so no link between components is lost, and a group of copies never becomes all its pairs.
 
 Defined results: null, empty and blank texts have an empty set and link with nothing; rows with one doc_id count as one document;
-rows with a null doc_id keep a null component_id; texts of any length are taken whole; extra columns don't matter; an empty
+rows with a null doc_id keep a null component_id and link with nothing; texts of any length are taken whole; extra columns don't matter; an empty
 table gives an empty result. doc_id must be a whole number.
 """
 
@@ -37,10 +39,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import bounded_slices, byte_texts, byte_words, materialize, read_table
+from .common import bounded_slices, byte_texts, byte_words, discard, materialize, read_table, release
 from .components import components
 
 BITS, CHUNK_BITS = 22, 16
+#: Least hashes of a set by which near copies are looked up first, and how many of them a pair must share to be verified.
+SKETCH, ALIKE = 8, 3
+#: Tokens of one part of the rare tokens, and most parts that one pass deals out.
+PART_TOKENS, FAN_OUT = 1 << 19, 1 << 10
 #: Most ids that are broadcast to pick texts (8 MB); more are joined by shuffle.
 BROADCAST_IDS = 500_000
 #: Longest list of a node's buckets that goes along with its rows.
@@ -59,7 +65,9 @@ def mix(h: np.ndarray) -> np.ndarray:
 
 class WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) >= 100_000 or len(word) > 64:
+            if len(word) > 64:
+                return xxhash.xxh3_64_intdigest(word)
             self.clear()
         got = self[word] = xxhash.xxh3_64_intdigest(word)
         return got
@@ -132,25 +140,26 @@ def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> tuple[np.ndarray, np
 
 
 def _profile(docs: DataFrame, k: int) -> DataFrame:
-    """One row a document (doc_id, n, key), and rows of token counts by cell (chunk, counts), in one pass."""
+    """One row a document (doc_id, n, key, low), and rows of token counts by cell (chunk, counts), in one pass."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "n", "key", "chunk", "counts"]
+        names = ["doc_id", "n", "key", "low", "chunk", "counts"]
         cells, field = np.zeros(1 << BITS, np.uint32), None
         for part in bounded_slices(batches, "text"):
             sets = [shingle_set(t, k) for t in byte_texts(part, "text")]
             cells += np.bincount((np.concatenate(sets) >> np.uint64(64 - BITS)).astype(np.int64), minlength=1 << BITS).astype(np.uint32)
             field, m = part.column("doc_id").type, part.num_rows
             keys = [hashlib.md5(s.tobytes()).digest() for s in sets]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array([s[:SKETCH].view(np.int64) for s in sets], pa.list_(pa.int64())), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names)
         if field is not None:
             codec = pa.Codec("zstd", 1)
             for c, counts in enumerate(cells.reshape(-1, 1 << CHUNK_BITS)):
                 if counts.any():
-                    yield pa.RecordBatch.from_arrays([pa.nulls(1, field), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([c], pa.int32()), pa.array([codec.compress(counts.tobytes()).to_pybytes()], pa.binary())], names)
+                    yield pa.RecordBatch.from_arrays([pa.nulls(1, field), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.nulls(1, pa.list_(pa.int64())), pa.array([c], pa.int32()), pa.array([codec.compress(counts.tobytes()).to_pybytes()], pa.binary())], names)
+        release(_WORDS)
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, key binary, chunk int, counts binary")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, key binary, low array<bigint>, chunk int, counts binary")
 
 
 def _frequent_cells(profile: DataFrame, total: int) -> np.ndarray:
@@ -186,83 +195,134 @@ def unpack(blob: bytes, kind: type, n: int) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view(kind).reshape(-1)
 
 
-def _signed(docs: DataFrame, k: int, t: int, flags, parts: int) -> DataFrame:
-    """Rows of two kinds: blocks of rare tokens (part, m, sigs, nodes, ..) and documents' pairs (node, n, must, pairs)."""
-    names = ["part", "m", "sigs", "nodes", "sizes", "musts", "drops", "node", "n", "must", "pairs"]
-    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 5, pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
-    shift = np.uint64(64 - (parts.bit_length() - 1))
+BLOCK = {"part": "int", "m": "int", "sigs": "binary", "nodes": "binary", "comps": "binary", "sizes": "binary", "musts": "binary", "drops": "binary"}
+#: Columns of a block behind `sigs`, with their kinds. Components travel as differences to the node, which mostly are zero.
+NUMBERS = (np.int64, np.int64, np.int32, np.int32, np.int32)
+
+
+def blocks_of(columns: list[np.ndarray], shift: int, base: int, parts: int) -> list[dict]:
+    """Compressed blocks of (sigs, nodes, comps, sizes, musts, drops), by the part `sigs >> shift`, which runs from base."""
+    order = np.argsort(columns[0], kind="stable")
+    sigs, *rest = (c[order] for c in columns)
+    edges = np.searchsorted((sigs >> np.uint64(shift)).astype(np.int64) if shift < 64 else np.zeros(len(sigs), np.int64), np.arange(base, base + parts + 1))
+    rest[1] = rest[1] - rest[0]
+    out = []
+    for r in np.flatnonzero(np.diff(edges)).tolist():
+        at = slice(edges[r], edges[r + 1])
+        # 48 bits of a token are enough to find candidates
+        steps = np.diff(sigs[at] >> np.uint64(16), prepend=np.uint64(0))
+        out.append(dict(zip(BLOCK, (base + r, int(edges[r + 1] - edges[r]), pack(steps), *(pack(c[at]) for c in rest)))))
+    return out
+
+
+def unblocked(block: dict) -> list[np.ndarray]:
+    """The columns of a block; sigs have 48 bits."""
+    m = block["m"]
+    nodes, comps, *numbers = (unpack(block[c], kind, m) for c, kind in zip(list(BLOCK)[3:], NUMBERS))
+    return [np.cumsum(unpack(block["sigs"], np.uint64, m)), nodes, comps + nodes, *numbers]
+
+
+def _signed(docs: DataFrame, k: int, t: int, flags, bits: int) -> DataFrame:
+    """Rows of two kinds from docs (doc_id, text, comp): blocks of rare tokens by their first `bits` bits, and documents' pairs
+    (node, comp, n, must, pairs)."""
+    names = [*BLOCK, "node", "comp", "n", "must", "pairs"]
+    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 6, pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
 
     def rows(values: list[dict]) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array([v.get(c) for v in values], kind) for c, kind in zip(names, kinds)], names)
 
-    def blocks(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        sigs = np.concatenate([h[0] for h in held])
+    def blocks(held: list[tuple]) -> list[dict]:
         counts = [len(h[0]) for h in held]
-        order = np.argsort(sigs)
-        node, size, must, drop = (np.repeat(np.array([h[i] for h in held], kind), counts)[order] for i, kind in ((1, np.int64), (2, np.int32), (3, np.int32), (4, np.int32)))
-        sigs = sigs[order]
-        part = (sigs >> shift).astype(np.int64) if parts > 1 else np.zeros(len(sigs), np.int64)
-        edges = np.searchsorted(part, np.arange(parts + 1))
-        for r in range(parts):
-            lo, hi = edges[r], edges[r + 1]
-            if hi > lo:
-                # 48 bits of a token are enough to find candidates
-                steps = np.diff(sigs[lo:hi] >> np.uint64(16), prepend=np.uint64(0))
-                yield rows([{"part": r, "m": int(hi - lo), "sigs": pack(steps), "nodes": pack(node[lo:hi]), "sizes": pack(size[lo:hi]), "musts": pack(must[lo:hi]), "drops": pack(drop[lo:hi])}])
+        return blocks_of([np.concatenate([h[0] for h in held]), *(np.repeat(np.array([h[i + 1] for h in held], kind), counts) for i, kind in enumerate(NUMBERS))], 64 - bits, 0, 1 << bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, many = [], 0
         for part in bounded_slices(batches, "text"):
             paired = []
-            for doc, text in zip(part.column("doc_id").to_pylist(), byte_texts(part, "text")):
+            for doc, text, comp in zip(part.column("doc_id").to_pylist(), byte_texts(part, "text"), part.column("comp").to_pylist()):
                 s = shingle_set(text, k)
                 if doc is None or not len(s):
                     continue
                 rare, pairs, must, drop = signatures(s, flags.value, t)
+                comp = doc if comp is None else comp
                 if len(rare):
-                    held.append((rare, doc, len(s), must, drop))
+                    held.append((rare, doc, comp, len(s), must, drop))
                     many += len(rare)
                 if len(pairs):
-                    paired.append({"node": doc, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
+                    paired.append({"node": doc, "comp": comp, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
                 if many > 400_000:
-                    yield from blocks(held)
+                    yield from (rows([b]) for b in blocks(held))
                     held, many = [], 0
             if paired:
                 yield rows(paired)
         if held:
-            yield from blocks(held)
+            yield from (rows([b]) for b in blocks(held))
+        release(_WORDS)
+
+    schema = ", ".join(f"{c} {kind}" for c, kind in BLOCK.items()) + ", node long, comp long, n int, must int, pairs array<bigint>"
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "comp").mapInArrow(run, schema)
+
+
+def _dealt_again(blocks: DataFrame, bits: int, more: int) -> DataFrame:
+    """Blocks by `bits` + `more` bits from blocks by `bits` bits, a bounded number of tokens at a time."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = []
+        now = many = 0
+
+        def out() -> Iterator[pa.RecordBatch]:
+            cols = [np.concatenate(c) for c in zip(*held)]
+            cols[0] = cols[0] << np.uint64(16)
+            for b in blocks_of(cols, 64 - bits - more, now << more, 1 << more):
+                yield pa.RecordBatch.from_pylist([b], pa.schema([(c, {"int": pa.int32(), "binary": pa.binary()}[kind]) for c, kind in BLOCK.items()]))
+
+        for batch in batches:
+            for block in batch.to_pylist():
+                if held and (block["part"] != now or many > 4 * PART_TOKENS):
+                    yield from out()
+                    held, many = [], 0
+                now = block["part"]
+                held.append(unblocked(block))
+                many += block["m"]
+        if held:
+            yield from out()
 
-    schema = "part int, m int, sigs binary, nodes binary, sizes binary, musts binary, drops binary, node long, n int, must int, pairs array<bigint>"
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    schema = ", ".join(f"{c} {kind}" for c, kind in BLOCK.items())
+    return blocks.repartition(1 << bits, "part").sortWithinPartitions("part").mapInArrow(run, schema)
 
 
-def _shared_tokens(signed: DataFrame, parts: int) -> DataFrame:
-    """(sig, node, n, must, drop, m) of the rare tokens that m nodes, two or more, have."""
+def _shared_tokens(signed: DataFrame, bits: list[int]) -> DataFrame:
+    """(sig, node, comp, n, must, drop, m) of the rare tokens that nodes of two components or more have; m: how many nodes. `bits`: by
+    which the tokens are dealt out, pass by pass."""
 
-    def merged(held: list[tuple]) -> pa.RecordBatch:
+    def merged(held: list[list[np.ndarray]]) -> pa.RecordBatch:
         cols = [np.concatenate(x) for x in zip(*held)]
         order = np.lexsort((cols[1], cols[0]))
         cols = [c[order] for c in cols]
         once = np.concatenate([[True], (cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])])
         sigs, *rest = (c[once] for c in cols)
         first = np.flatnonzero(np.concatenate([[True], sigs[1:] != sigs[:-1]]))
-        m = np.repeat(np.diff(np.append(first, len(sigs))), np.diff(np.append(first, len(sigs))))
-        return pa.RecordBatch.from_arrays([pa.array(x[m > 1]) for x in (sigs.view(np.int64), *rest, m.astype(np.int32))], ["sig", "node", "n", "must", "drop", "m"])
+        size = np.diff(np.append(first, len(sigs)))
+        mixed = np.repeat(np.minimum.reduceat(rest[1], first) != np.maximum.reduceat(rest[1], first), size)
+        m = np.repeat(size, size)
+        return pa.RecordBatch.from_arrays([pa.array(x[mixed]) for x in (sigs.view(np.int64), *rest, m.astype(np.int32))], ["sig", "node", "comp", "n", "must", "drop", "m"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, now = [], None
         for batch in batches:
-            for part, m, sigs, nodes, *numbers in zip(*(batch.column(c).to_pylist() for c in ("part", "m", "sigs", "nodes", "sizes", "musts", "drops"))):
-                if part != now and held:
+            for block in batch.to_pylist():
+                if block["part"] != now and held:
                     yield merged(held)
                     held = []
-                now = part
-                held.append((np.cumsum(unpack(sigs, np.uint64, m)), unpack(nodes, np.int64, m), *[unpack(x, np.int32, m) for x in numbers]))
+                now = block["part"]
+                held.append(unblocked(block))
         if held:
             yield merged(held)
 
-    blocks = signed.where("part is not null").select("part", "m", "sigs", "nodes", "sizes", "musts", "drops")
-    return blocks.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, n int, must int, drop int, m int")
+    blocks, have = signed.where("part is not null").select(*BLOCK), bits[0]
+    for more in bits[1:]:
+        blocks, have = _dealt_again(blocks, have, more), have + more
+    return blocks.repartition(1 << have, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, comp long, n int, must int, drop int, m int")
 
 
 def _sets(docs: DataFrame, k: int) -> DataFrame:
@@ -273,6 +333,7 @@ def _sets(docs: DataFrame, k: int) -> DataFrame:
             sets = [shingle_set(t, k) for t in byte_texts(part, "text")]
             lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, sets)]), pa.int32()), pa.array(np.concatenate(sets).view(np.int64)))
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), lists], ["node", "tokens"])
+        release(_WORDS)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "node long, tokens array<bigint>")
 
@@ -282,37 +343,54 @@ def similar(inter: Column, na: Column, nb: Column, t: int) -> Column:
 
 
 def _picked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
-    """docs semi- or anti-joined by `ids` (doc_id): few ids are broadcast, so that no text is shuffled; many are shuffled."""
+    """docs joined by `ids` (doc_id, ..): few ids are broadcast, so that no text is shuffled; many are shuffled."""
     few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     return docs.join(F.broadcast(ids) if few else ids, "doc_id", how)
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, k: int, t: int) -> DataFrame:
-    """The pairs (a, b) whose whole sets are similar."""
+    """The pairs (a, b) whose whole sets are similar, as a table."""
     wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
     sets = materialize(_sets(_picked(docs, wanted, "left_semi"), k), "sets")
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("sa"))
     right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("sb"))
     both = pairs.join(right, "b").join(left, "a")
     inter = F.size(F.array_intersect("sa", "sb"))
-    return both.where(similar(inter, F.size("sa"), F.size("sb"), t)).select("a", "b").distinct()
-
-
-def _buckets(signed: DataFrame, parts: int) -> DataFrame:
-    """(sig, x, head) of all signatures that two nodes or more have. x: struct(alone, node, n, most); most: how many of its tokens
-    can be in another set that gave all its rare tokens, null if x didn't give all of them itself; alone: the other tokens. The
-    head is the x with the fewest tokens of its own, which in a group of near copies is the one they come from."""
-    shared = materialize(_shared_tokens(signed, parts), "shared")
+    out = materialize(both.where(similar(inter, F.size("sa"), F.size("sb"), t)).select("a", "b").distinct(), "links")
+    discard(sets)
+    return out
+
+
+def _near_copies(nodes: DataFrame, t: int) -> DataFrame:
+    """Pairs (a, b) of nodes (node, n, low) that share much of their sketches: each node with the heads of its buckets. A head is the
+    node of the bucket with the fewest hashes of its own, which in a group of near copies is the one they come from."""
+    entries = nodes.select(F.explode("low").alias("sig"), "node", "n", F.size("low").alias("z"))
+    again = entries.groupBy("sig").agg(F.count("*").alias("m")).where("m > 1").select("sig")
+    alone = F.col("z") - F.count("*").over(Window.partitionBy("node"))
+    near = materialize(entries.join(again, "sig").withColumn("alone", alone), "near")
+    heads = near.groupBy("sig").agg(F.min(F.struct("alone", "node", "n")).alias("head"))
+    fits = (F.col("node") != F.col("head.node")) & (100 * F.least("n", "head.n") >= t * F.greatest("n", "head.n"))
+    met = near.join(heads, "sig").where(fits).groupBy("node", F.col("head.node").alias("head"), "z").agg(F.count("*").alias("c")).where(F.col("c") >= F.least(F.lit(ALIKE), "z"))
+    return met.select(F.least("node", "head").alias("a"), F.greatest("node", "head").alias("b")).distinct()
+
+
+def _buckets(signed: DataFrame, bits: list[int]) -> DataFrame:
+    """(sig, x, head) of all signatures that nodes of two components or more have. x: struct(alone, node, comp, n, most); most: how many
+    of its tokens can be in a set of another component that gave all its rare tokens, null if x didn't give all of them itself;
+    alone: the other tokens. The head is the x with the fewest tokens of its own."""
+    shared = materialize(_shared_tokens(signed, bits), "shared")
     counts = shared.groupBy("node").agg(F.count("*").alias("c"))
     of_node = Window.partitionBy("node")
     common = F.row_number().over(of_node.orderBy("m", "sig"))
     ranked = shared.withColumn("c", F.count("*").over(of_node)).where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
-    pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "n", "must").join(counts, "node", "left")
-    entries = ranked.select("sig", "node", "n", "must", "c").union(pairs.select("sig", "node", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
+    pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "comp", "n", "must").join(counts, "node", "left")
+    entries = ranked.select("sig", "node", "comp", "n", "must", "c").union(pairs.select("sig", "node", "comp", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
     most = F.when(F.col("must") <= 0, F.col("n") + F.col("must") + F.col("c"))
-    entries = entries.select("sig", F.struct((F.col("n") - F.coalesce(most, F.lit(0))).alias("alone"), "node", "n", most.alias("most")).alias("x"))
-    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.min("x.node").alias("low"), F.max("x.node").alias("top")).where("low != top").drop("low", "top")
-    return entries.join(heads, "sig")
+    entries = entries.select("sig", F.struct((F.col("n") - F.coalesce(most, F.lit(0))).alias("alone"), "node", "comp", "n", most.alias("most")).alias("x"))
+    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.min("x.comp").alias("low"), F.max("x.comp").alias("top")).where("low != top").drop("low", "top")
+    out = materialize(entries.join(heads, "sig"), "buckets")
+    discard(shared)
+    return out
 
 
 def possible(x: str, y: str, t: int) -> Column:
@@ -322,25 +400,39 @@ def possible(x: str, y: str, t: int) -> Column:
     return (100 + t) * overlap >= t * (col(x, "n") + col(y, "n"))
 
 
+def passes(total: int, t: int) -> list[int]:
+    """Bits by which the rare tokens are dealt out, pass by pass: parts of about PART_TOKENS tokens, FAN_OUT of them a pass."""
+    bits, step = max(3, (total * (100 - t) // 50 // PART_TOKENS).bit_length()), FAN_OUT.bit_length() - 1
+    return [min(step, bits - at) for at in range(0, bits, step)]
+
+
 def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
     spark = docs.sparkSession
     docs = docs.select("doc_id", "text")
     profile = materialize(_profile(docs, k), "profile")
-    rows = profile.where("chunk is null").select("doc_id", "n", "key")
+    rows = profile.where("chunk is null").select("doc_id", "n", "key", "low")
     total = rows.agg(F.sum("n")).first()[0] or 0
     flags = spark.sparkContext.broadcast(_frequent_cells(profile, total))  # 1 << BITS flags
-    nodes = rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("node"))
-    copies = rows.join(nodes, "key").where("doc_id != node").select("doc_id").distinct()
+    nodes = rows.where("n > 0 and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("node"), F.first("n").alias("n"), F.first("low").alias("low"))
+    nodes = materialize(nodes, "nodes")
+    copies = rows.join(nodes.select("key", "node"), "key").where("doc_id != node").select("doc_id").distinct()
     copies = materialize(copies.join(nodes.select(F.col("node").alias("doc_id")), "doc_id", "left_anti"), "copies")
-    # about half a million tokens for each part, up to a number of parts that tasks can still write
-    parts = 1 << min(14, max(3, (total * (100 - t) // 50 >> 19).bit_length()))
-    signed = materialize(_signed(_picked(docs, copies, "left_anti"), k, t, flags, parts), "signed")
-    buckets = materialize(_buckets(signed, parts), "buckets")
-    stars = buckets.where((F.col("x.node") != F.col("head.node")) & possible("x", "head", t))
-    stars = materialize(stars.select(F.least("head.node", "x.node").alias("a"), F.greatest("head.node", "x.node").alias("b")).distinct(), "stars")
-    links = materialize(_verified(stars, docs, k, t), "links")
+    stars = materialize(_near_copies(nodes, t), "stars")
+    links = _verified(stars, docs, k, t)
     found = components(links)
+    labels = found.select(F.col("node").cast("long").alias("doc_id"), F.col("component").cast("long").alias("comp"), F.lit(False).alias("copy")).union(copies.select(F.col("doc_id").cast("long"), F.lit(None).cast("long"), F.lit(True)))
+    labels = materialize(labels, "labels")
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    bits = passes(total, t)
+    signed = materialize(_signed(_picked(ids, labels, "left").where(~F.coalesce("copy", F.lit(False))), k, t, flags, bits[0]), "signed")
+    buckets = _buckets(signed, bits)
+    discard(signed, stars, labels)
+    stars = buckets.where((F.col("x.comp") != F.col("head.comp")) & possible("x", "head", t))
+    stars = materialize(stars.select(F.least("head.node", "x.node").alias("a"), F.greatest("head.node", "x.node").alias("b")).distinct(), "stars")
+    if not (more := _verified(stars, docs, k, t)).isEmpty():
+        links = links.union(more)
+        found = components(links)
     # nodes of one bucket in different components, but for its head, which has been compared with all
     labelled = buckets.withColumn("node", F.col("x.node")).join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     spread = labelled.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
@@ -348,16 +440,17 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     open_ = materialize(open_.select("sig", "node", "x", "component"), "open")
     # a pair is made in the least of its common buckets only, told by the nodes' lists where these are short
     lists = open_.groupBy("node").agg(F.collect_set("sig").alias("all")).where(F.size("all") <= LISTED)
-    open_ = materialize(open_.join(lists, "node", "left").drop("node"), "open")
-    other = open_.select(F.col("sig").alias("bucket"), F.col("x").alias("y"), F.col("component").alias("with"), F.col("all").alias("theirs"))
+    listed = materialize(open_.join(lists, "node", "left").drop("node"), "open")
+    discard(stars, buckets, open_)
+    other = listed.select(F.col("sig").alias("bucket"), F.col("x").alias("y"), F.col("component").alias("with"), F.col("all").alias("theirs"))
     once = F.coalesce(F.col("sig") == F.array_min(F.array_intersect("all", "theirs")), F.lit(True))
     meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t) & once
-    rest = open_.join(other, (F.col("sig") == F.col("bucket")) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
-    more = materialize(_verified(materialize(rest, "rest"), docs, k, t), "links")
-    if not more.isEmpty():
+    rest = materialize(listed.join(other, (F.col("sig") == F.col("bucket")) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct(), "rest")
+    if not (more := _verified(rest, docs, k, t)).isEmpty():
         found = components(links.union(more))
-    labels = nodes.join(found, "node", "left").select("key", F.coalesce("component", "node").alias("component_id"))
-    out = rows.join(labels, "key", "left")
+    discard(listed, rest)
+    named = nodes.select("key", "node").join(found, "node", "left").select("key", F.coalesce("component", "node").alias("component_id"))
+    out = rows.join(named, "key", "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
