@@ -19,7 +19,7 @@ by hash range; a cell's limit bounds how often one occurs. Pairs of frequent tok
 
 Equal sets are one node. Most near copies are found first by a sketch, the `SKETCH` least hashes of a set: nodes that share some of
 these are verified against one of them, and form first components. Only tokens that lie in two components or more are then looked at
-further, so a group of near copies does not send its tokens through the join. In the bucket of a signature every node is verified
+further, and buckets of the same nodes only once, so a group of near copies does not send its tokens through the join. In the bucket of a signature every node is verified
 against one head of another component; after components are formed anew, nodes of one bucket that still lie in different components
 are verified against each other, so no link between components is lost, and a group of copies never becomes all its pairs.
 
@@ -44,9 +44,11 @@ from .components import components
 
 BITS, CHUNK_BITS = 22, 16
 #: Least hashes of a set by which near copies are looked up first, and how many of them a pair must share to be verified.
-SKETCH, ALIKE = 8, 3
+SKETCH, ALIKE = 8, 5
 #: Tokens of one part of the rare tokens, and most parts that one pass deals out.
 PART_TOKENS, FAN_OUT = 1 << 19, 1 << 10
+#: Pairs of one head that are verified by one task.
+PAIRS = 1000
 #: Most ids that are broadcast to pick texts (8 MB); more are joined by shuffle.
 BROADCAST_IDS = 500_000
 #: Longest list of a node's buckets that goes along with its rows.
@@ -151,15 +153,15 @@ def _profile(docs: DataFrame, k: int) -> DataFrame:
             cells += np.bincount((np.concatenate(sets) >> np.uint64(64 - BITS)).astype(np.int64), minlength=1 << BITS).astype(np.uint32)
             field, m = part.column("doc_id").type, part.num_rows
             keys = [hashlib.md5(s.tobytes()).digest() for s in sets]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array([s[:SKETCH].view(np.int64) for s in sets], pa.list_(pa.int64())), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array([(s[:SKETCH] >> np.uint64(16)).astype(np.uint32).view(np.int32) for s in sets], pa.list_(pa.int32())), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names)
         if field is not None:
             codec = pa.Codec("zstd", 1)
             for c, counts in enumerate(cells.reshape(-1, 1 << CHUNK_BITS)):
                 if counts.any():
-                    yield pa.RecordBatch.from_arrays([pa.nulls(1, field), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.nulls(1, pa.list_(pa.int64())), pa.array([c], pa.int32()), pa.array([codec.compress(counts.tobytes()).to_pybytes()], pa.binary())], names)
+                    yield pa.RecordBatch.from_arrays([pa.nulls(1, field), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.nulls(1, pa.list_(pa.int32())), pa.array([c], pa.int32()), pa.array([codec.compress(counts.tobytes()).to_pybytes()], pa.binary())], names)
         release(_WORDS)
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, key binary, low array<bigint>, chunk int, counts binary")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, key binary, low array<int>, chunk int, counts binary")
 
 
 def _frequent_cells(profile: DataFrame, total: int) -> np.ndarray:
@@ -325,39 +327,55 @@ def _shared_tokens(signed: DataFrame, bits: list[int]) -> DataFrame:
     return blocks.repartition(1 << have, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, comp long, n int, must int, drop int, m int")
 
 
-def _sets(docs: DataFrame, k: int) -> DataFrame:
-    """(node, tokens array<long>) of every document with words."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in bounded_slices(batches, "text", 1 << 20):
-            sets = [shingle_set(t, k) for t in byte_texts(part, "text")]
-            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, sets)]), pa.int32()), pa.array(np.concatenate(sets).view(np.int64)))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), lists], ["node", "tokens"])
-        release(_WORDS)
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "node long, tokens array<bigint>")
-
-
-def similar(inter: Column, na: Column, nb: Column, t: int) -> Column:
-    return 100 * inter >= t * (na + nb - inter)
-
-
 def _picked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
     """docs joined by `ids` (doc_id, ..): few ids are broadcast, so that no text is shuffled; many are shuffled."""
     few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     return docs.join(F.broadcast(ids) if few else ids, "doc_id", how)
 
 
+def is_similar(inter: int, na: int, nb: int, t: int) -> bool:
+    return 100 * inter >= t * (na + nb - inter)
+
+
 def _verified(pairs: DataFrame, docs: DataFrame, k: int, t: int) -> DataFrame:
-    """The pairs (a, b) whose whole sets are similar, as a table."""
-    wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    sets = materialize(_sets(_picked(docs, wanted, "left_semi"), k), "sets")
-    left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("sa"))
-    right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("sb"))
-    both = pairs.join(right, "b").join(left, "a")
-    inter = F.size(F.array_intersect("sa", "sb"))
-    out = materialize(both.where(similar(inter, F.size("sa"), F.size("sb"), t)).select("a", "b").distinct(), "links")
-    discard(sets)
+    """The pairs (a, b) whose whole sets are similar, as a table. The set of a is sent to its pairs, PAIRS of them a task, so that one
+    text with many partners is spread over tasks."""
+    of_a = pairs.groupBy("a").agg(F.ceil(F.count("*") / PAIRS).cast("int").alias("lots"))
+    members = pairs.join(of_a, "a").select(F.col("b").alias("doc_id"), "a", F.pmod(F.xxhash64("b"), F.col("lots")).cast("int").alias("lot"), F.lit(1).alias("role"))
+    heads = of_a.select(F.col("a").alias("doc_id"), "a", F.explode(F.sequence(F.lit(0), F.col("lots") - 1)).alias("lot"), F.lit(0).alias("role"))
+    roles = materialize(heads.union(members).groupBy("doc_id").agg(F.collect_list(F.struct("a", "lot", "role")).alias("roles")), "roles")
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in bounded_slices(batches, "text", 1 << 20):
+            out: list[list] = [[] for _ in range(6)]
+            for doc, text, todo in zip(part.column("doc_id").to_pylist(), byte_texts(part, "text"), part.column("roles").to_pylist()):
+                s = shingle_set(text, k)
+                tokens = pack(np.diff(s, prepend=np.uint64(0)))
+                for r in todo if len(s) else ():
+                    for col, x in zip(out, (r["a"], r["lot"], r["role"], doc, len(s), tokens)):
+                        col.append(x)
+            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(out, kinds)], ["a", "lot", "role", "node", "n", "tokens"])
+        release(_WORDS)
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, heads = None, []
+        for batch in batches:
+            found = []
+            for row in batch.to_pylist():
+                s = np.cumsum(unpack(row["tokens"], np.uint64, row["n"]))
+                if (row["a"], row["lot"]) != now:
+                    now, heads = (row["a"], row["lot"]), []
+                if row["role"] == 0:
+                    heads.append(s)
+                elif any(is_similar(len(np.intersect1d(s, h, assume_unique=True)), len(s), len(h), t) for h in heads):
+                    found.append((row["a"], row["node"]))
+            yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in (0, 1)], ["a", "b"])
+
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows = _picked(ids, roles, "inner").select("doc_id", "text", "roles").mapInArrow(sets, "a long, lot int, role int, node long, n int, tokens binary")
+    out = materialize(rows.repartition("a", "lot").sortWithinPartitions("a", "lot", "role").mapInArrow(compare, "a long, b long").distinct(), "links")
+    discard(roles)
     return out
 
 
@@ -387,7 +405,10 @@ def _buckets(signed: DataFrame, bits: list[int]) -> DataFrame:
     entries = ranked.select("sig", "node", "comp", "n", "must", "c").union(pairs.select("sig", "node", "comp", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
     most = F.when(F.col("must") <= 0, F.col("n") + F.col("must") + F.col("c"))
     entries = entries.select("sig", F.struct((F.col("n") - F.coalesce(most, F.lit(0))).alias("alone"), "node", "comp", "n", most.alias("most")).alias("x"))
-    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.min("x.comp").alias("low"), F.max("x.comp").alias("top")).where("low != top").drop("low", "top")
+    # buckets of the same nodes (told by 128 bits of hash) would make the same pairs: one of them stays
+    members = [F.bit_xor(F.xxhash64("x.node")).alias("same"), F.sum(F.xxhash64(F.lit(1), "x.node").cast("decimal(30,0)")).alias("sum")]
+    heads = entries.groupBy("sig").agg(F.min("x").alias("head"), F.min("x.comp").alias("low"), F.max("x.comp").alias("top"), *members).where("low != top")
+    heads = heads.groupBy("same", "sum").agg(F.min(F.struct("sig", "head")).alias("h")).select("h.sig", "h.head")
     out = materialize(entries.join(heads, "sig"), "buckets")
     discard(shared)
     return out
