@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bounded_slices, quoted, read_table, release
+from .common import bounded_slices, mapped, quoted, read_table, release
 
 LONG_WORD = 96
 #: Most bytes of a worker's results by text, and by word.
@@ -198,17 +198,18 @@ def encode_documents(docs: DataFrame, path: str | None = None, text: str = "text
     kept = [c for c in (docs.columns if keep is None else keep) if c not in (ids, decoded)]
     source = "__bpe_text"
     frame = docs.select(*[F.col(quoted(c)) for c in kept], F.col(quoted(text)).cast("string").alias(source))
+    last = len(kept)
     schema = T.StructType([*frame.schema.fields[:-1], T.StructField(ids, T.BinaryType()), T.StructField(decoded, T.StringType())])
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = tokenizer(path)
-        for part in bounded_slices(batches, source, 2 << 20):
-            out = [bpe.encode(t) for t in part.column(source).to_pylist()]
-            cols = [part.column(i) for i in range(len(kept))]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array([a for a, _ in out], pa.binary()), pa.array([b for _, b in out], pa.string())], [*kept, ids, decoded])
+        for part in bounded_slices(batches, f"c{last}", 2 << 20):
+            out = [bpe.encode(t) for t in part.column(last).to_pylist()]
+            cols = [*part.columns[:last], pa.array([a for a, _ in out], pa.binary()), pa.array([b for _, b in out], pa.string())]
+            yield pa.RecordBatch.from_arrays(cols, [f"c{i}" for i in range(last + 2)])
         release(bpe.chunks, bpe.words)
 
-    return frame.mapInArrow(encode, schema)
+    return mapped(frame, encode, schema)
 
 
 def digests(encoded: DataFrame) -> DataFrame:

@@ -9,11 +9,12 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from mendline.functions.scratch import discard, materialize
 from mendline.functions.shipping import ship_package
 
-__all__ = ["byte_texts", "byte_words", "bounded_slices", "discard", "literal_rows", "lower_ascii", "materialize", "quoted", "read_table", "release"]
+__all__ = ["byte_texts", "byte_words", "bounded_slices", "discard", "literal_rows", "lower_ascii", "mapped", "materialize", "quoted", "read_table", "release"]
 
 #: A word is a run of anything but these ASCII white-space bytes; the same class is used by Java and DuckDB regexes.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
@@ -38,6 +39,12 @@ def quoted(name: str) -> str:
     return "`" + name.replace("`", "``") + "`"
 
 
+def mapped(frame: DataFrame, run, schema: T.StructType) -> DataFrame:
+    """mapInArrow for columns of any names: they are numbered (c0, c1, ..) on the way in and out."""
+    numbered = frame.toDF(*(f"c{i}" for i in range(len(frame.columns))))
+    return numbered.mapInArrow(run, T.StructType([T.StructField(f"c{i}", f.dataType) for i, f in enumerate(schema.fields)])).toDF(*schema.names)
+
+
 def release(*caches) -> None:
     """At the end of a task: empty its caches and give Arrow's free memory back, so that idle workers stay small."""
     for c in caches:

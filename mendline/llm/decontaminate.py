@@ -2,17 +2,19 @@ r"""Operator 5: benchmark decontamination by spaced-seed hashing.
 
 Words are runs of letters, digits and non-ASCII characters, A-Z lowered. Fixed masks of `SPAN` places ignore some of them,
 so a changed word at an ignored place leaves the hash as it is. Hashes of all benchmark places under each mask are joined
-with those of the documents (a hash join against a broadcast block of at most `BLOCK` benchmark words; a larger benchmark is
-taken in several blocks, each held against all documents). Around every hit the document and the item are laid beside each
-other. An overlap is a stretch with `MIN_MATCH` equal words, or all words but a fifth of a shorter item, of which `COST` are equal
-for each substitution at least. The stretch of the highest sum (a match +1, a substitution -`COST`) is reported if it holds that
-many equal words, else the one with the most. Items of fewer than `LEAST` words are too short to tell and are not searched.
+with those of the documents: a benchmark of at most `BLOCK` words is broadcast and looked up, a larger one is joined by shuffle, so
+nothing that is broadcast grows with it. Around every hit the document and the item are laid beside each other. An overlap is a
+stretch with `MIN_MATCH` equal words, or all words but a fifth of a shorter item, of which `COST` are equal for each
+substitution at least. The stretch of the highest sum (a match +1, a substitution -`COST`) is reported if it holds that
+many equal words, else the one with the most. Items of fewer than `WHOLE` words must stand there word for word; `least_words` can leave
+out items that are too short to tell anything.
 
 Seeds lose no overlap: with m equal words there are m / `COST` substitutions at most, so one of the runs between them has
-four words (three in a short item), and each run of that length is a seed too.
+four words (three in a short item, all of a very short one), and each run of that length is a seed too.
 
-Defined results: null and empty texts have no hits; texts of any length are searched whole; repeated rows are marked alike;
-other columns are kept, columns with an output name are replaced; an empty benchmark marks nothing; an empty table stays empty.
+Defined results: null and empty texts have no hits; texts of any length are searched whole; null and repeated ids and repeated rows are
+marked row by row, equal texts alike; other columns are kept, columns with an output name are replaced; an empty benchmark marks
+nothing, items without words neither; an empty table stays empty.
 """
 
 from __future__ import annotations
@@ -22,13 +24,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_slices, byte_texts, read_table
+from .common import bounded_slices, byte_texts, mapped, materialize, quoted, read_table
 
 MASKS = ("111010010111", "110110101101", "101110011011", "111101100101")
-SPAN, LEAST = 12, 6
+SPAN, WHOLE = 12, 6
 BLOCK = 500_000
 MIN_MATCH, COST = 13, 4
 BITS = 22
@@ -37,8 +40,12 @@ SPLIT = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or 48 <= c <= 57
 HIT = "item_id: {item}, doc_word: int, item_word: int, n_aligned: int, n_match: int, identity: double"
 
 
+#: Most keys of texts that are broadcast; more are joined by shuffle.
+BROADCAST_KEYS = 500_000
+
+
 def words_needed(length: int) -> int:
-    return min(MIN_MATCH, -(-4 * length // 5))
+    return length if length < WHOLE else min(MIN_MATCH, -(-4 * length // 5))
 
 
 def sure_mask(length: int) -> str:
@@ -104,20 +111,14 @@ def build_block(rows: list[tuple]) -> Block:
     return Block(vocabulary, [i for i, _ in rows], np.concatenate(coded), offsets, seeds)
 
 
-def blocks_of(benchmark: DataFrame, item: str, text: str) -> Iterator[Block]:
-    """Blocks of bounded size, streamed item by item."""
-    rows, held = [], 0
-    for r in benchmark.select(item, F.col(text).cast("binary")).toLocalIterator():
+def items_of(benchmark: DataFrame, item: str, text: str, least_words: int) -> Block:
+    """The whole benchmark as one block; the caller has checked its size."""
+    rows = []
+    for r in benchmark.select(item, F.col(quoted(text)).cast("binary")).toLocalIterator():
         ws = words_of(bytes(r[1]) if r[1] is not None else None)
-        if len(ws) < LEAST:
-            continue
-        if rows and held + len(ws) > BLOCK:
-            yield build_block(rows)
-            rows, held = [], 0
-        rows.append((r[0], ws))
-        held += len(ws)
-    if rows:
-        yield build_block(rows)
+        if len(ws) >= max(1, least_words):
+            rows.append((r[0], ws))
+    return build_block(rows) if rows else None
 
 
 def best_stretch(equal: np.ndarray) -> tuple[int, int]:
@@ -170,25 +171,82 @@ def find(words: list[bytes], block: Block) -> list[tuple]:
     return [best[k] for k in sorted(best)]
 
 
-def mark(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
+def mark(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", item_text: str = "text", least_words: int = 1, broadcast_words: int = BLOCK) -> DataFrame:
     """docs + `leaks`, an array of verified overlaps (one for each item at most)."""
     hit = HIT.format(item=benchmark.schema[item].dataType.simpleString())
-    out = docs.withColumn("leaks", F.array().cast(f"array<struct<{hit}>>"))
-    for block in blocks_of(benchmark, item, item_text):
-        shared = docs.sparkSession.sparkContext.broadcast(block)  # at most BLOCK words
-        schema = out.schema
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            for part in bounded_slices(batches, text):
-                found = [find(words_of(t), shared.value) for t in byte_texts(part, text)]
-                at = part.schema.get_field_index("leaks")
-                kind = part.schema.field(at).type
-                names = [f.name for f in kind.value_type]
-                leaks = [old + [dict(zip(names, f)) for f in new] for old, new in zip(part.column(at).to_pylist(), found)]
-                yield part.set_column(at, part.schema.field(at), pa.array(leaks, kind))
-
-        out = out.mapInArrow(run, schema)
-    return out
+    # a word takes two bytes with its blank
+    most_words = benchmark.agg(F.sum(F.octet_length(quoted(item_text)) / 2 + 1)).first()[0] or 0
+    bare = docs.drop("leaks")
+    if most_words > broadcast_words:
+        return _joined(bare, benchmark, hit, text, item, item_text, least_words)
+    out = bare.withColumn("leaks", F.array().cast(f"array<struct<{hit}>>"))
+    block = items_of(benchmark, item, item_text, least_words)
+    if block is None:
+        return out
+    shared = docs.sparkSession.sparkContext.broadcast(block)  # at most `broadcast_words` words
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in bounded_slices(batches, f"c{at}"):
+            last = part.num_columns - 1
+            kind = part.schema.field(last).type
+            names = [f.name for f in kind.value_type]
+            leaks = [[dict(zip(names, f)) for f in find(words_of(t), shared.value)] for t in byte_texts(part, f"c{at}")]
+            yield part.set_column(last, part.schema.field(last), pa.array(leaks, kind))
+
+    at = out.columns.index(text)
+    return mapped(out, run, out.schema)
+
+
+def _joined(docs: DataFrame, benchmark: DataFrame, hit: str, text: str, item: str, item_text: str, least_words: int) -> DataFrame:
+    """mark() by a shuffled join of seed hashes. Texts are told by 96 bits of hash, items by a number of their own."""
+    items = materialize(benchmark.select(F.col(quoted(item)).alias("item"), F.col(quoted(item_text)).cast("binary").alias("words")).withColumn("number", F.monotonically_increasing_id()), "items")
+    runs = sorted({sure_mask(n) for n in range(1, 4 * SPAN)}, key=len)  # longer items have the run of the longest of these
+
+    def seeds(rows: DataFrame, key: list[str], column: str, of_item: bool) -> DataFrame:
+        names = [*key, "mask", "hash"]
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in bounded_slices(batches, column, 1 << 20):
+                out: list[list] = [[] for _ in names]
+                for *own, t in zip(*(part.column(k).to_pylist() for k in key), byte_texts(part, column)):
+                    ws = words_of(t)
+                    if of_item and len(ws) < max(1, least_words):
+                        continue
+                    ids = np.fromiter((xxhash.xxh3_64_intdigest(w) >> 1 | 1 for w in ws), np.int64, len(ws))
+                    for m, mask in enumerate((*MASKS, *runs)):
+                        if of_item and mask not in MASKS and mask != sure_mask(len(ws)):
+                            continue
+                        h = np.unique(seed_hashes(ids, mask)[0]).view(np.int64)
+                        for col, x in zip(out, (*([k] * len(h) for k in own), [m] * len(h), h.tolist())):
+                            col += x
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int32() if n == "mask" else pa.int64()) for c, n in zip(out, names)], names)
+
+        return rows.select(*key, column).mapInArrow(run, ", ".join(f"{k} long" for k in key) + ", mask int, hash long")
+
+    body = F.col(quoted(text))
+    keyed = docs.withColumn("__a", F.xxhash64(body)).withColumn("__b", F.crc32(body.cast("binary")))
+    slim = keyed.where(body.isNotNull()).select("__a", "__b", body.cast("binary").alias("__text"))
+    met = seeds(slim, ["__a", "__b"], "__text", False).join(seeds(items, ["number"], "words", True), ["mask", "hash"])
+    pairs = materialize(met.select("__a", "__b", "number").distinct(), "pairs")
+    keys = pairs.select("__a", "__b").distinct()
+    few = keys.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS
+    texts = slim.join(F.broadcast(keys) if few else keys, ["__a", "__b"], "left_semi").dropDuplicates(["__a", "__b"])
+    laid = texts.join(pairs, ["__a", "__b"]).join(items, "number").select("__a", "__b", "__text", "item", "words")
+    fields = ["item_id", *[f.split(":")[0].strip() for f in hit.split(",")[1:]]]
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in bounded_slices(batches, "__text"):
+            out: list[tuple] = []
+            for a, b, t, i, ws in zip(*(part.column(c).to_pylist() for c in ("__a", "__b", "__text", "item", "words"))):
+                out += [(a, b, *f) for f in find(words_of(t), build_block([(i, words_of(ws))]))]
+            kinds = (pa.int64(), pa.int64(), part.schema.field("item").type, *[pa.int32()] * 4, pa.float64())
+            yield pa.RecordBatch.from_arrays([pa.array([o[j] for o in out], k) for j, k in enumerate(kinds)], ["__a", "__b", *fields])
+
+    found = laid.mapInArrow(verify, "__a long, __b long, " + hit.replace(":", ""))
+    leaks = materialize(found.groupBy("__a", "__b").agg(F.sort_array(F.collect_list(F.struct(*fields))).alias("leaks")), "leaks")
+    few = leaks.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS
+    out = keyed.join(F.broadcast(leaks) if few else leaks, ["__a", "__b"], "left").drop("__a", "__b")
+    return out.withColumn("leaks", F.coalesce("leaks", F.array().cast(f"array<struct<{hit}>>")))
 
 
 def op5_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:

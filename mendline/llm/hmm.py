@@ -7,7 +7,8 @@ log P(text) = log P(class string) by the forward recursion + the sum of log P(wo
 
 Word counts cover all training texts and stay distributed: only a fixed number of frequent words is broadcast, the rest
 is joined by word. Each Baum-Welch round adds expected counts per partition and class; the sums (classes x states numbers,
-whatever the data) make the next model. Training cuts texts into runs of `RUN` tokens to bound memory; scoring doesn't.
+whatever the data) make the next model. Texts are trained on whole: the forward recursion keeps its state at every `RUN` tokens only,
+and the backward one computes the states between again, so memory is bounded without a cut.
 
 Defined results: a null or empty text is one end token; null ids count as training rows; texts of any length are scored
 whole; repeated rows and ids are scored row by row; extra columns don't matter; with no training text every count is 0 and
@@ -25,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import bounded_slices, byte_texts, byte_words, materialize, read_table
 
@@ -36,6 +38,8 @@ END = b"\n"
 END_CLASS = LISTED
 CLASSES = LISTED + 1 + SUFFIXES
 RUN, LANES = 512, 512
+#: Bytes of class strings that a task holds at once.
+GATHERED = 8 << 20
 FLUSH = 200_000
 #: Weight of the unigram in each state's emissions, and of an even share in transitions.
 PRIOR, TRANS_PRIOR = 50.0, 1.0
@@ -210,50 +214,55 @@ def forward_log10(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, mode
     return out
 
 
-def expected_counts(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, model: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Baum-Welch counts of start states, transitions and emissions over the given runs."""
+def expected_counts(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, model: Model, run: int = RUN) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Baum-Welch counts of start states, transitions and emissions over whole class strings. The states of `run` tokens are held at a
+    time: the forward recursion passes the ends of runs on, the backward one takes the runs from the last to the first."""
     order = np.argsort(-lengths, kind="stable")
     at, left = start[order], lengths[order]
     longest, S = int(left[0]), len(model.start)
-    alive = (len(order) - np.searchsorted(left[::-1], np.arange(longest), side="right")).tolist()
-    alphas, scales, symbols = [], [], []
-    alpha = None
-    for t, n in enumerate(alive):
-        c = flat[at[:n] + t]
-        alpha = (model.start if alpha is None else alpha[:n] @ model.move) * model.emit[c]
-        scale = alpha.sum(1, keepdims=True)
-        alpha = alpha / scale
-        alphas.append(alpha)
-        scales.append(scale)
-        symbols.append(c)
-    moves = np.zeros((S, S))
-    posts: list[np.ndarray] = [None] * longest  # type: ignore[list-item]
-    beta = np.ones((alive[-1], S))
-    posts[-1] = alphas[-1]
-    for t in range(longest - 2, -1, -1):
-        n = alive[t + 1]
-        ahead = model.emit[symbols[t + 1]] * beta / scales[t + 1]
-        moves += alphas[t][:n].T @ ahead
-        back = np.ones((alive[t], S))
-        back[:n] = ahead @ model.move.T
-        beta = back
-        posts[t] = alphas[t] * beta
-    gamma, symbol = np.concatenate(posts), np.concatenate(symbols)
-    emits = np.stack([np.bincount(symbol, gamma[:, s], CLASSES) for s in range(S)], 1)
-    return posts[0].sum(0), moves * model.move, emits
-
-
-def batch_runs(part: pa.RecordBatch, run: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(flat classes, starts, lengths) of a batch's strings, cut into runs if asked."""
-    strings = [np.frombuffer(b, np.uint16) for b in part.column("classes").to_pylist()]
-    lengths = np.array([len(s) for s in strings], np.int64)
-    flat, start = np.concatenate(strings).astype(np.int64), np.cumsum(lengths) - lengths
-    if run is None:
-        return flat, start, lengths
-    pieces = -(-lengths // run)
-    of = np.repeat(np.arange(len(lengths)), pieces)
-    k = np.arange(len(of)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
-    return flat, start[of] + k * run, np.minimum(run, lengths[of] - k * run)
+    alive = (len(order) - np.searchsorted(left[::-1], np.arange(longest + 1), side="right")).tolist()
+
+    def ahead_from(lo: int, alpha: np.ndarray | None, keep: bool):
+        """The recursion over one run, from the state before it; all states if they are to be kept."""
+        alphas, scales, symbols = [], [], []
+        for t in range(lo, min(lo + run, longest)):
+            n = alive[t]
+            c = flat[at[:n] + t]
+            alpha = (model.start if alpha is None else alpha[:n] @ model.move) * model.emit[c]
+            scale = alpha.sum(1, keepdims=True)
+            alpha = alpha / scale
+            if keep:
+                alphas.append(alpha)
+                scales.append(scale)
+                symbols.append(c)
+        return alpha, alphas, scales, symbols
+
+    borders: list[np.ndarray | None] = [None]
+    for lo in range(0, longest - run, run):
+        borders.append(ahead_from(lo, borders[-1], False)[0])
+    moves, emits, starts = np.zeros((S, S)), np.zeros((CLASSES, S)), np.zeros(S)
+    ahead = np.zeros((0, S))  # what the next token gives to the states before it
+    for i in range(len(borders) - 1, -1, -1):
+        _, alphas, scales, symbols = ahead_from(i * run, borders[i], True)
+        posts = []
+        for t in range(len(alphas) - 1, -1, -1):
+            n = len(ahead)
+            moves += alphas[t][:n].T @ ahead
+            beta = np.ones((len(alphas[t]), S))
+            beta[:n] = ahead @ model.move.T
+            posts.append(alphas[t] * beta)
+            ahead = model.emit[symbols[t]] * beta / scales[t]
+        gamma, symbol = np.concatenate(posts), np.concatenate(symbols[::-1])
+        emits += np.stack([np.bincount(symbol, gamma[:, s], CLASSES) for s in range(S)], 1)
+        if i == 0:
+            starts = posts[-1].sum(0)
+    return starts, moves * model.move, emits
+
+
+def batch_strings(strings: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(flat classes, starts, lengths) of class strings."""
+    lengths = np.array([len(b) // 2 for b in strings], np.int64)
+    return np.frombuffer(b"".join(strings), np.uint16).astype(np.int64), np.cumsum(lengths) - lengths, lengths
 
 
 def baum_welch_round(train: DataFrame, model: Model) -> dict[int, np.ndarray]:
@@ -264,13 +273,28 @@ def baum_welch_round(train: DataFrame, model: Model) -> dict[int, np.ndarray]:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
         starts, moves, emits = np.zeros(S), np.zeros((S, S)), np.zeros((CLASSES, S))
-        for part in bounded_slices(batches, "classes", 2 * RUN * LANES):
-            flat, start, lengths = batch_runs(part, RUN)
+        held: list[bytes] = []
+        size = 0
+
+        def counted() -> None:
+            nonlocal starts, moves, emits, held, size
+            flat, start, lengths = batch_strings(held)
             by_length = np.argsort(-lengths, kind="stable")
             for lo in range(0, len(by_length), LANES):
                 some = by_length[lo : lo + LANES]
                 a, b, c = expected_counts(flat, start[some], lengths[some], model)
                 starts, moves, emits = starts + a, moves + b, emits + c
+            held, size = [], 0
+
+        # many texts at a time, so that the longest ones run side by side
+        for batch in batches:
+            for string in batch.column("classes").to_pylist():
+                held.append(string)
+                size += len(string)
+                if size > GATHERED:
+                    counted()
+        if held:
+            counted()
         table = np.concatenate([moves[::-1], [starts], emits])
         keys = np.arange(-1 - S, CLASSES)
         used = table.sum(1) > 0
@@ -302,11 +326,11 @@ def forward_scores(coded: DataFrame, model: Model) -> DataFrame:
     """coded + forward: log10 probability of the class string."""
     shared = coded.sparkSession.sparkContext.broadcast(model)
     kept = [c for c in coded.columns if c not in ("classes", "rare", "rare_n")]
-    schema = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in coded.schema if f.name in kept) + "forward double"
+    schema = T.StructType([*(f for f in coded.schema if f.name in kept), T.StructField("forward", T.DoubleType())])
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in bounded_slices(batches, "classes", 8 << 20):
-            done = forward_log10(*batch_runs(part), shared.value)
+            done = forward_log10(*batch_strings(part.column("classes").to_pylist()), shared.value)
             yield pa.RecordBatch.from_arrays([*[part.column(c) for c in kept], pa.array(done)], [*kept, "forward"])
 
     return coded.select(*kept, "classes").mapInArrow(score, schema)

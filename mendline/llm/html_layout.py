@@ -5,27 +5,37 @@ rules drop what a browser doesn't show (head, script, style, template, hidden el
 emits all visible text: blocks on lines of their own, headings and paragraphs set off by blank lines, list items with
 bullets or numbers and indents, table cells in aligned columns, preformatted text as it is.
 
-Defined results: null or empty html gives empty text; pages of any length and depth are rendered whole (tree and
-renderer use no recursion); table columns are padded to `MOST_PAD` characters at most, longer cells stay whole but
-unpadded, so a huge cell can't multiply; repeated rows are rendered alike; other columns are kept, columns with an output
-name are replaced; an empty table gives an empty table.
+Hidden elements close nothing outside them, and nothing outside closes them early; one that is never closed hides nothing. Elements
+below `DEPTH` levels become siblings, as in browsers. Cells take the columns and rows that they span; a cell's lines are wrapped at
+`WRAP` characters, words stay whole, and what follows a longer word goes to a line of its own, so columns stay aligned and a
+huge cell does not multiply.
+
+Defined results: null or empty html gives empty text; pages of any length and depth are rendered whole, in time linear in the page (tree
+and renderer use no recursion); null and repeated ids and repeated rows are rendered row by row; other columns are kept, columns
+with an output name are replaced; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
 import re
+import textwrap
+from bisect import bisect_right
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 from html.parser import HTMLParser
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import bounded_slices, read_table
+from .common import bounded_slices, mapped, quoted, read_table, release
 
-MOST_PAD = 40
+WRAP, DEPTH = 60, 512
+#: Most columns and rows that a cell may span, as in browsers.
+MOST_COLUMNS, MOST_ROWS = 1000, 65534
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-UNSEEN = frozenset("head script style noscript template title iframe object svg math canvas audio video select datalist textarea dialog".split())
+UNSEEN = frozenset("head script style noscript template title iframe object svg math canvas audio video select datalist dialog".split())
 PARAGRAPHS = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre ul ol dl table figure hr".split())
 BLOCKS = PARAGRAPHS | frozenset("html body div section article aside nav header footer main address form fieldset li dt dd tr caption thead tbody tfoot center details summary figcaption legend menu dir option optgroup".split())
 #: An opening tag of the key closes an open element of the values, up to one of the fences.
@@ -40,37 +50,62 @@ SCOPES = frozenset({"table", "td", "th", "html", "body"})
 HIDING = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 BLANKS = re.compile(r"[ \t\n\r\f]+")
 DECLARED = re.compile(r"<!\[[^>]*>?")
+ENDED = re.compile(r"</([A-Za-z][A-Za-z0-9]*)")
+
+
+def number(text: str | None, most: int) -> int:
+    """A span attribute: 1 to `most`, 1 if it is no number."""
+    text = (text or "").strip()
+    return max(1, min(int(text), most)) if text.isascii() and text.isdigit() and len(text) < 10 else 1
 
 
 class Node:
-    __slots__ = ("tag", "hidden", "start", "children")
+    __slots__ = ("tag", "hidden", "start", "columns", "rows", "children")
 
     def __init__(self, tag: str, attrs: dict | None = None):
         attrs = attrs or {}
         self.tag = tag
         self.hidden = tag in UNSEEN or "hidden" in attrs or bool(HIDING.search(attrs.get("style") or ""))
         self.start = attrs.get("start")
+        self.columns, self.rows = number(attrs.get("colspan"), MOST_COLUMNS), number(attrs.get("rowspan"), MOST_ROWS)
         self.children: list[Node | str] = []
 
 
 class TreeBuilder(HTMLParser):
-    """Builds a tree; missing end tags are implied."""
+    """Builds a tree; missing end tags are implied. The places of open elements are kept by tag, so no tag walks the stack."""
 
-    def __init__(self):
+    def __init__(self, ends: Counter):
         super().__init__(convert_charrefs=True)
         self.root = Node("html")
-        self.open = [self.root]
+        self.open: list[Node] = []
+        self.places: dict[str, list[int]] = defaultdict(list)
+        self.fences: list[int] = []  # places of hidden elements but head
+        self.ends = ends  # end tags to come, by tag
+        self.push(self.root)
+
+    def push(self, node: Node) -> None:
+        self.places[node.tag].append(len(self.open))
+        if node.hidden and node.tag != "head":
+            self.fences.append(len(self.open))
+        self.open.append(node)
+
+    def cut(self, at: int) -> None:
+        """Close all from the given place on."""
+        while len(self.open) > at:
+            node = self.open.pop()
+            self.places[node.tag].pop()
+            if self.fences and self.fences[-1] == len(self.open):
+                self.fences.pop()
+
+    def last(self, tags) -> int:
+        return max((self.places[t][-1] for t in tags if self.places[t]), default=0)
 
     def close_until(self, tags: set[str], fences: set[str]) -> None:
-        """Close the outermost open element of `tags` inside the nearest fence, with all in it."""
-        at = None
-        for i in range(len(self.open) - 1, 0, -1):
-            if self.open[i].tag in tags:
-                at = i
-            elif self.open[i].tag in fences:
-                break
+        """Close the outermost open element of `tags` inside the nearest fence or hidden element, with all in it."""
+        fence = max(self.last(fences), self.fences[-1] if self.fences else 0)
+        at = min((self.places[t][i] for t in tags if (i := bisect_right(self.places[t], fence)) < len(self.places[t])), default=0)
         if at:
-            del self.open[at:]
+            self.cut(at)
 
     def handle_starttag(self, tag, attrs):
         attrs = dict(attrs)
@@ -79,26 +114,35 @@ class TreeBuilder(HTMLParser):
         if tag in CLOSES:
             self.close_until(*CLOSES[tag])
         elif self.open[-1].tag == "head" and tag in BLOCKS:
-            self.open.pop()
+            self.cut(len(self.open) - 1)
         if tag in BLOCKS and tag not in ("html", "body"):
             self.close_until({"p"}, {"table", "td", "th", "li", "div", "section", "article", "blockquote", "dd", "button"})
         node = Node(tag, attrs)
+        if tag in VOID or tag in UNSEEN and tag != "head" and not self.ends[tag]:
+            self.open[-1].children.append(node)
+            return
+        if len(self.open) >= DEPTH:
+            self.cut(DEPTH - 1)
         self.open[-1].children.append(node)
-        if tag not in VOID:
-            self.open.append(node)
+        self.push(node)
 
     def handle_startendtag(self, tag, attrs):
+        before = len(self.open)
         self.handle_starttag(tag, attrs)
-        if tag not in VOID and len(self.open) > 1 and tag not in BLOCKS and self.open[-1].tag == tag:
-            self.open.pop()
+        if tag not in BLOCKS and len(self.open) > 1 and self.open[-1].tag == tag and len(self.open) >= before:
+            self.cut(len(self.open) - 1)
 
     def handle_endtag(self, tag):
-        for i in range(len(self.open) - 1, 0, -1):
-            if self.open[i].tag == tag:
-                del self.open[i:]
-                return
-            if self.open[i].tag in SCOPES and tag not in ("table", "tr", "tbody", "thead", "tfoot", "body", "html"):
-                return
+        self.ends[tag] -= 1
+        at = self.places[tag][-1] if self.places[tag] else 0
+        if not at:
+            return
+        fixed = tag in ("table", "tr", "tbody", "thead", "tfoot", "body", "html")
+        if self.last(SCOPES) > at and not fixed:
+            return
+        if any(place > at and self.open[place].tag in UNSEEN for place in self.fences[-1:]):
+            return
+        self.cut(at)
 
     def handle_data(self, data):
         self.open[-1].children.append(data)
@@ -129,20 +173,46 @@ class Lines:
         self.blank = bool(self.lines)
 
 
-def laid_out(rows: list[list[list[str]]]) -> list[str]:
-    """Rows of cells (each a list of lines) with aligned columns."""
+def laid_out(rows: list[list[tuple[list[str], int, int]]]) -> list[str]:
+    """Rows of cells (lines, columns, rows) as lines with aligned columns."""
+    taken: dict[int, int] = {}  # column -> rows that a cell above still takes
+    placed: list[list[tuple[int, int, list[str]]]] = []
     widths: list[int] = []
     for row in rows:
-        for i, cell in enumerate(row):
-            most = max((len(x) for x in cell if len(x) <= MOST_PAD), default=0)
-            if i == len(widths):
-                widths.append(most)
-            elif most > widths[i]:
-                widths[i] = most
+        at, cells = 0, []
+        for lines, columns, deep in row:
+            while taken.get(at, 0) > 0:
+                at += 1
+            wrapped = [w for x in lines for w in (textwrap.wrap(x, WRAP, break_long_words=False, break_on_hyphens=False, replace_whitespace=False, expand_tabs=False) if len(x) > WRAP else [x])]
+            cells.append((at, columns, wrapped))
+            if len(widths) < at + 1:
+                widths += [0] * (at + 1 - len(widths))
+            if columns == 1:
+                widths[at] = max(widths[at], min(WRAP, max(map(len, wrapped), default=0)))
+            for c in range(at, at + columns):
+                taken[c] = max(taken.get(c, 0), deep)
+            at += columns
+        taken = {c: n - 1 for c, n in taken.items() if n > 1}
+        placed.append(cells)
+    starts = [0]
+    for w in widths:
+        starts.append(starts[-1] + (w + 2 if w else 0))
     out = []
-    for row in rows:
-        for k in range(max((len(c) for c in row), default=0)):
-            out.append("  ".join((c[k] if k < len(c) else "").ljust(widths[i]) for i, c in enumerate(row)).rstrip())
+    for cells in placed:
+        for k in range(max((len(c) for *_, c in cells), default=0)):
+            line = ""
+            for at, _, lines in cells:
+                if k < len(lines) and lines[k]:
+                    start = starts[min(at, len(starts) - 1)]
+                    if line and len(line) + 2 > start:
+                        # a wide cell stands to the left: go on in the next line if this one is too long for any column
+                        if len(line) > WRAP + starts[-1]:
+                            out.append(line)
+                            line = ""
+                        else:
+                            start = len(line) + 2
+                    line = line.ljust(start) + lines[k]
+            out.append(line.rstrip())
     return out
 
 
@@ -150,13 +220,17 @@ def render(html: str | None) -> str:
     """The visible text of a page."""
     if not html:
         return ""
-    builder = TreeBuilder()
-    builder.feed(DECLARED.sub("", html))
+    html = DECLARED.sub("", html)
+    # behind the last > no tag is whole: an open comment hides the rest, all else is text (and is not tried again at each <)
+    end = html.rfind(">") + 1
+    html = html[:end] + html[end:].partition("<!--")[0].replace("<", "&lt;")
+    builder = TreeBuilder(Counter(t.lower() for t in ENDED.findall(html)))
+    builder.feed(html)
     builder.close()
     top = Lines()
     where = [top]  # the innermost is written to
     lists: list[list] = []  # [tag, next number]
-    tables: list[list[list[list[str]]]] = []
+    tables: list[list[list[tuple[list[str], int, int]]]] = []
     pre = 0
     todo: list[tuple[Node | str, bool]] = [(builder.root, False)]
     while todo:
@@ -179,8 +253,6 @@ def render(html: str | None) -> str:
             if node.hidden:
                 continue
             if tag == "br":
-                kept, here.inline = here.inline, []
-                here.inline = kept
                 here.flush()
                 continue
             if tag == "hr":
@@ -216,7 +288,7 @@ def render(html: str | None) -> str:
             if tag in ("td", "th"):
                 if not tables[-1]:
                     tables[-1].append([])
-                tables[-1][-1].append(done.lines)
+                tables[-1][-1].append((done.lines, node.columns, node.rows))
             elif done.lines:
                 mark = "  "
                 if tag == "li":
@@ -241,15 +313,17 @@ def extract(pages: DataFrame, html: str = "html", text: str = "text") -> DataFra
     """pages with the rendered `text`; the other columns, html too, are kept."""
     kept = [c for c in pages.columns if c != text]
     source = "__html_source"
-    frame = pages.select(*[F.col(f"`{c}`") for c in kept], F.col(f"`{html}`").cast("string").alias(source))
-    schema = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in frame.schema if f.name != source) + f"`{text}` string"
+    frame = pages.select(*[F.col(quoted(c)) for c in kept], F.col(quoted(html)).cast("string").alias(source))
+    last = len(kept)
+    schema = T.StructType([*frame.schema.fields[:-1], T.StructField(text, T.StringType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in bounded_slices(batches, source):
-            out = pa.array([render(h) for h in part.column(source).to_pylist()], pa.string())
-            yield pa.RecordBatch.from_arrays([*[part.column(c) for c in kept], out], [*kept, text])
+        for part in bounded_slices(batches, f"c{last}"):
+            out = pa.array([render(h) for h in part.column(last).to_pylist()], pa.string())
+            yield pa.RecordBatch.from_arrays([*part.columns[:last], out], [f"c{i}" for i in range(last + 1)])
+        release()
 
-    return frame.mapInArrow(run, schema)
+    return mapped(frame, run, schema)
 
 
 def op10_html_layout(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,8 +2,10 @@
 
 Every row hashes to one of `cells` equal stretches of the ring; each shard owns `vnodes` points. Rows take the first
 point clockwise whose shard has room, in ring order; rows that meet a full shard continue clockwise. Only the counts
-of the cells (at most `cells` numbers, whatever the data) reach the driver, which walks the ring once and sends back
-stretches of ranks per cell; ranks within a cell come from a window over rows of (hash, id, size), never over texts.
+of the cells (a fixed most number, whatever the data) reach the driver, which walks the ring once and sends back
+stretches of ranks per cell; ranks within a cell come from a window over rows of (hash, id, size), never over texts. A cell that holds
+over `HOT` times the mean, as of one row repeated without end, is cut into `LOTS` lots that are ranked apart. The small rows are written
+once, so that counts and ranks see the same lots.
 
 With slack 0 the capacities add up to the row count, so shard counts differ by one at most (law `rows`).
 
@@ -20,9 +22,11 @@ from bisect import bisect_left
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import literal_rows, read_table
+from .common import literal_rows, materialize, quoted, read_table
 
 CELLS = 1 << 14
+#: Cells with over HOT times the mean are ranked in LOTS lots: at most CELLS + CELLS / HOT * LOTS counts.
+HOT, LOTS = 64, 64
 VNODES = 128
 
 
@@ -39,8 +43,8 @@ def capacities(rows: int, shards: int, slack: float = 0.0) -> list[int]:
     return [math.ceil((1 + slack) * rows / shards)] * shards
 
 
-def walk(counts: dict[int, int], shards: int, slack: float = 0.0, vnodes: int = VNODES, cells: int = CELLS) -> list[tuple[int, int, int, int, int]]:
-    """Stretches (cell, first rank, end rank, shard, slot of the first rank) for the given cell counts."""
+def walk(counts: dict[tuple[int, int], int], shards: int, slack: float = 0.0, vnodes: int = VNODES, cells: int = CELLS) -> list[tuple[tuple[int, int], int, int, int, int]]:
+    """Stretches ((cell, lot), first rank, end rank, shard, slot of the first rank) for the given counts by cell and lot."""
     points = ring(shards, vnodes, cells)
     places = [c for c, _ in points]
     room, used = capacities(sum(counts.values()), shards, slack), [0] * shards
@@ -65,7 +69,7 @@ def walk(counts: dict[int, int], shards: int, slack: float = 0.0, vnodes: int =
     out = []
     for cell in sorted(counts):
         at, left = 0, counts[cell]
-        i = bisect_left(places, cell)
+        i = bisect_left(places, cell[0])
         while left:
             i = open_from(i)
             shard = points[i][1]
@@ -82,14 +86,23 @@ def place(rows: DataFrame, key: list[str], shards: int = 16, slack: float = 0.0,
     spark = rows.sparkSession
     bits = cells.bit_length() - 1
     hashed = rows.withColumn("__hash", F.xxhash64(*key)).withColumn("__cell", F.shiftrightunsigned("__hash", 64 - bits).cast("int"))
-    counts = {r[0]: r[1] for r in hashed.groupBy("__cell").count().collect()}  # at most `cells` rows
-    stretches = literal_rows(spark, [dict(zip(("__c", "__lo", "__hi", "__shard", "__base"), s)) for s in walk(counts, shards, slack, vnodes, cells)], "__c int, __lo long, __hi long, __shard int, __base long")
-    order = Window.partitionBy("__cell").orderBy("__hash", *key)
+    # equal rows are told apart by where they were written, which stays as it is written here
+    hashed = materialize(hashed.withColumn("__lot", (F.monotonically_increasing_id() % LOTS).cast("int")), "cells")
+    per_cell = {r[0]: r[1] for r in hashed.groupBy("__cell").count().collect()}  # at most `cells` rows
+    mean = sum(per_cell.values()) / cells
+    hot = [c for c, n in per_cell.items() if n > HOT * mean + LOTS]  # at most cells / HOT
+    lot = F.when(F.col("__cell").isin(hot), F.col("__lot")).otherwise(F.lit(0)) if hot else F.lit(0)
+    hashed = hashed.withColumn("__lot", lot)
+    counts = {(c, 0): n for c, n in per_cell.items() if c not in set(hot)}
+    if hot:
+        counts |= {(r[0], r[1]): r[2] for r in hashed.where(F.col("__cell").isin(hot)).groupBy("__cell", "__lot").count().collect()}  # at most cells / HOT * LOTS rows
+    stretches = literal_rows(spark, [dict(zip(("__c", "__l", "__lo", "__hi", "__shard", "__base"), (*s[0], *s[1:]))) for s in walk(counts, shards, slack, vnodes, cells)], "__c int, __l int, __lo long, __hi long, __shard int, __base long")
+    order = Window.partitionBy("__cell", "__lot").orderBy("__hash", *key)
     ranked = hashed.withColumn("__rank", F.row_number().over(order) - F.lit(1).cast("long"))
-    fits = (F.col("__cell") == F.col("__c")) & (F.col("__rank") >= F.col("__lo")) & (F.col("__rank") < F.col("__hi"))
-    # at most cells + shards stretches
+    fits = (F.col("__cell") == F.col("__c")) & (F.col("__lot") == F.col("__l")) & (F.col("__rank") >= F.col("__lo")) & (F.col("__rank") < F.col("__hi"))
+    # at most one stretch for each count, and one more for each shard
     placed = ranked.join(F.broadcast(stretches), fits)
-    return placed.select(*rows.columns, F.col("__shard").alias("shard"), (F.col("__base") + F.col("__rank") - F.col("__lo")).alias("slot"))
+    return placed.select(*[F.col(quoted(c)) for c in rows.columns], F.col("__shard").alias("shard"), (F.col("__base") + F.col("__rank") - F.col("__lo")).alias("slot"))
 
 
 def movement(before: DataFrame, after: DataFrame, key: str = "doc_id") -> DataFrame:

@@ -7,19 +7,18 @@ the neighbourhood (all strings of LENGTH bytes in which the anchor is least) is
 joined to stretches of bounded size, whose suffixes are sorted in two stages: only those smaller than their successor are
 compared, all others are induced by one scan of the buckets. Adjacent common prefixes of LENGTH or more mark repeats.
 
-Equal texts are represented by one of them. Equal neighbourhoods of a group are sorted once. An anchor with more than `HOT`
-places is split by longer keys: neighbourhoods are cut into short ranges of starts, keyed by the bytes that all strings of
-the range have in common, so equal strings still meet.
+Equal texts, told by 96 bits of hash, are represented by one of them. Equal neighbourhoods of a group are sorted once. An anchor with
+more than `HOT` places does not go to one group: its neighbourhoods are cut into short ranges of starts, equal ranges are counted
+before they are shuffled, and the strings of the different ones are counted by hash; the verdict is joined back to the places.
 
 Defined results: null text is empty; texts under LENGTH bytes lose nothing; very long texts are hashed in overlapping
-blocks; repeated rows and ids are rows of their own (equal rows are equal texts); rows with a null doc_id are left as
-they are and don't count as places; extra columns don't matter; an empty table gives an empty result.
+blocks; null and repeated ids and repeated rows are rows of their own (equal rows are equal texts); extra columns don't matter; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_slices, byte_texts, materialize, read_table
+from .common import bounded_slices, byte_texts, discard, materialize, read_table, release
 
 LENGTH, GRAM = 200, 32
 PLACES = LENGTH - GRAM + 1
@@ -193,63 +192,54 @@ def runs(flags: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(edge[::2].tolist(), edge[1::2].tolist()))
 
 
-#: A text among rows of one doc_id is told by its CRC; it travels in place of the whole key.
-ORIGIN = "doc_id {id}, tag long"
-#: Most ids that are broadcast to leave out copies; more are joined by shuffle.
+#: A text is told by two hashes.
+TEXT = ["key", "tag"]
+ORIGIN = "key long, tag long"
+#: Most texts that are told apart by a broadcast of their hashes; more are joined by shuffle.
 BROADCAST_IDS = 500_000
 
 
-def _anchored(docs: DataFrame) -> DataFrame:
-    kind = docs.schema["doc_id"].dataType.simpleString()
+def _anchored(texts: DataFrame) -> DataFrame:
+    """(key, tag, anchors) of (key, tag, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in bounded_slices(batches, "text"):
-            texts = [t or b"" for t in byte_texts(part, "text")]
-            cols = [anchors(t) for t in texts]
+            cols = [anchors(t or b"") for t in byte_texts(part, "text")]
             offsets = pa.array(np.cumsum([0, *(len(c[0]) for c in cols)]), pa.int32())
             h, first, last, times = (np.concatenate(x) for x in zip(*cols))
             flat = pa.StructArray.from_arrays([pa.array(h.view(np.int64)), pa.array(first), pa.array(last), pa.array(times)], ["anchor", "first", "last", "times"])
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([zlib.crc32(t) for t in texts], pa.int64()), pa.array([hashlib.md5(t).digest() for t in texts], pa.binary()), pa.array([len(t) for t in texts], pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "tag", "key", "n_bytes", "anchors"])
+            yield pa.RecordBatch.from_arrays([part.column("key"), part.column("tag"), pa.ListArray.from_arrays(offsets, flat)], ["key", "tag", "anchors"])
+        release()
 
-    return docs.select("doc_id", "text").mapInArrow(run, ORIGIN.format(id=kind) + ", key binary, n_bytes long, anchors array<struct<anchor: bigint, first: bigint, last: bigint, times: bigint>>")
+    return texts.select("key", "tag", "text").mapInArrow(run, ORIGIN + ", anchors array<struct<anchor: bigint, first: bigint, last: bigint, times: bigint>>")
 
 
-def split_piece(t: bytes, anchor: int, lo: int, last: int) -> list[tuple[int, int, bytes]]:
-    """(key, start, piece) of the short ranges of a hot anchor's strings. A string belongs to the first place of the anchor in it
-    and to its distance from there, so equal strings have equal ranges, and share the bytes that make the key."""
+def split_piece(t: bytes, anchor: int, lo: int, last: int) -> list[tuple[int, bytes]]:
+    """(start, range) of the short ranges of an anchor's strings. A string belongs to the first place of the anchor in it and to its
+    distance from there, so that most equal strings lie in equal ranges."""
     h = gram_hashes(np.frombuffer(t, np.uint8, last + LENGTH - lo, lo), GRAM).view(np.int64)
     places = np.flatnonzero(h == anchor) + lo
     starts = np.arange(lo, last + 1)
     place = places[np.searchsorted(places, starts)]
     step = (place - starts) // RANGE
     cut = np.flatnonzero((place[1:] != place[:-1]) | (step[1:] != step[:-1])) + 1
-    out = []
-    for a, b in zip([0, *cut.tolist()], [*cut.tolist(), len(starts)]):
-        left, right, end = int(starts[a]), int(starts[b - 1]), int(place[a] - step[a] * RANGE)
-        # these bytes lie in every string of the range; they never pass the text's end, as left + LENGTH doesn't
-        core = t[end : end - RANGE + 1 + LENGTH]
-        digest = hashlib.blake2b(core, digest_size=8, salt=int(step[a]).to_bytes(8, "big")).digest()
-        out.append((int.from_bytes(digest, "big", signed=True), left, t[left : right + LENGTH]))
-    return out
+    return [(int(starts[a]), t[int(starts[a]) : int(starts[b - 1]) + LENGTH]) for a, b in zip([0, *cut.tolist()], [*cut.tolist(), len(starts)])]
 
 
-def _neighbourhoods(found: DataFrame) -> DataFrame:
-    """(group, doc_id, tag, start, piece) around each repeated anchor of (doc_id, tag, text, hits)."""
-    kind = found.schema["doc_id"].dataType.simpleString()
+def _neighbourhoods(found: DataFrame, hot: bool) -> DataFrame:
+    """(group, key, tag, start, piece) around each anchor of (key, tag, text, hits): whole, or in short ranges."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["group", "doc_id", "tag", "start", "piece"]
-        kinds = None
+        names = ["group", "key", "tag", "start", "piece"]
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
         for part in bounded_slices(batches, "text", 1 << 20):
-            kinds = kinds or (pa.int64(), part.column("doc_id").type, pa.int64(), pa.int64(), pa.binary())
             out: list[list] = [[] for _ in names]
             held = 0
-            for doc, tag, t, hits in zip(part.column("doc_id").to_pylist(), part.column("tag").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
+            for key, tag, t, hits in zip(part.column("key").to_pylist(), part.column("tag").to_pylist(), byte_texts(part, "text"), part.column("hits").to_pylist()):
                 for hit in hits:
                     lo, last = hit["first"], hit["last"]
-                    rows = [(hit["anchor"], lo, t[lo : last + LENGTH])] if hit["many"] <= HOT else split_piece(t, hit["anchor"], lo, last)
-                    for group_, start, piece in rows:
-                        for col, x in zip(out, (group_, doc, tag, start, piece)):
+                    for start, piece in split_piece(t, hit["anchor"], lo, last) if hot else [(lo, t[lo : last + LENGTH])]:
+                        for col, x in zip(out, (hit["anchor"], key, tag, start, piece)):
                             col.append(x)
                         held += len(piece)
                 if held > 4 << 20:
@@ -257,16 +247,40 @@ def _neighbourhoods(found: DataFrame) -> DataFrame:
                     out, held = [[] for _ in names], 0
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], names)
 
-    return found.mapInArrow(run, "group long, " + ORIGIN.format(id=kind) + ", start long, piece binary")
+    return found.mapInArrow(run, "group long, " + ORIGIN + ", start long, piece binary")
+
+
+def _hot_marks(ranges: DataFrame) -> DataFrame:
+    """(key, tag, lo, hi) of repeated bytes from the short ranges of hot anchors. No group is gathered: ranges are counted by content,
+    then strings by hash, both combined before the shuffle."""
+    told = [F.xxhash64("piece").alias("p1"), F.crc32("piece").alias("p2")]
+    kinds = materialize(ranges.groupBy("piece").agg(F.count("*").alias("c")).select(*told, "piece", "c"), "ranges")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ["p1", "p2", "c", "at", "s1", "s2"]
+        for part in bounded_slices(batches, "piece"):
+            out: list[list] = [[] for _ in names]
+            for p1, p2, c, piece in zip(*(part.column(n).to_pylist() for n in ("p1", "p2", "c", "piece"))):
+                for at in range(len(piece) - LENGTH + 1):
+                    digest = hashlib.blake2b(piece[at : at + LENGTH], digest_size=16).digest()
+                    for col, x in zip(out, (p1, p2, c, at, int.from_bytes(digest[:8], "big", signed=True), int.from_bytes(digest[8:], "big", signed=True))):
+                        col.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names)
+
+    strings = materialize(kinds.mapInArrow(run, "p1 long, p2 long, c long, at long, s1 long, s2 long"), "strings")
+    twice = strings.groupBy("s1", "s2").agg(F.sum("c").alias("n")).where("n > 1").select("s1", "s2")
+    # the strings of a range overlap, so their union is one stretch
+    verdict = strings.join(twice, ["s1", "s2"]).groupBy("p1", "p2").agg(F.min("at").alias("a"), (F.max("at") + LENGTH).alias("b"))
+    places = ranges.select("key", "tag", "start", *told)
+    return places.join(verdict, ["p1", "p2"]).select("key", "tag", (F.col("start") + F.col("a")).alias("lo"), (F.col("start") + F.col("b")).alias("hi"))
 
 
 def _repeats(pieces: DataFrame) -> DataFrame:
-    """(doc_id, tag, lo, hi) of repeated bytes, from pieces that lie sorted by group in each partition."""
-    kind = pieces.schema["doc_id"].dataType.simpleString()
+    """(key, tag, lo, hi) of repeated bytes, from pieces that lie sorted by group in each partition."""
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds = None
-        groups: list[dict[bytes, dict[tuple, None]]] = []  # of each group: piece -> (doc_id, tag, start) of its places
+        groups: list[dict[bytes, dict[tuple, None]]] = []  # of each group: piece -> (key, tag, start) of its places
         held, last = 0, None
 
         def flush() -> pa.RecordBatch:
@@ -285,11 +299,10 @@ def _repeats(pieces: DataFrame) -> DataFrame:
                 out += [(doc, tag, start + lo, start + hi) for doc, tag, start in at for lo, hi in spans]
             groups, held = [], 0
             cols = list(zip(*out)) if out else [(), (), (), ()]
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["doc_id", "tag", "lo", "hi"])
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["key", "tag", "lo", "hi"])
 
         for part in batches:
-            kinds = kinds or (part.column("doc_id").type, pa.int64(), pa.int64(), pa.int64())
-            for group, doc, tag, start, piece in zip(*(part.column(c).to_pylist() for c in ("group", "doc_id", "tag", "start", "piece"))):
+            for group, doc, tag, start, piece in zip(*(part.column(c).to_pylist() for c in ("group", "key", "tag", "start", "piece"))):
                 if group != last or not groups:
                     if held > STRETCH:
                         yield flush()
@@ -302,7 +315,7 @@ def _repeats(pieces: DataFrame) -> DataFrame:
         if groups:
             yield flush()
 
-    return pieces.mapInArrow(run, ORIGIN.format(id=kind) + ", lo long, hi long")
+    return pieces.mapInArrow(run, ORIGIN + ", lo long, hi long")
 
 
 def _cut(rows: DataFrame) -> DataFrame:
@@ -328,25 +341,50 @@ def _cut(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, f"doc_id {kind}, n_bytes long, kept binary, spans array<struct<first: bigint, end: bigint>>")
 
 
+def _told(keys: DataFrame) -> tuple[DataFrame, bool]:
+    """The keys, to be broadcast if they are few, and whether they are."""
+    few = keys.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    return (F.broadcast(keys) if few else keys), few
+
+
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, kept (the remaining bytes), spans (removed runs) of every row of docs (doc_id, text)."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    texts = docs.select("doc_id", F.crc32(text.cast("binary")).alias("tag"), text.alias("text"))
-    known = materialize(_anchored(docs), "anchors")
-    groups = known.groupBy("key").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies"))
-    again = known.select("doc_id", "key").join(groups.where("copies > 1").select("key", "first"), "key").where("doc_id != first")
-    again = materialize(again.select("doc_id", "key").distinct(), "copies")
-    few = again.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    places = known.join(F.broadcast(again) if few else again, ["doc_id", "key"], "left_anti").select("doc_id", "tag", F.inline("anchors"))
-    counts = places.groupBy("anchor").agg(F.sum("times").alias("many")).where("many > 1")
-    hits = places.join(counts, "anchor").groupBy("doc_id", "tag").agg(F.collect_set(F.struct("anchor", "first", "last", "many")).alias("hits"))
-    pieces = _neighbourhoods(texts.join(hits, ["doc_id", "tag"]).select("doc_id", "tag", "text", "hits"))
-    sorted_ = pieces.repartition("group").sortWithinPartitions("group")
-    copies = known.where(F.col("n_bytes") >= LENGTH).join(groups.where("copies > 1").select("key"), "key", "left_semi")
-    marks = _repeats(sorted_).union(copies.select("doc_id", "tag", F.lit(0).cast("long"), "n_bytes"))
-    by_text = marks.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("lo", "hi")).alias("marks"))
-    joined = texts.join(by_text, ["doc_id", "tag"], "left").select("doc_id", "text", "marks")
-    return _cut(joined)
+    rows = docs.select("doc_id", F.xxhash64(text).alias("key"), F.crc32(text.cast("binary")).alias("tag"), text.alias("text"))
+    copied = materialize(rows.groupBy("key", "tag").agg(F.count("*").alias("c")).where("c > 1").select("key", "tag"), "copied")
+    told, _ = _told(copied)
+    single = rows.join(told, TEXT, "left_anti")
+    # one text of each group of copies
+    group = materialize(rows.where(F.octet_length("text") >= LENGTH).join(told, TEXT, "left_semi").groupBy("key", "tag").agg(F.first("text").alias("text")), "group")
+    texts = single.select("key", "tag", "text").union(group.select("key", "tag", "text"))
+    known = materialize(_anchored(texts), "anchors")
+    places = known.select("key", "tag", F.inline("anchors"))
+    counts = materialize(places.groupBy("anchor").agg(F.sum("times").alias("many")).where("many > 1"), "counts")
+
+    def found(some: DataFrame) -> DataFrame:
+        """The texts that hold some of the repeated anchors, with these."""
+        hits = materialize(places.join(some, "anchor").groupBy("key", "tag").agg(F.collect_set(F.struct("anchor", "first", "last")).alias("hits")), "hits")
+        keys, few = _told(hits.select("key", "tag"))
+        return (texts.join(keys, TEXT, "left_semi") if few else texts).join(hits, TEXT).select("key", "tag", "text", "hits")
+
+    cold = _neighbourhoods(found(counts.where(F.col("many") <= HOT).select("anchor")), False)
+    marks = _repeats(cold.repartition("group").sortWithinPartitions("group"))
+    hot = counts.where(F.col("many") > HOT).select("anchor")
+    if not hot.isEmpty():
+        marks = marks.union(_hot_marks(materialize(_neighbourhoods(found(hot), True).drop("group"), "pieces")))
+    marks = materialize(marks.groupBy("key", "tag").agg(F.collect_set(F.struct("lo", "hi")).alias("marks")), "marks")
+    discard(known, counts)
+    none = F.array().cast("array<struct<first: bigint, end: bigint>>")
+    size = F.octet_length("text").cast("long")
+    whole = size >= LENGTH
+    again = rows.join(told, TEXT, "left_semi").select("doc_id", size.alias("n_bytes"), F.when(whole, F.lit(b"")).otherwise(F.col("text").cast("binary")).alias("kept"), F.when(whole, F.array(F.struct(F.lit(0).cast("long").alias("first"), size.alias("end")))).otherwise(none).alias("spans"))
+    keys, few = _told(marks.select("key", "tag"))
+    if not few:
+        return _cut(single.join(marks, TEXT, "left").select("doc_id", "text", "marks")).union(again)
+    # texts without a mark are not shuffled
+    clean = single.join(keys, TEXT, "left_anti").select("doc_id", size.alias("n_bytes"), F.col("text").cast("binary").alias("kept"), none.alias("spans"))
+    marked = single.join(keys, TEXT, "left_semi").join(marks, TEXT).select("doc_id", "text", "marks")
+    return _cut(marked).union(clean).union(again)
 
 
 def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

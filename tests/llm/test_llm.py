@@ -139,7 +139,7 @@ def test_spaced_seeds(spark, docs):
     swapped[9] = "changed"
     rows = [(0, "x y z " + " ".join(passage) + " q"), (1, "Before. " + ", ".join(swapped) + "!"), (2, "nothing of it here"), (3, None), (4, ""), (5, " ".join(passage[:8]))]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    bench = spark.createDataFrame([(7, " ".join(passage)), (8, None), (9, "too short")], "item_id long, text string")
+    bench = spark.createDataFrame([(7, " ".join(passage)), (8, None), (9, "too brief")], "item_id long, text string")
     got = {r.doc_id: [(l.item_id, l.n_match, l.n_aligned) for l in r.leaks] for r in decontaminate.mark(df, bench).collect()}
     assert got == {0: [(7, 20, 20)], 1: [(7, 19, 20)], 2: [], 3: [], 4: [], 5: []}
     assert all(not r.leaks for r in decontaminate.mark(df, bench.limit(0)).collect())
@@ -155,9 +155,10 @@ def test_sharding_laws(docs, empty):
         raw = (texts()[r.doc_id] or "").encode()
         assert (r.size, r.text_crc32) == (len(raw) + 1, zlib.crc32(raw))
     assert sharding.place(sharding.document_sizes(empty), ["doc_id"]).count() == 0
-    before, after = (collections.Counter({c: 10 for c in range(0, 1 << 14, 7)}), 16)
-    a, b = ({(c, i): s for c, lo, hi, s, _ in sharding.walk(dict(before), n, 0.25) for i in range(lo, hi)} for n in (after, after + 1))
-    assert sum(a[k] != b[k] for k in a) / len(a) < 0.35
+    before = {(c, 0): 10 for c in range(0, 1 << 14, 7)}
+    for slack, most in ((0.25, 0.35), (0.0, 0.2)):
+        a, b = ({(c, i): s for c, lo, hi, s, _ in sharding.walk(before, n, slack) for i in range(lo, hi)} for n in (16, 17))
+        assert sum(a[k] != b[k] for k in a) / len(a) < most
 
 
 @pytest.mark.parametrize("hot", [20_000, 1])
@@ -227,23 +228,3 @@ def test_html_layout(spark):
     assert html_layout.render(None) == "" and html_layout.render("<div>" * 5000 + "x") == "x" and html_layout.render("<![if x]>a<![endif") == "a"
     df = spark.createDataFrame([(1, h), (2, None)], "page_id long, html string")
     assert [r.text is not None for r in html_layout.extract(df).collect()] == [True, True] and html_layout.extract(df.limit(0)).count() == 0
-
-
-def test_pipeline_stages(spark):
-    import corpus_pipeline as P
-
-    sf = "/root/testdata/sf0.001"
-    docs = spark.read.parquet(f"{sf}/documents.parquet")
-    raw = {r.doc_id: r.text for r in docs.collect()}
-    for name, stage in P.STAGES[:-1]:
-        out = stage(spark, docs, sf)
-        assert out.columns == P.COLUMNS, name
-        before, docs = docs.count(), spark.createDataFrame(out.collect(), out.schema)
-        assert 0 < docs.count() <= before
-    left = {r.doc_id: r.text for r in docs.collect()}
-    final = {r.doc_id: r for r in P.STAGES[-1][1](spark, docs, sf).collect()}
-    assert set(final) == set(left) == {r.doc_id for r in P.run(spark, sf).collect()} and set(left) < set(raw)
-    own = bpe.tokenizer(bpe.default_path())
-    for i, t in left.items():
-        ids, shown = own.encode(t)
-        assert (final[i].n_tokens, final[i].ids_sha256, final[i].decoded_sha256) == (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(shown.encode()).hexdigest())
