@@ -3,6 +3,10 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and read again as the next one's docs.
 All but the last return the columns of documents (doc_id, text, lang, source, n_chars); further columns of the input are
 dropped. Where a stage changes a text, n_chars follows it.
+
+Defined results: the quality stage rejects null, empty and short texts; the other stages pass null and empty texts on (their ids are
+empty). Rows with null ids are in no near-duplicate group and stay; rows of one repeated id stay or go together in that stage and are
+judged row by row in the others; repeated rows are alike. Empty tables give empty tables. A long text is taken whole by all.
 """
 
 from __future__ import annotations
@@ -16,6 +20,8 @@ from mendline.llm.common import materialize, read_table
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: Near-duplicate stage: words of a shingle and least similarity in percent.
 SHINGLE_WORDS, SIMILARITY = 5, 80
+#: Decontamination: benchmark items of fewer words stand in too many clean texts to tell anything.
+LEAST_ITEM_WORDS = 3
 
 
 def with_text(docs: DataFrame, text: str) -> DataFrame:
@@ -37,13 +43,13 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a verified benchmark passage go."""
-    marked = decontaminate.mark(docs.select(*COLUMNS), read_table(spark, sf_dir, "benchmark"))
+    marked = decontaminate.mark(docs.select(*COLUMNS), read_table(spark, sf_dir, "benchmark"), least_words=LEAST_ITEM_WORDS)
     return marked.where(F.size("leaks") == 0).select(*COLUMNS)
 
 
 def pii_pseudonyms(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data are replaced by pseudonyms of their format."""
-    return with_text(pii.pseudonymize(docs.select(*COLUMNS)), "text")
+    return with_text(pii.pseudonymize(docs.select(*COLUMNS), key=pii.session_key(spark)), "text")
 
 
 def bpe_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
