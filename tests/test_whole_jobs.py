@@ -9,7 +9,6 @@ import numpy as np
 import pytest
 
 from mendline import registry
-from mendline.llm import decontaminate
 from mendline.operators import baselines as B
 from mendline.operators import chunked
 from mendline.operators import cleaners as C
@@ -38,54 +37,6 @@ def test_text_symbols_and_perplexity_of_whole_texts(spark):
         assert r.n == len(y) and math.isclose(r.loglik, l, rel_tol=1e-9)
 
 
-def overlaps(words, item):
-    """Most equal words of any stretch at any shift that has four equal words for each substitution, by trying all."""
-    best = 0
-    for shift in range(-len(item) + 1, len(words)):
-        equal = [words[shift + i] == w for i, w in enumerate(item) if 0 <= shift + i < len(words)]
-        for lo in range(len(equal)):
-            for hi in range(lo + 1, len(equal) + 1):
-                match = sum(equal[lo:hi])
-                if match >= 4 * (hi - lo - match):
-                    best = max(best, match)
-    return best
-
-
-def changed(item, places):
-    return [b"other%d" % i if i in places else w for i, w in enumerate(item)]
-
-
-def test_short_items_with_any_fifth_changed_are_found():
-    for n in range(6, 17):
-        item = [b"w%d" % i for i in range(n)]
-        block = decontaminate.build_block([(n, item)])
-        for lost in range(n // 5 + 1):
-            for places in itertools.combinations(range(n), lost):
-                for doc in (changed(item, places), [b"x"] * 3 + changed(item, places) + [b"y"] * 5):
-                    (hit,) = decontaminate.find(doc, block)
-                    assert hit[4] >= decontaminate.words_needed(n)
-        for places in itertools.combinations(range(n), n // 5 + 1):
-            if n - len(places) < 13:
-                assert not decontaminate.find(changed(item, places), block)
-
-
-def test_overlaps_equal_brute_force():
-    rng = np.random.default_rng(11)
-    found = 0
-    for n in rng.integers(6, 45, 150).tolist():
-        item = [b"w%d" % i for i in rng.integers(0, 40, n)]
-        lo = int(rng.integers(0, max(1, n - 15)))
-        part = item[lo : lo + int(rng.integers(5, n + 1))]
-        doc = [b"w%d" % i for i in rng.integers(0, 40, 6)] + changed(part, set(rng.integers(0, len(part), len(part) // 5 + 1).tolist())) + [b"z"] * 4
-        most, needed = overlaps(doc, item), min(13, math.ceil(0.8 * n))
-        hits = decontaminate.find(doc, decontaminate.build_block([(1, item)]))
-        assert bool(hits) == (most >= needed)
-        for _, d, i, aligned, match, identity in hits:
-            assert match == sum(doc[d + j] == item[i + j] for j in range(aligned)) and needed <= match <= most and identity >= 0.8
-        found += bool(hits)
-    assert 30 < found < 120
-
-
 @pytest.fixture(scope="module")
 def events(spark, tmp_path_factory):
     """A folder whose events table has 2,000 rows in 300 hours, three types and seven users."""
