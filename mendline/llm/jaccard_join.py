@@ -5,8 +5,8 @@ the ratio t and an overlap of at least o = ceil(t |x| / 100) with x. Tokens have
 hash). Rare tokens form a class that is indexed one by one; frequent ones are dealt into classes that are indexed by pairs of
 tokens of the same class.
 
-* A set with enough rare tokens writes the first |x| - o + 1 + e of them, e = |x| - o: at most |x| - o are missing from a similar
-  set, so e + 1 or more are shared. Sets that share fewer with all others are out before any pair is made, and of the others the
+* A set with enough rare tokens writes the first |x| - o + 1 + e of them, e = half of |x| - o: at most |x| - o are missing from a
+  similar set, so e + 1 or more are shared. Sets that share fewer with all others are out before any pair is made, and of the others the
   e most common tokens (by their true counts among these) are not looked up: of e + 1 shared ones, the rarest is kept by both.
 * Any other set writes all its rare tokens and, if these are fewer than |x| - o + 1, extends its prefix into the frequent ones
   until its tokens, but for one of each frequent class, reach that number: then two such sets share a rare token or a pair. How
@@ -47,6 +47,8 @@ BITS, CHUNK_BITS = 22, 16
 SKETCH, ALIKE = 8, 5
 #: Tokens of one part of the rare tokens, and most parts that one pass deals out.
 PART_TOKENS, FAN_OUT = 1 << 19, 1 << 10
+#: Cells of the sketches that tell sets apart before they are compared (a multiple of 64).
+PARITY = 1024
 #: Pairs of one head that are verified by one task.
 PAIRS = 1000
 #: Most ids that are broadcast to pick texts (8 MB); more are joined by shuffle.
@@ -96,6 +98,11 @@ def needed(n: int, t: int) -> int:
     return n - -(-t * n // 100) + 1
 
 
+def extra(n: int, t: int) -> int:
+    """Tokens that are written beyond the needed ones."""
+    return needed(n, t) // 2
+
+
 def classes_of_band(band: int, t: int) -> int:
     return max(1, (1 << band) * (100 - t) // 300)
 
@@ -125,19 +132,19 @@ def signatures(s: np.ndarray, flags: np.ndarray, t: int) -> tuple[np.ndarray, np
     tokens are in any partner; else all rare tokens are given, and -must is their number. drop: more than so many of the rare
     tokens are shared with any partner, so that the most common ones, so many, need not be looked up."""
     n = len(s)
+    least = -(-t * n // 100)  # of a partner
     is_frequent = flags[(s >> np.uint64(64 - BITS)).astype(np.int64)]
     rare, frequent, need = s[~is_frequent], s[is_frequent], needed(n, t)
-    full = 2 * need - 1
+    full = need + extra(n, t)
     if len(rare) >= full:
-        # a partner is no smaller than ceil(t n / 100), and e grows with the size
-        must = needed(-(-t * n // 100), t)
-        return rare[:full], frequent[:0], must, must - 1
+        # e grows with the size, so the smallest partner tells
+        return rare[:full], frequent[:0], extra(least, t) + 1, extra(least, t)
     pairs, short, band = [frequent[:0]], need - len(rare), n.bit_length() - 1
     if short > 0:
         pairs.append(band_pairs(frequent, short, band, t))
         if 100 * n >= t << (band + 1):
             pairs.append(band_pairs(frequent, short, band + 1, t))
-    drop = max(0, min(len(rare) - need + 1, needed(-(-t * n // 100), t)) - 1)
+    drop = max(0, min(len(rare) - need, extra(least, t)))
     return rare, np.concatenate(pairs), -len(rare), drop
 
 
@@ -197,50 +204,50 @@ def unpack(blob: bytes, kind: type, n: int) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view(kind).reshape(-1)
 
 
-BLOCK = {"part": "int", "m": "int", "sigs": "binary", "nodes": "binary", "comps": "binary", "sizes": "binary", "musts": "binary", "drops": "binary"}
-#: Columns of a block behind `sigs`, with their kinds. Components travel as differences to the node, which mostly are zero.
-NUMBERS = (np.int64, np.int64, np.int32, np.int32, np.int32)
+BLOCK = {"part": "int", "m": "int", "sigs": "binary", "nodes": "binary", "comps": "binary"}
 
 
 def blocks_of(columns: list[np.ndarray], shift: int, base: int, parts: int) -> list[dict]:
-    """Compressed blocks of (sigs, nodes, comps, sizes, musts, drops), by the part `sigs >> shift`, which runs from base."""
+    """Compressed blocks of (sigs, nodes, comps), by the part `sigs >> shift`, which runs from base. Nodes travel as differences to the
+    least one, components as differences to the node, which mostly are zero."""
     order = np.argsort(columns[0], kind="stable")
-    sigs, *rest = (c[order] for c in columns)
-    edges = np.searchsorted((sigs >> np.uint64(shift)).astype(np.int64) if shift < 64 else np.zeros(len(sigs), np.int64), np.arange(base, base + parts + 1))
-    rest[1] = rest[1] - rest[0]
+    sigs, nodes, comps = (c[order] for c in columns)
+    edges = np.searchsorted((sigs >> np.uint64(shift)).astype(np.int64), np.arange(base, base + parts + 1))
     out = []
     for r in np.flatnonzero(np.diff(edges)).tolist():
         at = slice(edges[r], edges[r + 1])
+        low = np.array([nodes[at].min()])
         # 48 bits of a token are enough to find candidates
         steps = np.diff(sigs[at] >> np.uint64(16), prepend=np.uint64(0))
-        out.append(dict(zip(BLOCK, (base + r, int(edges[r + 1] - edges[r]), pack(steps), *(pack(c[at]) for c in rest)))))
+        out.append(dict(zip(BLOCK, (base + r, int(edges[r + 1] - edges[r]), pack(steps), pack(np.concatenate([low, nodes[at] - low])), pack(comps[at] - nodes[at])))))
     return out
 
 
 def unblocked(block: dict) -> list[np.ndarray]:
     """The columns of a block; sigs have 48 bits."""
     m = block["m"]
-    nodes, comps, *numbers = (unpack(block[c], kind, m) for c, kind in zip(list(BLOCK)[3:], NUMBERS))
-    return [np.cumsum(unpack(block["sigs"], np.uint64, m)), nodes, comps + nodes, *numbers]
+    nodes = unpack(block["nodes"], np.int64, m + 1)
+    nodes = nodes[1:] + nodes[0]
+    return [np.cumsum(unpack(block["sigs"], np.uint64, m)), nodes, unpack(block["comps"], np.int64, m) + nodes]
 
 
 def _signed(docs: DataFrame, k: int, t: int, flags, bits: int) -> DataFrame:
-    """Rows of two kinds from docs (doc_id, text, comp): blocks of rare tokens by their first `bits` bits, and documents' pairs
-    (node, comp, n, must, pairs)."""
-    names = [*BLOCK, "node", "comp", "n", "must", "pairs"]
-    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 6, pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
+    """Rows of two kinds from docs (doc_id, text, comp): blocks of rare tokens by their first `bits` bits, and a row for each document
+    (node, comp, n, must, drop, pairs)."""
+    names = [*BLOCK, "node", "comp", "n", "must", "drop", "pairs"]
+    kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 3, pa.int64(), pa.int64(), *[pa.int32()] * 3, pa.list_(pa.int64()))
 
     def rows(values: list[dict]) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array([v.get(c) for v in values], kind) for c, kind in zip(names, kinds)], names)
 
     def blocks(held: list[tuple]) -> list[dict]:
         counts = [len(h[0]) for h in held]
-        return blocks_of([np.concatenate([h[0] for h in held]), *(np.repeat(np.array([h[i + 1] for h in held], kind), counts) for i, kind in enumerate(NUMBERS))], 64 - bits, 0, 1 << bits)
+        return blocks_of([np.concatenate([h[0] for h in held]), *(np.repeat(np.array([h[i] for h in held], np.int64), counts) for i in (1, 2))], 64 - bits, 0, 1 << bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, many = [], 0
         for part in bounded_slices(batches, "text"):
-            paired = []
+            told = []
             for doc, text, comp in zip(part.column("doc_id").to_pylist(), byte_texts(part, "text"), part.column("comp").to_pylist()):
                 s = shingle_set(text, k)
                 if doc is None or not len(s):
@@ -248,20 +255,19 @@ def _signed(docs: DataFrame, k: int, t: int, flags, bits: int) -> DataFrame:
                 rare, pairs, must, drop = signatures(s, flags.value, t)
                 comp = doc if comp is None else comp
                 if len(rare):
-                    held.append((rare, doc, comp, len(s), must, drop))
+                    held.append((rare, doc, comp))
                     many += len(rare)
-                if len(pairs):
-                    paired.append({"node": doc, "comp": comp, "n": len(s), "must": must, "pairs": np.unique(pairs).view(np.int64)})
+                told.append({"node": doc, "comp": comp, "n": len(s), "must": must, "drop": drop, "pairs": np.unique(pairs).view(np.int64) if len(pairs) else None})
                 if many > 400_000:
                     yield from (rows([b]) for b in blocks(held))
                     held, many = [], 0
-            if paired:
-                yield rows(paired)
+            if told:
+                yield rows(told)
         if held:
             yield from (rows([b]) for b in blocks(held))
         release(_WORDS)
 
-    schema = ", ".join(f"{c} {kind}" for c, kind in BLOCK.items()) + ", node long, comp long, n int, must int, pairs array<bigint>"
+    schema = ", ".join(f"{c} {kind}" for c, kind in BLOCK.items()) + ", node long, comp long, n int, must int, drop int, pairs array<bigint>"
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "comp").mapInArrow(run, schema)
 
 
@@ -294,7 +300,7 @@ def _dealt_again(blocks: DataFrame, bits: int, more: int) -> DataFrame:
 
 
 def _shared_tokens(signed: DataFrame, bits: list[int]) -> DataFrame:
-    """(sig, node, comp, n, must, drop, m) of the rare tokens that nodes of two components or more have; m: how many nodes. `bits`: by
+    """(sig, node, comp, m) of the rare tokens that nodes of two components or more have; m: how many nodes. `bits`: by
     which the tokens are dealt out, pass by pass."""
 
     def merged(held: list[list[np.ndarray]]) -> pa.RecordBatch:
@@ -307,7 +313,7 @@ def _shared_tokens(signed: DataFrame, bits: list[int]) -> DataFrame:
         size = np.diff(np.append(first, len(sigs)))
         mixed = np.repeat(np.minimum.reduceat(rest[1], first) != np.maximum.reduceat(rest[1], first), size)
         m = np.repeat(size, size)
-        return pa.RecordBatch.from_arrays([pa.array(x[mixed]) for x in (sigs.view(np.int64), *rest, m.astype(np.int32))], ["sig", "node", "comp", "n", "must", "drop", "m"])
+        return pa.RecordBatch.from_arrays([pa.array(x[mixed]) for x in (sigs.view(np.int64), *rest, m.astype(np.int32))], ["sig", "node", "comp", "m"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, now = [], None
@@ -324,7 +330,7 @@ def _shared_tokens(signed: DataFrame, bits: list[int]) -> DataFrame:
     blocks, have = signed.where("part is not null").select(*BLOCK), bits[0]
     for more in bits[1:]:
         blocks, have = _dealt_again(blocks, have, more), have + more
-    return blocks.repartition(1 << have, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, comp long, n int, must int, drop int, m int")
+    return blocks.repartition(1 << have, "part").sortWithinPartitions("part").mapInArrow(run, "sig long, node long, comp long, m int")
 
 
 def _picked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
@@ -398,9 +404,10 @@ def _buckets(signed: DataFrame, bits: list[int]) -> DataFrame:
     alone: the other tokens. The head is the x with the fewest tokens of its own."""
     shared = materialize(_shared_tokens(signed, bits), "shared")
     counts = shared.groupBy("node").agg(F.count("*").alias("c"))
+    told = signed.where("part is null").select("node", "n", "must", "drop")
     of_node = Window.partitionBy("node")
     common = F.row_number().over(of_node.orderBy("m", "sig"))
-    ranked = shared.withColumn("c", F.count("*").over(of_node)).where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
+    ranked = shared.join(told, "node").withColumn("c", F.count("*").over(of_node)).where(F.col("c") >= F.col("must")).withColumn("place", common).where(F.col("place") <= F.col("c") - F.col("drop"))
     pairs = signed.where("part is null").select(F.explode("pairs").alias("sig"), "node", "comp", "n", "must").join(counts, "node", "left")
     entries = ranked.select("sig", "node", "comp", "n", "must", "c").union(pairs.select("sig", "node", "comp", "n", "must", F.coalesce("c", F.lit(0)).alias("c")))
     most = F.when(F.col("must") <= 0, F.col("n") + F.col("must") + F.col("c"))
@@ -427,6 +434,23 @@ def passes(total: int, t: int) -> list[int]:
     return [min(step, bits - at) for at in range(0, bits, step)]
 
 
+def _parities(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
+    """(node, odd) of the given texts: for each of PARITY cells of the hashes whether it holds an odd number of a set's tokens. Two sets
+    differ in at least as many tokens as their cells do."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in bounded_slices(batches, "text", 1 << 20):
+            odd = []
+            for t in byte_texts(part, "text"):
+                cells = np.bincount((shingle_set(t, k) >> np.uint64(20)).astype(np.int64) % PARITY, minlength=PARITY) & 1
+                odd.append(np.packbits(cells.astype(np.uint8)).view(np.int64))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(odd, pa.list_(pa.int64()))], ["node", "odd"])
+        release(_WORDS)
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return _picked(rows, ids, "left_semi").mapInArrow(run, "node long, odd array<bigint>").dropDuplicates(["node"])
+
+
 def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
     spark = docs.sparkSession
@@ -461,11 +485,15 @@ def jaccard_groups(docs: DataFrame, k: int = 3, t: int = 90) -> DataFrame:
     open_ = materialize(open_.select("sig", "node", "x", "component"), "open")
     # a pair is made in the least of its common buckets only, told by the nodes' lists where these are short
     lists = open_.groupBy("node").agg(F.collect_set("sig").alias("all")).where(F.size("all") <= LISTED)
-    listed = materialize(open_.join(lists, "node", "left").drop("node"), "open")
+    odd = _parities(docs, open_.select(F.col("node").alias("doc_id")).distinct(), k)
+    listed = materialize(open_.join(lists, "node", "left").join(odd, "node").drop("node"), "open")
     discard(stars, buckets, open_)
-    other = listed.select(F.col("sig").alias("bucket"), F.col("x").alias("y"), F.col("component").alias("with"), F.col("all").alias("theirs"))
+    other = listed.select(F.col("sig").alias("bucket"), F.col("x").alias("y"), F.col("component").alias("with"), F.col("all").alias("theirs"), F.col("odd").alias("odder"))
     once = F.coalesce(F.col("sig") == F.array_min(F.array_intersect("all", "theirs")), F.lit(True))
-    meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t) & once
+    # at least so many tokens are shared by similar sets, and so many lie in one of them only
+    shared = F.ceil(t * (F.col("x.n") + F.col("y.n")) / (100 + t))
+    apart = F.aggregate(F.zip_with("odd", "odder", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda a, b: a + b)
+    meet = (F.col("x.node") < F.col("y.node")) & (F.col("component") != F.col("with")) & possible("x", "y", t) & once & (apart <= F.col("x.n") + F.col("y.n") - 2 * shared)
     rest = materialize(listed.join(other, (F.col("sig") == F.col("bucket")) & meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct(), "rest")
     if not (more := _verified(rest, docs, k, t)).isEmpty():
         found = components(links.union(more))
