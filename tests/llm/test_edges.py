@@ -445,7 +445,7 @@ def test_pipeline_stages_equal_brute_force(spark, sf):
     from tokenizers import Tokenizer
 
     lib = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    docs = spark.read.parquet(f"{sf}/documents.parquet").withColumnRenamed("n_chars", "n_chars")
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
     seen, texts = [], {r.doc_id: r.text for r in docs.collect()}
     for name, stage in P.STAGES[:-1]:
         out = stage(spark, docs, sf)
@@ -458,7 +458,8 @@ def test_pipeline_stages_equal_brute_force(spark, sf):
     assert set(after) < set(before) and all(set(t.split("\n")) <= set(before[i].split("\n")) for i, t in after.items())
     ws = {i: words(t) for i, t in near[1].items()}
     sets = {i: {tuple(w[j : j + 5]) for j in range(max(1, len(w) - 4))} if w else set() for i, w in ws.items()}
-    assert near[2] == {i: t for i, t in near[1].items() if components(sets, 80)[i] == i}
+    found = components(sets, 80)
+    assert near[2] == {i: t for i, t in near[1].items() if found[i] == i}
     bench = [decontaminate.words_of(r.text.encode()) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     assert leak[2] == {i: t for i, t in leak[1].items() if not any(holds(t, item) for item in bench)} and len(leak[2]) < len(leak[1])
     assert private[2] == {i: plain_pii(t)[0] for i, t in private[1].items()}
