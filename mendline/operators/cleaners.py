@@ -28,7 +28,6 @@ class CleanerConfig:
     reconstruct: str = "lr"  # lr, centroid
     max_rate: float = 0.5
     r_max: int | None = None
-    chunk: int = 1024
     index: str = "grid"
 
     @staticmethod
@@ -78,10 +77,15 @@ def candidates(y: np.ndarray, m: K.Markov, cfg: CleanerConfig, n: int, whole: bo
     the whole curve is asked for."""
     most = max(1, int(cfg.max_rate * n))
     if cfg.optimizer == "global":
-        cap = most if whole else 64
+        # the greedy's budget tells about how far the curve is needed
+        guess = K.select_budget(K.optimize_greedy(y, m, most)[0], n, m.r, m.k, cfg.m)
+        cap = most if whole else guess + guess // 4 + 64
         while True:
             cap = min(cap, most)
-            curve, at = K.optimize_global_chunked(y, m, cap, cfg.chunk)
+            curve, at = K.optimize_global(y, m, cap)
+            if whole and cap == most and len(y) > m.k and m.r > 1:
+                strings = at.all()
+                at = lambda b: strings[b]
             c = K.select_budget(curve, n, m.r, m.k, cfg.m)
             if c < cap or cap == most:
                 return curve, at, c
@@ -93,10 +97,11 @@ def candidates(y: np.ndarray, m: K.Markov, cfg: CleanerConfig, n: int, whole: bo
         curve, steps = K.optimize_greedy(y, m, most)
         flat = [(i, s) for i, _, s, _ in steps]
 
+    places, symbols = np.array([i for i, _ in flat], np.int64), np.array([s for _, s in flat], np.int64)
+
     def at(c: int) -> np.ndarray:
         out = y.copy()
-        for i, s in flat[:c]:
-            out[i] = s
+        out[places[:c]] = symbols[:c]
         return out
 
     return curve, at, K.select_budget(curve, n, m.r, m.k, cfg.m)
@@ -115,14 +120,14 @@ def clean_series(x: np.ndarray, cfg: CleanerConfig, truth: np.ndarray | None = N
         return {"sym": y, "sym_clean": y.copy(), "value": x.copy(), "how": ["keep"] * n, "budget": 0, "r": r, "curve": np.zeros(1)}
     m = K.markov_homomorphic(y, centroids, k, cfg.eps, cfg.index) if cfg.eps > 0 else K.markov(y, r, k)
     curve, at, c = candidates(y, m, cfg, n, cfg.budget != "auto")
-    fits: dict = {}
-    build = lambda b: K.reconstruct(x, y, at(b), breaks, centroids, k, cfg.reconstruct, fits)
     if cfg.budget == "best_rmse":
-        c = min(range(len(curve)), key=lambda b: (rmse(build(b)[0], truth), b))
+        tried = K.Rebuilder(x, y, breaks, centroids, k, cfg.reconstruct)
+        c = min(range(len(curve)), key=lambda b: (rmse(tried.update(at(b)), truth), b))
     elif not isinstance(cfg.budget, str):
         c = min(int(cfg.budget * n) if isinstance(cfg.budget, float) else int(cfg.budget), len(curve) - 1)
-    value, how = build(c)
-    return {"sym": y, "sym_clean": at(c), "value": value, "how": how, "budget": c, "r": r, "curve": curve}
+    built = K.Rebuilder(x, y, breaks, centroids, k, cfg.reconstruct)
+    value = built.update(at(c))
+    return {"sym": y, "sym_clean": at(c).astype(np.int64), "value": value, "how": built.how(), "budget": c, "r": r, "curve": curve}
 
 
 def clean(points: DataFrame, cfg: CleanerConfig) -> DataFrame:
@@ -153,8 +158,8 @@ def budget_curve(points: DataFrame, cfg: CleanerConfig) -> DataFrame:
         want = np.concatenate([np.full(min(cfg.k, len(c)), np.nan), omega[cfg.k :] - omega[: -cfg.k]])
         error = [np.nan] * len(c)
         if "truth" in pdf:
-            fits: dict = {}
-            error = [rmse(K.reconstruct(x, y, at(b), breaks, centroids, cfg.k, cfg.reconstruct, fits)[0], pdf["truth"].to_numpy(float)) for b in c.tolist()]
+            built = K.Rebuilder(x, y, breaks, centroids, cfg.k, cfg.reconstruct)
+            error = [rmse(built.update(at(b)), pdf["truth"].to_numpy(float)) for b in c.tolist()]
         return pd.DataFrame({"series_id": pdf["series_id"].iloc[0], "c": c, "lik": curve, "growth": gain, "expected": want, "rmse": error, "auto": c == auto})
 
     return points.groupBy("series_id").applyInPandas(run, "series_id string, c bigint, lik double, growth double, expected double, rmse double, auto boolean")

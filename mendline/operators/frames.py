@@ -108,15 +108,46 @@ def transition_logp(grams: DataFrame, k: int, r: int) -> DataFrame:
     return joined.select("series_id", "ord", "ctx", (F.col("code") % r).alias("sym"), "code", "cnt", F.ln((F.col("cnt") + 1) / (F.col("below") + r)).alias("logp"))
 
 
+def array_codes(arrays: DataFrame, k: int, r: int) -> DataFrame:
+    """(series_id, ord, code) of every pattern of orders 1..k+1 of (series_id, syms): patterns of a text are known inside its row, so
+    nothing is sorted or shuffled for them. The first pattern of each order comes first."""
+
+    def code_of(j: int):
+        return lambda i: sum((F.get("syms", i + b) * r ** (j - 1 - b) for b in range(j)), F.lit(0).cast("long"))
+
+    out = None
+    for j in range(1, k + 2):
+        starts = F.when(F.size("syms") >= j, F.sequence(F.lit(0), F.size("syms") - j)).otherwise(F.array().cast("array<int>"))
+        one = arrays.select("series_id", F.lit(j).cast("long").alias("ord"), F.posexplode(F.transform(starts, code_of(j))).alias("at", "code"))
+        out = one if out is None else out.union(one)
+    return out
+
+
+def gram_counts_of_arrays(arrays: DataFrame, k: int, r: int) -> DataFrame:
+    """GRAM of symbol arrays: counts are combined before the shuffle."""
+    return array_codes(arrays, k, r).groupBy("series_id", "ord", "code").agg(F.count("*").alias("cnt"))
+
+
+def log_likelihood_of_arrays(arrays: DataFrame, k: int, r: int) -> DataFrame:
+    """log_likelihood() of symbol arrays."""
+    heads = array_codes(arrays, k, r).where((F.col("at") == 0) & (F.col("ord") <= k)).drop("at")
+    sizes = arrays.where(F.size("syms") > 0).groupBy("series_id").agg(F.sum(F.size("syms")).cast("long").alias("n"))
+    return _likelihood(gram_counts_of_arrays(arrays, k, r), heads, sizes, k, r)
+
+
 def log_likelihood(symbols: DataFrame, k: int, r: int) -> DataFrame:
     """series_id, n, loglik, perplexity. Full patterns enter by their counts; only the first k points are joined themselves."""
-    trans = transition_logp(gram_counts(symbols, k, r), k, r)
-    body = trans.where(F.col("ord") == k + 1).groupBy("series_id").agg(F.sum(F.col("cnt") * F.col("logp")).alias("l"))
     head = with_codes(symbols.where(F.col("idx") <= k), k, r)
     code = F.coalesce(*[F.when(F.col("idx") == j, F.col(f"code_{j}")) for j in range(1, k + 1)])
-    heads = head.select("series_id", F.col("idx").alias("ord"), code.alias("code")).join(trans.select("series_id", "ord", "code", "logp"), ["series_id", "ord", "code"])
+    heads = head.select("series_id", F.col("idx").alias("ord"), code.alias("code"))
+    return _likelihood(gram_counts(symbols, k, r), heads, symbols.groupBy("series_id").agg(F.count("*").alias("n")), k, r)
+
+
+def _likelihood(grams: DataFrame, heads: DataFrame, sizes: DataFrame, k: int, r: int) -> DataFrame:
+    trans = transition_logp(grams, k, r)
+    body = trans.where(F.col("ord") == k + 1).groupBy("series_id").agg(F.sum(F.col("cnt") * F.col("logp")).alias("l"))
+    heads = heads.join(trans.select("series_id", "ord", "code", "logp"), ["series_id", "ord", "code"])
     total = body.union(heads.groupBy("series_id").agg(F.sum("logp").alias("l"))).groupBy("series_id").agg(F.sum("l").alias("loglik"))
-    sizes = symbols.groupBy("series_id").agg(F.count("*").alias("n"))
     out = sizes.join(total, "series_id")
     return out.select("series_id", "n", "loglik", F.exp(-F.col("loglik") / F.col("n")).alias("perplexity"))
 

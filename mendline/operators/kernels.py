@@ -5,7 +5,6 @@ from __future__ import annotations
 import hashlib
 import heapq
 import math
-import tempfile
 from dataclasses import dataclass
 
 import numpy as np
@@ -253,12 +252,16 @@ def markov_homomorphic(y: np.ndarray, centroids: np.ndarray, k: int, eps: float,
 
 
 # ---------------------------------------------------------------- optimisers
-def optimize_global(y: np.ndarray, m: Markov, most: int, spill: bool = False) -> tuple[np.ndarray, callable]:
-    """(greatest likelihood with at most c changes for c = 0..most, retrace(c) -> symbols). Exact, over (position, cost, last k).
-    spill: the steps back are written to a temporary file."""
+def optimize_global(y: np.ndarray, m: Markov, most: int) -> tuple[np.ndarray, callable]:
+    """(greatest likelihood with at most c changes for c = 0..most, retrace(c) -> symbols). Exact, over (position, last k, cost).
+
+    Going forward only the greatest likelihoods are kept, and of these one table each `stride` positions. Going back, a stretch is run
+    again from its table, for the costs that it can have spent only; so memory is that of some tables, not of all steps."""
     n, r, k = len(y), m.r, m.k
     if n <= k or r < 2:
         return np.full(most + 1, m.log_likelihood(y) if n else 0.0), lambda c: y.copy()
+    rest = r ** max(k - 1, 0)
+    first = r if k else 1
     start = digits(np.arange(r**k), r, k) if k else np.zeros((1, 0), np.int64)
     cost = (start != y[:k]).sum(1) if k else np.zeros(1, np.int64)
     lik = np.zeros(r**k)
@@ -267,48 +270,83 @@ def optimize_global(y: np.ndarray, m: Markov, most: int, spill: bool = False) ->
         for j in range(i + 1):
             code = code * r + start[:, j]
         lik += m.logp[i][code]
-    slab = np.full((most + 1, r**k), NEG)
+    begin = np.full((r**k, most + 1), NEG)
     fit = cost <= most
-    slab[cost[fit], np.flatnonzero(fit)] = lik[fit]
-    rest = r ** max(k - 1, 0)
-    step = m.logp[k].reshape((r, rest, r) if k else (1, 1, r))
-    shape = (n - k, most + 1, rest * r if k else r)
-    back = np.memmap(tempfile.TemporaryFile(), np.uint8, "w+", shape=shape) if spill else np.empty(shape, np.uint8)
-    for i in range(k, n):
-        cand = slab.reshape(most + 1, -1, rest)[:, :, :, None] + step[None]
-        arg = cand.argmax(1)
-        best = np.take_along_axis(cand, arg[:, None], 1)[:, 0]
+    begin[np.flatnonzero(fit), cost[fit]] = lik[fit]
+    step = m.logp[k].reshape(first, rest, r)
+
+    def ahead(slab: np.ndarray, i: int) -> np.ndarray:
+        """The table behind position i from the one before it: state, cost."""
+        old = slab.reshape(first, rest, 1, -1)
+        best = old[0] + step[0, :, :, None]
+        part = np.empty_like(best)
+        for a in range(1, first):
+            np.add(old[a], step[a, :, :, None], out=part)
+            np.maximum(best, part, out=best)
         new = np.full_like(best, NEG)
-        new[1:] = best[:-1]
-        came = np.zeros_like(arg)
-        came[1:] = arg[:-1]
-        new[:, :, y[i]], came[:, :, y[i]] = best[:, :, y[i]], arg[:, :, y[i]]
-        slab = new.reshape(most + 1, -1) if k else new.reshape(most + 1, r)
-        back[i - k] = came.reshape(most + 1, -1)
-        if not k:
-            slab = slab.max(1, keepdims=True) if i < n - 1 else slab
-    exact = slab.max(1)
+        new[:, :, 1:] = best[:, :, :-1]
+        new[:, y[i]] = best[:, y[i]]
+        out = new.reshape(rest * r, -1)
+        return out if k else out.max(0, keepdims=True)
+
+    stride = max(1, math.isqrt(n - k))
+    tables, slab = [], begin
+    for i in range(k, n):
+        if (i - k) % stride == 0:
+            tables.append(slab)
+        slab = ahead(slab, i)
+    exact = slab.max(0)
     curve = np.maximum.accumulate(exact)
 
     def retrace(c: int) -> np.ndarray:
         c = int(np.flatnonzero(exact[: c + 1] == curve[c])[0])
-        out, state = y.copy(), int(slab[c].argmax())
-        for i in range(n - 1, k - 1, -1):
-            b = state % r
-            drop = int(back[i - k, c, state])
-            out[i] = b
-            c -= int(b != y[i])
-            state = drop * rest + state // r
-        out[:k] = digits(np.array([state]), r, k)[0]
+        out, state = y.copy(), int(slab[:, c].argmax())
+        for s in range(len(tables) - 1, -1, -1):
+            lo, hi = k + s * stride, min(n, k + (s + 1) * stride)
+            base = max(0, c - (hi - lo))
+            seen = [tables[s][:, base : c + 1]]
+            for i in range(lo, hi - 1):
+                seen.append(ahead(seen[-1], i))
+            for i in range(hi - 1, lo - 1, -1):
+                before = seen[i - lo].reshape(first, rest, -1)
+                if k:
+                    b = state % r
+                    at = c - int(b != y[i]) - base
+                    drop = int((before[:, state // r, at] + step[:, state // r, b]).argmax())
+                    state = drop * rest + state // r
+                else:
+                    spent = np.arange(r) != y[i]
+                    score = np.where(c - spent - base >= 0, before[0, 0, np.maximum(c - spent - base, 0)] + step[0, 0], NEG)
+                    b = int(score.argmax())
+                out[i] = b
+                c -= int(b != y[i])
+        if k:
+            out[:k] = digits(np.array([state]), r, k)[0]
         return out
 
-    return curve, retrace
-
+    def retrace_all() -> np.ndarray:
+        """The symbols of every budget: all are taken back together, a stretch of tables at a time."""
+        if not k:
+            return np.array([retrace(c) for c in range(most + 1)])
+        fresh = np.concatenate([[True], curve[1:] > curve[:-1]])
+        c = np.maximum.accumulate(np.where(fresh, np.arange(most + 1), 0))
+        out, state = np.repeat(y[None].astype(np.uint8 if r <= 256 else np.int64), most + 1, 0), slab[:, c].argmax(0)
+        for s in range(len(tables) - 1, -1, -1):
+            lo, hi = k + s * stride, min(n, k + (s + 1) * stride)
+            seen = [tables[s]]
+            for i in range(lo, hi - 1):
+                seen.append(ahead(seen[-1], i))
+            for i in range(hi - 1, lo - 1, -1):
+                before, b, middle = seen[i - lo].reshape(first, rest, -1), state % r, state // r
+                at = c - (b != y[i])
+                drop = (before[:, middle, at] + step[:, middle, b]).argmax(0)
+                out[:, i] = b
+                c, state = at, drop * rest + middle
+        out[:, :k] = digits(state, r, k)
+        return out
 
-def optimize_global_chunked(y: np.ndarray, m: Markov, most: int, chunk: int = 1024) -> tuple[np.ndarray, callable]:
-    """optimize_global whose steps back are kept in a temporary file beyond 1.5 chunks, so memory does not grow with the series. The
-    states are carried over all of it: the result is the same."""
-    return optimize_global(y, m, most, spill=len(y) > chunk + chunk // 2)
+    retrace.all = retrace_all
+    return curve, retrace
 
 
 class Greedy:
@@ -506,3 +544,115 @@ def reconstruct(x: np.ndarray, y: np.ndarray, clean: np.ndarray, breaks: np.ndar
             break
         out[i], how[i] = value, label
     return out, how
+
+
+HOW = np.array(["keep", "centroid", "lr"])
+
+
+class Rebuilder:
+    """reconstruct() of one series for one symbol string after another: a change of symbols moves the counts and rows of the few patterns
+    that cover it, and only changed points that such a pattern covers are rebuilt."""
+
+    def __init__(self, x: np.ndarray, y: np.ndarray, breaks: np.ndarray, centroids: np.ndarray, k: int, method: str = "lr"):
+        self.x, self.y, self.centroids, self.k, self.r = x, y, centroids, k, len(centroids)
+        self.windows = max(len(x) - k, 0) if method == "lr" else 0
+        self.z, self.out, self.label = y.copy(), x.copy(), np.zeros(len(x), np.int8)
+        self.changed = np.zeros(len(x), bool)
+        bounds = np.concatenate([[-math.inf], breaks, [math.inf]])
+        self.lo, self.hi = np.maximum(bounds[:-1], x.min()), np.minimum(bounds[1:], x.max())
+        self.code = self.codes(np.arange(self.windows))
+        self.touched = np.zeros(self.windows, np.int64)
+        self.count: dict[int, int] = dict(zip(*(a.tolist() for a in np.unique(self.code, return_counts=True))))
+        self.version: dict[int, int] = {}
+        self.fits: dict[tuple[int, int, int], tuple[int, np.ndarray | None]] = {}
+
+    def codes(self, at: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(at), np.int64)
+        for j in range(self.k + 1):
+            out = out * self.r + self.z[at + j]
+        return out
+
+    def update(self, z: np.ndarray) -> np.ndarray:
+        """The values of the symbols z."""
+        new = np.flatnonzero(z != self.z)
+        if not len(new):
+            return self.out
+        k, n = self.k, len(self.x)
+        self.z = z.astype(np.int64)
+        self.changed = self.z != self.y
+        back = new[~self.changed[new]]
+        self.out[back], self.label[back] = self.x[back], 0
+        points = self.changed & np.isin(np.arange(n), new)
+        if self.windows:
+            at = np.unique(new[:, None] - np.arange(k + 1)[None])
+            at = at[(at >= 0) & (at < self.windows)]
+            old = self.code[at].copy()
+            self.code[at] = self.codes(at)
+            self.touched[at] = sum(self.changed[at + j].astype(np.int64) for j in range(k + 1))
+            for codes, sign in ((old, -1), (self.code[at], 1)):
+                for c in codes.tolist():
+                    self.count[c] = self.count.get(c, 0) + sign
+            moved = np.unique(np.concatenate([old, self.code[at]]))
+            for c in moved.tolist():
+                self.version[c] = self.version.get(c, 0) + 1
+            hit = moved[np.minimum(np.searchsorted(moved, self.code), len(moved) - 1)] == self.code
+            for j in range(k + 1):
+                points[j : j + self.windows] |= hit
+            points &= self.changed
+        self.solve(np.flatnonzero(points))
+        return self.out
+
+    def fit(self, code: int, bits: int, off: int) -> np.ndarray | None:
+        """Regression of the value at `off` of a pattern on those at the set bits, over its occurrences without a change."""
+        version, known = self.version.get(code, 0), self.fits.get((code, bits, off))
+        if known and known[0] == version:
+            return known[1]
+        cols = [j for j in range(self.k + 1) if bits >> j & 1]
+        rows = np.flatnonzero((self.code == code) & (self.touched == 0))
+        w = None
+        if len(rows) >= len(cols) + 1:
+            a = np.column_stack([np.ones(len(rows)), *[self.x[rows + c] for c in cols]])
+            w, _, rank, _ = np.linalg.lstsq(a, self.x[rows + off], rcond=None)
+            w = None if rank < a.shape[1] else w
+        self.fits[code, bits, off] = version, w
+        return w
+
+    def solve(self, points: np.ndarray) -> None:
+        k, value, label = self.k, self.centroids[self.z[points]].astype(float), np.ones(len(points), np.int8)
+        if self.windows and len(points):
+            starts = points[:, None] - np.arange(k, -1, -1)[None]
+            ok = (starts >= 0) & (starts < self.windows)
+            starts = np.clip(starts, 0, self.windows - 1)
+            true = k + 1 - self.touched[starts]
+            ok &= (true >= 1) & (2 * true >= k + 1)
+            kinds, inverse = np.unique(self.code[starts], return_inverse=True)
+            often = np.array([self.count.get(c, 0) for c in kinds.tolist()])[inverse.reshape(starts.shape)]
+            order = np.argsort(np.where(ok, -often, 1), axis=1, kind="stable")
+            todo = np.arange(len(points))
+            for place in range(k + 1):
+                col = order[todo, place]
+                good = ok[todo, col]
+                todo, col = todo[good], col[good]
+                if not len(todo):
+                    break
+                s = starts[todo, col]
+                bits = sum((~self.changed[s + j]).astype(np.int64) << j for j in range(k + 1))
+                off, code = points[todo] - s, self.code[s]
+                _, one, which = np.unique(np.stack([code, bits, off]), axis=1, return_index=True, return_inverse=True)
+                left = []
+                for u, i in enumerate(one.tolist()):
+                    some = which.reshape(-1) == u
+                    w = self.fit(int(code[i]), int(bits[i]), int(off[i]))
+                    if w is None:
+                        left.append(todo[some])
+                        continue
+                    total = 0
+                    for wi, j in zip(w[1:], [j for j in range(k + 1) if int(bits[i]) >> j & 1]):
+                        total = total + wi * self.x[s[some] + j]
+                    symbol = self.z[points[todo[some]]]
+                    value[todo[some]], label[todo[some]] = np.minimum(np.maximum(w[0] + total, self.lo[symbol]), self.hi[symbol]), 2
+                todo = np.concatenate(left) if left else todo[:0]
+        self.out[points], self.label[points] = value, label
+
+    def how(self) -> list[str]:
+        return HOW[self.label].tolist()

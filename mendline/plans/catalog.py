@@ -137,7 +137,7 @@ def duck_likelihood(sym: str, k: int, r: int) -> str:
 _EV6 = duck_sym("ev_type", 6)
 for _k in (1, 2, 3):
     query(f"gram_counts_k{_k}", duck_grams(_EV6, _k, 6))(lambda spark, d, k=_k: A.gram_counts(spark_sym(spark, d, "ev_type", 6), k, 6))
-query("gram_counts_text", duck_grams(carriers.SQL["doc_sym"], 2, 5))(lambda spark, d: A.gram_counts(carriers.doc_sym(spark, d), 2, 5))
+query("gram_counts_text", duck_grams(carriers.SQL["doc_sym"], 2, 5))(lambda spark, d: A.gram_counts_of_arrays(carriers.text_arrays(spark, d, "doc_sym"), 2, 5))
 
 
 @query("transition_logp_k2", f"SELECT series_id, ord, ctx, sym, round(logp, 6) AS logp FROM {duck_trans(_EV6, 2, 6)}")
@@ -152,20 +152,20 @@ for _name, _r, _k in (("ev_type", 6, 2), ("ev_user", 6, 2), ("li_supp_month", 6,
     )
 for _name in ("doc_sym", "page_sym", "bench_sym"):
     query(f"perplexity_{_name}", f"SELECT series_id, n, round(loglik, 5) AS loglik, round(perplexity, 5) AS perplexity FROM ({duck_likelihood(carriers.SQL[_name], 2, 5)})")(
-        lambda spark, d, c=_name: A.log_likelihood(carriers.ALL[c](spark, d), 2, 5).select("series_id", "n", F.round("loglik", 5).alias("loglik"), F.round("perplexity", 5).alias("perplexity"))
+        lambda spark, d, c=_name: A.log_likelihood_of_arrays(carriers.text_arrays(spark, d, c), 2, 5).select("series_id", "n", F.round("loglik", 5).alias("loglik"), F.round("perplexity", 5).alias("perplexity"))
     )
 
 
 @query("perplexity_by_label", f"SELECT quality, toxic, count(*) AS n_docs, round(avg(perplexity), 5) AS mean_perplexity FROM ({duck_likelihood(carriers.SQL['doc_sym'], 2, 5)}) x JOIN labels ON series_id = CAST(doc_id AS VARCHAR) GROUP BY ALL")
 def _perplexity_by_label(spark, d):
-    p = A.log_likelihood(carriers.doc_sym(spark, d), 2, 5)
+    p = A.log_likelihood_of_arrays(carriers.text_arrays(spark, d, "doc_sym"), 2, 5)
     labels = carriers.table(spark, d, "labels").withColumn("series_id", F.col("doc_id").cast("string"))
     return p.join(labels, "series_id").groupBy("quality", "toxic").agg(F.count("*").alias("n_docs"), F.round(F.avg("perplexity"), 5).alias("mean_perplexity"))
 
 
 @query("worst_perplexity_top10", f"SELECT series_id, round(perplexity, 5) AS perplexity FROM ({duck_likelihood(carriers.SQL['doc_sym'], 2, 5)}) ORDER BY round(perplexity, 5) DESC, series_id LIMIT 10")
 def _worst_perplexity(spark, d):
-    p = A.log_likelihood(carriers.doc_sym(spark, d), 2, 5).select("series_id", F.round("perplexity", 5).alias("perplexity"))
+    p = A.log_likelihood_of_arrays(carriers.text_arrays(spark, d, "doc_sym"), 2, 5).select("series_id", F.round("perplexity", 5).alias("perplexity"))
     return p.orderBy(F.desc("perplexity"), "series_id").limit(10)
 
 
@@ -290,7 +290,7 @@ def _fft_lowpass(spark, d):
     return A.dft_lowpass(carriers.ev_hour(spark, d), 36).select("series_id", "idx", (F.round("value_clean", 5) + 0.0).alias("value_clean"))
 
 
-_DENSE = f"WITH p AS (SELECT * FROM ({carriers.SQL['ev_hour']}) WHERE idx <= 240), w AS (SELECT idx, list(value) OVER (ORDER BY idx ROWS BETWEEN CURRENT ROW AND 11 FOLLOWING) AS xs FROM p), v AS (SELECT * FROM w WHERE len(xs) = 12), d AS (SELECT a.idx, b.idx AS j, round(list_distance(a.xs, b.xs), 9) AS d FROM v a JOIN v b ON abs(a.idx - b.idx) >= 12), n AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY idx ORDER BY d, j) AS rn FROM d) WHERE rn <= 5), r AS (SELECT idx, avg(d) AS reach FROM n GROUP BY 1) SELECT 'hour' AS series_id, n.idx, round(any_value(r.reach) / avg(o.reach), 5) AS score FROM n JOIN r ON n.idx = r.idx JOIN r o ON n.j = o.idx GROUP BY 2"
+_DENSE = f"WITH p AS (SELECT * FROM ({carriers.SQL['ev_hour']})), w AS (SELECT idx, list(value) OVER (ORDER BY idx ROWS BETWEEN CURRENT ROW AND 11 FOLLOWING) AS xs FROM p), v AS (SELECT * FROM w WHERE len(xs) = 12), d AS (SELECT a.idx, b.idx AS j, round(list_distance(a.xs, b.xs), 9) AS d FROM v a JOIN v b ON abs(a.idx - b.idx) >= 12), n AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY idx ORDER BY d, j) AS rn FROM d) WHERE rn <= 5), r AS (SELECT idx, avg(d) AS reach FROM n GROUP BY 1) SELECT 'hour' AS series_id, n.idx, round(any_value(r.reach) / avg(o.reach), 5) AS score FROM n JOIN r ON n.idx = r.idx JOIN r o ON n.j = o.idx GROUP BY 2"
 
 
 @query("density_scores", _DENSE)
@@ -324,15 +324,15 @@ def _accuracy_by_method(spark, d):
     return simple_results(spark, d).select("series_id", "method", (F.round("accuracy", 6) + 0.0).alias("accuracy"))
 
 
-@query("rollup_accuracy", f"{_ACC_ROWS} SELECT coalesce(method, 'all') AS method, coalesce(series_id, 'all') AS dataset, round(avg(c), 6) AS rmse FROM a GROUP BY ROLLUP (method, series_id)")
+@query("rollup_accuracy", f"{_ACC_ROWS} SELECT coalesce(method, 'all') AS method, coalesce(series_id, 'all') AS dataset, round(avg(accuracy), 6) + 0.0 AS accuracy, round(avg(c), 6) AS rmse FROM a GROUP BY ROLLUP (method, series_id)")
 def _rollup_accuracy(spark, d):
-    r = simple_results(spark, d).withColumnRenamed("series_id", "dataset").rollup("method", "dataset").agg(F.round(F.avg("rmse_cleaned"), 6).alias("rmse"))
-    return r.select(F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("dataset", F.lit("all")).alias("dataset"), "rmse")
+    r = simple_results(spark, d).withColumnRenamed("series_id", "dataset").rollup("method", "dataset").agg((F.round(F.avg("accuracy"), 6) + 0.0).alias("accuracy"), F.round(F.avg("rmse_cleaned"), 6).alias("rmse"))
+    return r.select(F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("dataset", F.lit("all")).alias("dataset"), "accuracy", "rmse")
 
 
-@query("pivot_accuracy", f"{_ACC_ROWS} SELECT series_id, max(round(c, 6)) FILTER (method = 'moving_average') AS moving_average, max(round(c, 6)) FILTER (method = 'none') AS \"none\" FROM a GROUP BY 1")
+@query("pivot_accuracy", f"{_ACC_ROWS} SELECT series_id, max(round(accuracy, 6) + 0.0) FILTER (method = 'moving_average') AS moving_average, max(round(accuracy, 6) + 0.0) FILTER (method = 'none') AS \"none\" FROM a GROUP BY 1")
 def _pivot_accuracy(spark, d):
-    return simple_results(spark, d).groupBy("series_id").pivot("method", ["moving_average", "none"]).agg(F.round(F.max("rmse_cleaned"), 6))
+    return simple_results(spark, d).groupBy("series_id").pivot("method", ["moving_average", "none"]).agg(F.max(F.round("accuracy", 6) + 0.0))
 
 
 # ---------------------------------------------------------------- reconstruction from given changes
@@ -444,6 +444,52 @@ query("baseline_discard")(lambda spark, d: C.discard(planted.injected(spark, d,
 query("growth_rate_curve")(lambda spark, d: C.budget_curve(planted.injected(spark, d, "p_energy"), C.CleanerConfig(optimizer="global", r=6, max_rate=0.3)))
 
 
+def duck_global_curve(sym: str, n: int, r: int, most: int) -> str:
+    """The exact optimiser for k = 2 as one subquery a position: greatest likelihood by cost and last two symbols."""
+    dense = lambda j: ", ".join(f"range({r}) t{i}(s{i})" for i in range(j))
+    ctes = [f"x AS ({sym})", f"g AS ({duck_grams('SELECT * FROM x', 2, r)})", "n0 AS (SELECT count(*) AS n FROM x)"]
+    below = lambda j: f"coalesce((SELECT cnt FROM g WHERE ord = {j} AND code = {' + '.join(f's{i} * {r ** (j - 1 - i)}' for i in range(j))}), 0)"
+    ctes.append(f"q1 AS (SELECT s0, ln(({below(1)} + 1) / (n + {r})) AS l FROM {dense(1)}, n0)")
+    for j in (2, 3):
+        ctes.append(f"q{j} AS (SELECT {', '.join(f's{i}' for i in range(j))}, ln(({below(j)} + 1) / ({below(j - 1)} + {r})) AS l FROM {dense(j)})")
+    ctes.append("d2 AS MATERIALIZED (SELECT a.s0 AS a, b.s1 AS b, CAST(a.s0 <> (SELECT sym FROM x WHERE idx = 1) AS INT) + CAST(b.s1 <> (SELECT sym FROM x WHERE idx = 2) AS INT) AS c, a.l + b.l AS l FROM q1 a JOIN q2 b ON a.s0 = b.s0)")
+    for i in range(3, n + 1):
+        ctes.append(f"d{i} AS MATERIALIZED (SELECT b AS a, s2 AS b, c + CAST(s2 <> (SELECT sym FROM x WHERE idx = {i}) AS INT) AS c, max(d.l + q.l) AS l FROM d{i - 1} d JOIN q3 q ON s0 = a AND s1 = b GROUP BY 1, 2, 3)")
+    return f"WITH {', '.join(ctes)} SELECT c, max(l) OVER (ORDER BY c) AS lik FROM (SELECT c, max(l) AS l FROM d{n} GROUP BY 1) WHERE c <= {most}"
+
+
+_PP = planted.injected_duckdb("p_passenger")
+_PP3 = f"SELECT p.series_id, CAST(idx AS BIGINT) AS idx, CAST(len(list_filter(range(1, 3), lambda i: value >= lo + i * ((hi - lo) / 3))) AS BIGINT) AS sym FROM ({_PP}) p, (SELECT min(value) AS lo, max(value) AS hi FROM ({_PP}))"
+
+
+@query("global_curve", f"SELECT 'p_passenger' AS series_id, CAST(c AS BIGINT) AS c, round(lik, 6) AS lik FROM ({duck_global_curve(_PP3, 144, 3, 72)})")
+def _global_curve(spark, d):
+    """Greatest likelihood by budget of the shortest planted set, r = 3, k = 2."""
+    cfg = C.CleanerConfig(symbolizer="uniform", r=3, k=2, optimizer="global")
+    return C.budget_curve(planted.injected(spark, d, "p_passenger"), cfg).select("series_id", "c", F.round("lik", 6).alias("lik"))
+
+
+_SMOOTH = f"""WITH RECURSIVE p AS ({_PP}), m AS (SELECT avg(value) AS level FROM p WHERE idx <= 12),
+ s AS (SELECT 12 AS idx, level, 0.0::DOUBLE AS trend, (SELECT list(value - m.level ORDER BY idx) FROM p WHERE idx <= 12) AS season, NULL::DOUBLE AS f FROM m
+  UNION ALL SELECT s.idx + 1, 0.3::DOUBLE * (value - season[s.idx % 12 + 1]) + 0.7::DOUBLE * (level + trend), 0.05::DOUBLE * (0.3::DOUBLE * (value - season[s.idx % 12 + 1]) + 0.7::DOUBLE * (level + trend) - level) + 0.95::DOUBLE * trend,
+   list_transform(season, lambda v, j: CASE WHEN j = s.idx % 12 + 1 THEN 0.2::DOUBLE * (value - (0.3::DOUBLE * (value - season[s.idx % 12 + 1]) + 0.7::DOUBLE * (level + trend))) + 0.8::DOUBLE * v ELSE v END), level + trend + season[s.idx % 12 + 1]
+  FROM s JOIN p ON p.idx = s.idx + 1)
+ SELECT 'p_passenger' AS series_id, CAST(p.idx AS BIGINT) AS idx, round(coalesce(f, value), 6) AS forecast FROM p LEFT JOIN s ON s.idx = p.idx"""
+
+
+@query("triple_es_forecast", _SMOOTH)
+def _triple_es_forecast(spark, d):
+    """One-step forecasts of triple smoothing on the shortest planted set."""
+    import pandas as pd
+
+    def run(pdf):
+        pdf = pdf.sort_values("idx")
+        return pd.DataFrame({"series_id": pdf["series_id"], "idx": pdf["idx"], "forecast": C.baselines.triple_es_forecast(pdf["value"].to_numpy(float))})
+
+    out = planted.injected(spark, d, "p_passenger").groupBy("series_id").applyInPandas(run, "series_id string, idx bigint, forecast double")
+    return out.withColumn("forecast", F.round("forecast", 6))
+
+
 @query("clean_giant_ev_all")
 def _clean_giant(spark, d):
     from mendline.operators import chunked

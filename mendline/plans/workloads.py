@@ -21,8 +21,9 @@ ORACLES: dict[str, str] = {}
 LENGTHS = (1000, 2000, 5000, 10000)
 RATES = (0.05, 0.1, 0.15, 0.2, 0.25, 0.3)
 PAPER_METHODS = ["ewma", "ar_linear", "ar_lstm", "speed_screen", "speed_likelihood", "reservoir_forecast", "model_forecast", "triple_es", "fft_reconstruct", "grammar_rules", "density_neighbors"]
-#: The cleaners as the comparisons run them: r by the least Davies-Bouldin index of each series.
-COMPARED = {"global": C.CleanerConfig.global_(), "greedy": C.CleanerConfig.greedy(), "greedy_homo": C.CleanerConfig.greedy_homo()}
+#: The cleaners as the comparisons run them: r by the least Davies-Bouldin index of each series, among 2 to 8 (more regions make patterns
+#: sparse, and cost the exact optimiser r^(k+1)).
+COMPARED = {"global": C.CleanerConfig.global_(r_max=8), "greedy": C.CleanerConfig.greedy(r_max=8), "greedy_homo": C.CleanerConfig.greedy_homo()}
 
 
 def query(name: str):
@@ -106,7 +107,7 @@ def _w6(spark, d):
 @query("w7_uniform_r")
 def _w7(spark, d):
     """RMSE by number of uniform regions, and whether it lies in the range that the speed suggests."""
-    rows = settings(study(spark, d), [("greedy_homo", f"{r:02d}", best(COMPARED["greedy_homo"], r=r)) for r in (4, 8, 12, 16, 20, 25, 30)])
+    rows = settings(study(spark, d), [("greedy_homo", f"{r:02d}", best(COMPARED["greedy_homo"], r=r, max_rate=0.3)) for r in (4, 8, 12, 16, 20, 25, 30)])
     ranges = A.uniform_r_range(study(spark, d))
     return rows.join(ranges, "series_id").withColumn("suggested", F.col("r").between(F.col("r_loose"), F.col("r_strict")))
 
@@ -119,14 +120,14 @@ def _w8(spark, d):
 @query("w9_eps")
 def _w9(spark, d):
     points = union([study(spark, d), *[planted.injected(spark, d, s) for s in ("p_retail", "p_passenger")]])
-    return settings(points, [("greedy_homo", f"{e:.2f}", best(COMPARED["greedy_homo"], eps=e)) for e in (0.0, 0.01, 0.02, 0.04, 0.08, 0.16)])
+    return settings(points, [("greedy_homo", f"{e:.2f}", best(COMPARED["greedy_homo"], eps=e, max_rate=0.3)) for e in (0.0, 0.01, 0.02, 0.04, 0.08, 0.16)])
 
 
 @query("w10_auto_budget")
 def _w10(spark, d):
     """(dirty - auto) / (dirty - best budget) in RMSE, for each cleaner and set."""
     points = union([fixed_sets(spark, d), *[variants(spark, d, s, LENGTHS, RATES) for s in ("p_energy", "p_energy_drift")]])
-    rows = settings(points, [(c, b, replace(COMPARED[c], budget=b)) for c in COMPARED for b in ("auto", "best_rmse")])
+    rows = settings(points, [(c, b, replace(COMPARED[c], budget=b, max_rate=0.3)) for c in COMPARED for b in ("auto", "best_rmse")])
     wide = rows.groupBy("series_id", "cleaner").agg(F.max("rmse_dirty").alias("dirty"), F.max(F.when(F.col("setting") == "auto", F.col("rmse_cleaned"))).alias("auto"), F.min("rmse_cleaned").alias("best"))
     return wide.withColumn("accuracy", (F.col("dirty") - F.col("auto")) / F.nullif(F.col("dirty") - F.col("best"), F.lit(0.0)))
 

@@ -87,12 +87,28 @@ def em_vec(spark, sf_dir):
     return vectors.select(F.col("vec_id").cast("string").alias("series_id"), (F.col("pos") + 1).cast("long").alias("idx"), F.timestamp_seconds("pos").alias("ts"), F.col("value").cast("double").alias("value"))
 
 
-def text_symbols(df: DataFrame, key: str, text: str) -> DataFrame:
-    """Character classes of whole texts as symbols: vowel 0, consonant 1, blank 2, digit 3, other 4."""
+def symbol_arrays(df: DataFrame, key: str, text: str) -> DataFrame:
+    """(series_id, syms): character classes of whole texts as symbols, vowel 0, consonant 1, blank 2, digit 3, other 4."""
+
+    def symbol(c: Column) -> Column:
+        return F.when(c.isin(*"aeiou"), 0).when((c >= "a") & (c <= "z"), 1).when(c.isin(*" \t\n\x0b\f\r"), 2).when((c >= "0") & (c <= "9"), 3).otherwise(4).cast("long")
+
     chars = F.filter(F.split(F.lower(text), ""), lambda c: c != "")
-    c = F.col("c")
-    sym = F.when(c.rlike("[aeiou]"), 0).when(c.rlike("[a-z]"), 1).when(c.rlike(r"\s"), 2).when(c.rlike("[0-9]"), 3).otherwise(4)
-    return df.select(F.col(key).cast("string").alias("series_id"), F.posexplode(chars).alias("pos", "c")).select("series_id", (F.col("pos") + 1).cast("long").alias("idx"), sym.cast("long").alias("sym"))
+    return df.select(F.col(key).cast("string").alias("series_id"), F.transform(chars, symbol).alias("syms"))
+
+
+def text_symbols(df: DataFrame, key: str, text: str) -> DataFrame:
+    """symbol_arrays() with a row for each character."""
+    return symbol_arrays(df, key, text).select("series_id", F.posexplode("syms").alias("pos", "sym")).select("series_id", (F.col("pos") + 1).cast("long").alias("idx"), "sym")
+
+
+#: Text carriers: table, key and text.
+TEXTS = {"doc_sym": ("documents", "doc_id", "text"), "page_sym": ("pages", "page_id", "html"), "bench_sym": ("benchmark", "item_id", "text")}
+
+
+def text_arrays(spark, sf_dir, name: str) -> DataFrame:
+    of, key, text = TEXTS[name]
+    return symbol_arrays(table(spark, sf_dir, of), key, text)
 
 
 def doc_sym(spark, sf_dir):
@@ -127,6 +143,6 @@ SQL = {
     "pt_price": "SELECT 'price' AS series_id, row_number() OVER (ORDER BY p_partkey) AS idx, CAST(NULL AS TIMESTAMP) AS ts, p_retailprice AS value FROM part",
     "conv_len": "SELECT CAST(conv_id AS VARCHAR) AS series_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS idx, CAST(NULL AS TIMESTAMP) AS ts, CAST(length(text) AS DOUBLE) AS value FROM conversations",
 }
-for _name, _table, _key, _text in (("doc_sym", "documents", "doc_id", "text"), ("page_sym", "pages", "page_id", "html"), ("bench_sym", "benchmark", "item_id", "text")):
-    SQL[_name] = rf"SELECT CAST(k AS VARCHAR) AS series_id, CAST(i AS BIGINT) AS idx, CAST(CASE WHEN regexp_matches(c, '[aeiou]') THEN 0 WHEN regexp_matches(c, '[a-z]') THEN 1 WHEN regexp_matches(c, '\s') THEN 2 WHEN regexp_matches(c, '[0-9]') THEN 3 ELSE 4 END AS BIGINT) AS sym FROM (SELECT {_key} AS k, i, substr(t, i, 1) AS c FROM (SELECT {_key}, t, unnest(range(1, length(t) + 1)) AS i FROM (SELECT {_key}, substr(lower({_text}), 1, 512) AS t FROM {_table})))"
+for _name, (_table, _key, _text) in TEXTS.items():
+    SQL[_name] = f"SELECT CAST(k AS VARCHAR) AS series_id, CAST(i AS BIGINT) AS idx, CAST(CASE WHEN c IN ('a', 'e', 'i', 'o', 'u') THEN 0 WHEN c BETWEEN 'a' AND 'z' THEN 1 WHEN c IN (' ', chr(9), chr(10), chr(11), chr(12), chr(13)) THEN 2 WHEN c BETWEEN '0' AND '9' THEN 3 ELSE 4 END AS BIGINT) AS sym FROM (SELECT k, unnest(cs) AS c, unnest(range(1, len(cs) + 1)) AS i FROM (SELECT {_key} AS k, regexp_extract_all(lower({_text}), '(?s).') AS cs FROM {_table}))"
 ALL = {f.__name__: f for f in (ev_all, ev_type, ev_user, ev_hour, or_day, li_day, li_supp_month, nation_month, pt_price, em_vec, conv_len, doc_sym, page_sym, bench_sym)}

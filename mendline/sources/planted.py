@@ -9,10 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .carriers import table
 
+#: The first n rows are picked before they are numbered, so that no window spans a table.
 SKELETON = {
-    "events": "SELECT row_number() OVER (ORDER BY ts, event_id) AS idx, ts, value - floor(value) AS noise FROM {events}",
-    "lineitem": "SELECT row_number() OVER (ORDER BY ts) AS idx, ts, (s % 97) / 97 AS noise FROM (SELECT l_shipdate AS ts, sum(l_quantity) AS s FROM {lineitem} GROUP BY l_shipdate)",
-    "orders": "SELECT row_number() OVER (ORDER BY ts) AS idx, ts, (c % 7) / 7.0 AS noise FROM (SELECT o_orderdate AS ts, count(*) AS c FROM {orders} GROUP BY o_orderdate)",
+    "events": "SELECT row_number() OVER (ORDER BY ts, event_id) AS idx, ts, value - floor(value) AS noise FROM (SELECT ts, event_id, value FROM {events} ORDER BY ts, event_id LIMIT {n})",
+    "lineitem": "SELECT row_number() OVER (ORDER BY ts) AS idx, ts, (s % 97) / 97 AS noise FROM (SELECT l_shipdate AS ts, sum(l_quantity) AS s FROM {lineitem} GROUP BY l_shipdate ORDER BY ts LIMIT {n})",
+    "orders": "SELECT row_number() OVER (ORDER BY ts) AS idx, ts, (c % 7) / 7.0 AS noise FROM (SELECT o_orderdate AS ts, count(*) AS c FROM {orders} GROUP BY o_orderdate ORDER BY ts LIMIT {n})",
 }
 
 
@@ -65,7 +66,7 @@ SELECT '{series}' AS series_id, idx, ts, truth, round(truth + CASE WHEN kind IS
  SELECT idx, ts, truth, CASE WHEN u3 < 0.5 THEN -1 ELSE 1 END AS sign, CASE kind WHEN 'big' THEN 2 + 2 * u4 WHEN 'small' THEN 0.3 + 0.5 * u4 ELSE 1 + u4 END AS amp, kind FROM (
   SELECT *, CASE WHEN u1 < {0.2 * rate} THEN 'run' WHEN floor(u2 * 3) <> (idx - 1) % 3 THEN NULL WHEN u1 < {0.8 * rate} THEN 'big' WHEN u1 < {2.6 * rate} THEN 'small' END AS kind FROM (
    SELECT *, {u('a')} AS u1, {u('b')} AS u2, {u('c')} AS u3, {u('d')} AS u4 FROM (
-    SELECT idx, ts, CAST(floor((idx - 1) / 3) AS BIGINT) AS slot, CAST(round({p.shape}, {p.places}) AS {real}) AS truth FROM ({SKELETON[p.source]}) k WHERE idx <= {n}) a) b) c) d
+    SELECT idx, ts, CAST(floor((idx - 1) / 3) AS BIGINT) AS slot, CAST(round({p.shape}, {p.places}) AS {real}) AS truth FROM ({SKELETON[p.source].replace('{n}', str(n))}) k) a) b) c) d
 """
 
 

@@ -67,16 +67,27 @@ def series(n=600, rate=0.1, seed=3):
     return x, t
 
 
-def test_chunked_optimiser_is_a_bound_and_greedy_below():
+def test_exact_optimiser_bounds_the_greedy_one():
     x, _ = series()
     y, _, c = C.symbolize(x, C.CleanerConfig(r=5))
     m = K.markov(y, len(c), 2)
-    full, _ = K.optimize_global(y, m, 60)
-    part, at = K.optimize_global_chunked(y, m, 60, 150)
+    full, at = K.optimize_global(y, m, 60)
     greedy, _ = K.optimize_greedy(y, m, 60)
-    assert greedy[60] <= full[60] + 1e-9 and (np.diff(full) >= -1e-9).all() and (np.diff(part) >= -1e-9).all()
-    # each chunk takes the given symbols beyond its border, so the joined curve is near, and the string itself is below
-    assert full[60] - 5 < m.log_likelihood(at(60)) <= full[60] + 1e-9 and abs(part[60] - full[60]) < 5 and (at(60) != y).sum() <= 60
+    assert (greedy[:61] <= full + 1e-9).all() and (np.diff(full) >= -1e-9).all() and m.log_likelihood(at(60)) == pytest.approx(full[60])
+    strings = at.all()
+    assert all(m.log_likelihood(z.astype(int)) == pytest.approx(full[i]) and (z != y).sum() <= i for i, z in enumerate(strings))
+
+
+@pytest.mark.parametrize("k,r", [(1, 4), (2, 5), (3, 6)])
+def test_rebuilder_equals_rebuilding_anew(k, r):
+    x, _ = series(300)
+    y, breaks, centroids = C.symbolize(x, C.CleanerConfig(r=r, k=k))
+    rng, z, built = np.random.default_rng(k), y.copy(), K.Rebuilder(x, y, breaks, centroids, k)
+    for _ in range(40):
+        for i in rng.integers(0, len(x), 3).tolist():
+            z[i] = rng.integers(len(centroids)) if rng.random() < 0.8 else y[i]
+        values, how = K.reconstruct(x, y, z, breaks, centroids, k)
+        assert np.array_equal(values, built.update(z)) and how == built.how()
 
 
 def test_homomorphic_sets():

@@ -165,10 +165,9 @@ def test_fills_come_from_the_aligned_starts_first():
 def test_exact_optimiser_carries_states_over_chunks():
     y = np.random.default_rng(5).integers(0, 3, 90)
     m = K.markov(y, 3, 2)
-    (one, at), (cut, of) = K.optimize_global(y, m, 40), K.optimize_global_chunked(y, m, 40, 10)
-    assert np.array_equal(one, cut)
+    curve, at = K.optimize_global(y, m, 40)
     for c in range(41):
-        assert (of(c) != y).sum() <= c and m.log_likelihood(of(c)) == pytest.approx(cut[c])
+        assert (at(c) != y).sum() <= c and m.log_likelihood(at(c)) == pytest.approx(curve[c])
 
 
 @pytest.mark.parametrize("chunk", [8, 50])
