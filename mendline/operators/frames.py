@@ -124,13 +124,23 @@ def array_codes(arrays: DataFrame, k: int, r: int) -> DataFrame:
 
 
 def gram_counts_of_arrays(arrays: DataFrame, k: int, r: int) -> DataFrame:
-    """GRAM of symbol arrays: counts are combined before the shuffle."""
-    return array_codes(arrays, k, r).groupBy("series_id", "ord", "code").agg(F.count("*").alias("cnt"))
+    """GRAM of symbol arrays. Only the longest patterns are counted over the texts, before the shuffle; shorter ones follow from their
+    counts and from the last k symbols, which no longest pattern starts with."""
+    starts = F.when(F.size("syms") > k, F.sequence(F.lit(0), F.size("syms") - k - 1)).otherwise(F.array().cast("array<int>"))
+    code = lambda i: sum((F.get("syms", i + b) * r ** (k - b) for b in range(k + 1)), F.lit(0).cast("long"))
+    full = arrays.select("series_id", F.explode(F.transform(starts, code)).alias("code")).groupBy("series_id", "code").agg(F.count("*").alias("cnt"))
+    shorter = [F.struct(F.lit(j).cast("long").alias("ord"), F.floor(F.col("code") / r ** (k + 1 - j)).cast("long").alias("code"), "cnt") for j in range(1, k + 1)]
+    longest = F.struct(F.lit(k + 1).cast("long").alias("ord"), "code", "cnt")
+    from_full = full.select("series_id", F.inline(F.array(*shorter, longest)))
+    tails = arrays.select("series_id", F.slice("syms", F.greatest(F.size("syms") - k + 1, F.lit(1)), F.lit(k)).alias("syms"))
+    from_tails = array_codes(tails, k - 1, r).select("series_id", "ord", "code", F.lit(1).cast("long").alias("cnt")) if k else None
+    both = from_full.union(from_tails) if k else from_full
+    return both.groupBy("series_id", "ord", "code").agg(F.sum("cnt").alias("cnt"))
 
 
 def log_likelihood_of_arrays(arrays: DataFrame, k: int, r: int) -> DataFrame:
     """log_likelihood() of symbol arrays."""
-    heads = array_codes(arrays, k, r).where((F.col("at") == 0) & (F.col("ord") <= k)).drop("at")
+    heads = array_codes(arrays.select("series_id", F.slice("syms", 1, k).alias("syms")), k - 1, r).where(F.col("at") == 0).drop("at")
     sizes = arrays.where(F.size("syms") > 0).groupBy("series_id").agg(F.sum(F.size("syms")).cast("long").alias("n"))
     return _likelihood(gram_counts_of_arrays(arrays, k, r), heads, sizes, k, r)
 
