@@ -37,7 +37,7 @@ FREQUENT, LISTED, SUFFIXES = 1 << 16, 1 << 12, 1 << 10
 END = b"\n"
 END_CLASS = LISTED
 CLASSES = LISTED + 1 + SUFFIXES
-RUN, LANES = 512, 512
+RUN, LANES = 1024, 512
 #: Bytes of class strings that a task holds at once.
 GATHERED = 8 << 20
 FLUSH = 200_000
