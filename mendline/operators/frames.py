@@ -163,24 +163,24 @@ def _likelihood(grams: DataFrame, heads: DataFrame, sizes: DataFrame, k: int, r:
 
 
 def candidate_gains(symbols: DataFrame, k: int, r: int) -> DataFrame:
-    """Best first-round change of each full-context point: idx, sym_from, sym_to, gain. Every (point, symbol) is scored over
-    the k+1 patterns that cover it; unseen patterns take their context's smoothed share."""
+    """Best first-round change of each point: idx, sym_from, sym_to, gain. Every (point, symbol) is scored over the patterns that
+    cover it: up to k+1 of them, those of the first k points being shorter; unseen patterns take their context's smoothed share."""
     grams = gram_counts(symbols, k, r)
-    full = grams.where(F.col("ord") == k + 1).select("series_id", F.col("code").alias("p"), F.col("cnt").alias("c"))
-    below = grams.where(F.col("ord") == k).select("series_id", F.col("code").alias("ctx"), F.col("cnt").alias("b"))
-    coded = with_codes(symbols, k, r).select("series_id", "idx", "sym", F.col(f"code_{k + 1}").alias("p"))
-    last = F.max("idx").over(Window.partitionBy("series_id"))
-    base = coded.withColumn("covers", F.array(*[F.struct(F.lit(d).alias("d"), F.lead("p", d).over(by_idx()).alias("p")) for d in range(k + 1)])).withColumn("n", last)
-    base = base.where((F.col("idx") > k) & (F.col("idx") <= F.col("n") - k))
+    sizes = grams.where("ord = 1").groupBy("series_id").agg(F.lit(1).cast("long").alias("ord"), F.lit(0).cast("long").alias("cx"), F.sum("cnt").alias("bb"))
+    below = grams.select("series_id", (F.col("ord") + 1).alias("ord"), F.col("code").alias("cx"), F.col("cnt").alias("bb")).union(sizes)
+    longest = F.coalesce(*[F.col(f"code_{j}") for j in range(k + 1, 0, -1)])
+    coded = with_codes(symbols, k, r).select("series_id", "idx", "sym", F.struct(F.least("idx", F.lit(k + 1)).cast("long").alias("ord"), longest.alias("p")).alias("own"))
+    leads = [F.lead("own", d).over(by_idx()) for d in range(k + 1)]
+    covers = F.array(*[F.struct(F.lit(d).alias("d"), own["ord"].alias("ord"), own["p"].alias("p")) for d, own in enumerate(leads)])
+    base = coded.select("series_id", "idx", "sym", covers.alias("covers"))
     tries = base.select("series_id", "idx", "sym", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(r - 1).cast("long"))).alias("to"), "covers").where("to != sym")
-    cells = tries.select("series_id", "idx", "sym", "to", F.inline("covers"))
+    cells = tries.select("series_id", "idx", "sym", "to", F.inline("covers")).where("p is not null")
     power = F.element_at(F.array(*[F.lit(r**d).cast("long") for d in range(k + 1)]), F.col("d") + 1)
     cells = cells.withColumn("new", F.col("p") + (F.col("to") - F.col("sym")) * power)
 
     def scored(df: DataFrame, code: str, out: str) -> DataFrame:
-        a = full.withColumnRenamed("p", code).withColumnRenamed("c", "cc")
-        b = below.withColumnRenamed("ctx", "cx").withColumnRenamed("b", "bb")
-        df = df.withColumn("cx", F.floor(F.col(code) / r).cast("long")).join(a, ["series_id", code], "left").join(b, ["series_id", "cx"], "left")
+        own = grams.select("series_id", "ord", F.col("code").alias(code), F.col("cnt").alias("cc"))
+        df = df.withColumn("cx", F.floor(F.col(code) / r).cast("long")).join(own, ["series_id", "ord", code], "left").join(below, ["series_id", "ord", "cx"], "left")
         return df.withColumn(out, F.ln((F.coalesce("cc", F.lit(0)) + 1) / (F.coalesce("bb", F.lit(0)) + r))).drop("cc", "bb", "cx")
 
     both = scored(scored(cells, "p", "old_p"), "new", "new_p")

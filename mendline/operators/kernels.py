@@ -349,6 +349,24 @@ def optimize_global(y: np.ndarray, m: Markov, most: int) -> tuple[np.ndarray, ca
     return curve, retrace
 
 
+def gains_at(y: np.ndarray, m: Markov, at: np.ndarray) -> np.ndarray:
+    """Gain of each symbol at each of the positions."""
+    r, k = m.r, m.k
+    out = np.zeros((len(at), r))
+    shift = np.arange(r)[None] - y[at][:, None]
+    for d in range(k + 1):
+        j = at + d
+        for order in range(k + 1):
+            some = np.flatnonzero((j < len(y)) & ((j >= k) if order == k else (j == order)))
+            if not len(some) or d > order:
+                continue
+            code = np.zeros(len(some), np.int64)
+            for back in range(order, -1, -1):
+                code = code * r + y[j[some] - back]
+            out[some] += m.logp[order][code[:, None] + shift[some] * r**d] - m.logp[order][code][:, None]
+    return out
+
+
 class Greedy:
     """Single-change greedy: one heap entry for each position's best change; only neighbours are scored again."""
 
@@ -363,21 +381,7 @@ class Greedy:
             heapq.heapify(self.heap)
 
     def gains(self, at: np.ndarray) -> np.ndarray:
-        """Gain of each symbol at each of the positions."""
-        m, r, k, y = self.m, self.m.r, self.m.k, self.y
-        out = np.zeros((len(at), r))
-        shift = np.arange(r)[None] - y[at][:, None]
-        for d in range(k + 1):
-            j = at + d
-            for order in range(k + 1):
-                some = np.flatnonzero((j < self.n) & ((j >= k) if order == k else (j == order)))
-                if not len(some) or d > order:
-                    continue
-                code = np.zeros(len(some), np.int64)
-                for back in range(order, -1, -1):
-                    code = code * r + y[j[some] - back]
-                out[some] += m.logp[order][code[:, None] + shift[some] * r**d] - m.logp[order][code][:, None]
-        return out
+        return gains_at(self.y, self.m, at)
 
     def score(self, at: np.ndarray) -> None:
         at = at[self.free[at]]

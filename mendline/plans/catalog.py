@@ -191,13 +191,15 @@ def _pattern_survival(spark, d):
 
 
 def duck_gains(sym: str, k: int, r: int) -> str:
-    lead = ", ".join(f"{{'d': {d}, 'p': " + (f"code_{k + 1}" if d == 0 else f"lead(code_{k + 1}, {d}) OVER w") + "}" for d in range(k + 1))
-    return f"""WITH s AS ({duck_codes(sym, k, r)}), g AS ({duck_grams(sym, k, r)}), f AS (SELECT series_id, code, cnt FROM g WHERE ord = {k + 1}), b AS (SELECT series_id, code, cnt FROM g WHERE ord = {k}),
- base AS (SELECT series_id, idx, sym, [{lead}] AS covers, max(idx) OVER (PARTITION BY series_id) AS n FROM s WINDOW w AS (PARTITION BY series_id ORDER BY idx)),
- cells AS (SELECT series_id, idx, sym, t.t AS sym_to, c.p AS p, c.p + (t.t - sym) * CAST(pow({r}, c.d) AS BIGINT) AS q FROM (SELECT series_id, idx, sym, unnest(covers) AS c FROM base WHERE idx > {k} AND idx <= n - {k}), range({r}) t(t) WHERE t.t <> sym),
+    longest = ", ".join(f"code_{j}" for j in range(k + 1, 0, -1))
+    lead = ", ".join(f"{{'d': {d}, 'o': lead(o, {d}) OVER w, 'p': lead(p, {d}) OVER w}}" for d in range(k + 1))
+    return f"""WITH s AS (SELECT *, least(idx, {k + 1}) AS o, coalesce({longest}) AS p FROM ({duck_codes(sym, k, r)})), g AS ({duck_grams(sym, k, r)}),
+ b AS (SELECT series_id, ord + 1 AS ord, code, cnt FROM g UNION ALL SELECT series_id, 1, 0, sum(cnt) FROM g WHERE ord = 1 GROUP BY 1),
+ base AS (SELECT series_id, idx, sym, [{lead}] AS covers FROM s WINDOW w AS (PARTITION BY series_id ORDER BY idx)),
+ cells AS (SELECT series_id, idx, sym, t.t AS sym_to, c.o AS o, c.p AS p, c.p + (t.t - sym) * CAST(pow({r}, c.d) AS BIGINT) AS q FROM (SELECT series_id, idx, sym, unnest(covers) AS c FROM base), range({r}) t(t) WHERE t.t <> sym AND c.p IS NOT NULL),
  g2 AS (SELECT x.series_id, idx, sym, sym_to, round(sum(ln((coalesce(f2.cnt, 0) + 1) / (coalesce(b2.cnt, 0) + {r})) - ln((coalesce(f1.cnt, 0) + 1) / (coalesce(b1.cnt, 0) + {r}))), 9) AS gain FROM cells x
-  LEFT JOIN f f1 ON f1.series_id = x.series_id AND f1.code = p LEFT JOIN b b1 ON b1.series_id = x.series_id AND b1.code = CAST(floor(p / {r}) AS BIGINT)
-  LEFT JOIN f f2 ON f2.series_id = x.series_id AND f2.code = q LEFT JOIN b b2 ON b2.series_id = x.series_id AND b2.code = CAST(floor(q / {r}) AS BIGINT) GROUP BY 1, 2, 3, 4)
+  LEFT JOIN g f1 ON f1.series_id = x.series_id AND f1.ord = o AND f1.code = p LEFT JOIN b b1 ON b1.series_id = x.series_id AND b1.ord = o AND b1.code = CAST(floor(p / {r}) AS BIGINT)
+  LEFT JOIN g f2 ON f2.series_id = x.series_id AND f2.ord = o AND f2.code = q LEFT JOIN b b2 ON b2.series_id = x.series_id AND b2.ord = o AND b2.code = CAST(floor(q / {r}) AS BIGINT) GROUP BY 1, 2, 3, 4)
  SELECT series_id, idx, sym AS sym_from, sym_to, round(gain, 6) + 0.0 AS gain FROM (SELECT *, row_number() OVER (PARTITION BY series_id, idx ORDER BY gain DESC, sym_to) AS rn FROM g2) WHERE rn = 1"""
 
 
@@ -509,6 +511,22 @@ def _stream_hourly(spark, d):
     return done.select(F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"), F.round("value", 6).alias("value"), "n")
 
 
+@query("stream_repair")
+def _stream_repair(spark, d):
+    """ev_type as a file stream with a closing row for each series, repaired against the statistics of the whole table."""
+    from mendline.functions.scratch import materialize
+    from mendline.streaming import online
+
+    points = carriers.ev_type(spark, d).select("series_id", "idx", "value")
+    frozen = online.frozen_model(points, 6, 2)
+    if frozen is None:
+        return spark.createDataFrame([], online.OUTPUT)
+    closing = points.groupBy("series_id").agg((F.max("idx") + 1).alias("idx"), F.lit(None).cast("double").alias("value"))
+    table = materialize(points.union(closing), "stream-points")
+    source = spark.readStream.schema(table.schema).parquet(table.scratch_path)
+    return online.run_available(online.repair_stream(source, frozen), table.scratch_path + "-out", "repair")
+
+
 _STOP = "(SELECT CAST(c AS BIGINT) AS c, -100 + {a} * ln(1 + c) AS lik FROM range(0, 61) t(c))"
 _OMEGA = "CASE WHEN c > 0 THEN ln((5 * pow(1 - c / 200.0::DOUBLE, 3) + 1) / (5 * pow(1 - c / 200.0::DOUBLE, 2) * (c / 200.0::DOUBLE) / 5 + 1)) ELSE 0 END"
 _STOPS = " UNION ALL ".join(f"SELECT 'gain_{a}' AS series_id, coalesce(min(c) FILTER (c >= 2 AND want > gain), max(c)) AS budget FROM (SELECT c, sum({_OMEGA}) OVER (ORDER BY c ROWS BETWEEN 1 PRECEDING AND CURRENT ROW) AS want, lik - lag(lik, 2) OVER (ORDER BY c) AS gain FROM {_STOP.format(a=a)})" for a in (10, 20, 40, 80))
