@@ -202,12 +202,12 @@ def forward_log10(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, mode
     at, left = start[order], lengths[order]
     total = np.zeros(len(order))
     alive = len(order) - np.searchsorted(left[::-1], np.arange(int(left[0]) if len(left) else 0), side="right")
-    alpha = None
+    alpha, ones = None, np.ones(len(model.start))
     for t, n in enumerate(alive.tolist()):
         emitted = model.emit[flat[at[:n] + t]]
         alpha = (model.start if alpha is None else alpha[:n] @ model.move) * emitted
-        scale = alpha.sum(1)
-        alpha = alpha / scale[:, None]
+        scale = alpha @ ones
+        alpha /= scale[:, None]
         total[:n] += np.log10(scale)
     out = np.empty(len(order))
     out[order] = total
@@ -220,42 +220,51 @@ def expected_counts(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, mo
     order = np.argsort(-lengths, kind="stable")
     at, left = start[order], lengths[order]
     longest, S = int(left[0]), len(model.start)
-    alive = (len(order) - np.searchsorted(left[::-1], np.arange(longest + 1), side="right")).tolist()
-
-    def ahead_from(lo: int, alpha: np.ndarray | None, keep: bool):
-        """The recursion over one run, from the state before it; all states if they are to be kept."""
-        alphas, scales, symbols = [], [], []
-        for t in range(lo, min(lo + run, longest)):
-            n = alive[t]
-            c = flat[at[:n] + t]
-            alpha = (model.start if alpha is None else alpha[:n] @ model.move) * model.emit[c]
-            scale = alpha.sum(1, keepdims=True)
-            alpha = alpha / scale
-            if keep:
-                alphas.append(alpha)
-                scales.append(scale)
-                symbols.append(c)
-        return alpha, alphas, scales, symbols
+    alive = len(order) - np.searchsorted(left[::-1], np.arange(longest + 1), side="right")
+    ones = np.ones(S)
+
+    def ahead_from(lo: int, alpha: np.ndarray | None):
+        """The recursion over one run, from the states before it: symbols, their emissions, states and scales, token by token with the
+        texts of each token side by side, and where each token begins."""
+        counts = alive[lo : min(lo + run, longest)]
+        ends = np.cumsum(counts)
+        lane = np.arange(ends[-1]) - np.repeat(ends - counts, counts)
+        symbols = flat[at[lane] + np.repeat(np.arange(lo, lo + len(counts)), counts)]
+        emitted = model.emit[symbols]
+        alphas, scales = np.empty_like(emitted), np.empty(len(emitted))
+        places = [0, *ends.tolist()]
+        for i, j in zip(places, places[1:]):
+            now, scale = alphas[i:j], scales[i:j]
+            if alpha is None:
+                now[:] = model.start
+            else:
+                np.matmul(alpha[: j - i], model.move, out=now)
+            now *= emitted[i:j]
+            np.matmul(now, ones, out=scale)
+            now /= scale[:, None]
+            alpha = now
+        return symbols, emitted, alphas, scales, places
 
     borders: list[np.ndarray | None] = [None]
     for lo in range(0, longest - run, run):
-        borders.append(ahead_from(lo, borders[-1], False)[0])
+        _, _, alphas, _, places = ahead_from(lo, borders[-1])
+        borders.append(alphas[places[-2] :].copy())
     moves, emits, starts = np.zeros((S, S)), np.zeros((CLASSES, S)), np.zeros(S)
     ahead = np.zeros((0, S))  # what the next token gives to the states before it
-    for i in range(len(borders) - 1, -1, -1):
-        _, alphas, scales, symbols = ahead_from(i * run, borders[i], True)
-        posts = []
-        for t in range(len(alphas) - 1, -1, -1):
+    back = np.ascontiguousarray(model.move.T)
+    for first in range(len(borders) - 1, -1, -1):
+        symbols, emitted, alphas, scales, places = ahead_from(first * run, borders[first])
+        emitted /= scales[:, None]
+        betas = np.ones_like(alphas)
+        for i, j in zip(places[-2::-1], places[:0:-1]):
             n = len(ahead)
-            moves += alphas[t][:n].T @ ahead
-            beta = np.ones((len(alphas[t]), S))
-            beta[:n] = ahead @ model.move.T
-            posts.append(alphas[t] * beta)
-            ahead = model.emit[symbols[t]] * beta / scales[t]
-        gamma, symbol = np.concatenate(posts), np.concatenate(symbols[::-1])
-        emits += np.stack([np.bincount(symbol, gamma[:, s], CLASSES) for s in range(S)], 1)
-        if i == 0:
-            starts = posts[-1].sum(0)
+            moves += alphas[i : i + n].T @ ahead
+            np.matmul(ahead, back, out=betas[i : i + n])
+            ahead = emitted[i:j] * betas[i:j]
+        alphas *= betas
+        emits += np.stack([np.bincount(symbols, weights, CLASSES) for weights in np.ascontiguousarray(alphas.T)], 1)
+        if first == 0:
+            starts = alphas[: places[1]].sum(0)
     return starts, moves * model.move, emits
 
 
