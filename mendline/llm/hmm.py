@@ -7,7 +7,7 @@ log P(text) = log P(class string) by the forward recursion + the sum of log P(wo
 
 Word counts cover all training texts and stay distributed: only a fixed number of frequent words is broadcast, the rest
 is joined by word. Each Baum-Welch round adds expected counts per partition and class; the sums (classes x states numbers,
-whatever the data) make the next model. Texts are trained on whole: the forward recursion keeps its state at every `RUN` tokens only,
+whatever the data) make the next model. Texts are trained on whole: the forward recursion keeps its states at the ends of runs of `HELD` tokens only,
 and the backward one computes the states between again, so memory is bounded without a cut.
 
 Defined results: a null or empty text is one end token; null ids count as training rows; texts of any length are scored
@@ -37,7 +37,10 @@ FREQUENT, LISTED, SUFFIXES = 1 << 16, 1 << 12, 1 << 10
 END = b"\n"
 END_CLASS = LISTED
 CLASSES = LISTED + 1 + SUFFIXES
-RUN, LANES = 1024, 512
+#: Tokens whose states are held at a time, and texts that run side by side.
+HELD, LANES = 1 << 17, 512
+#: Tokens between two scalings of the forward recursion: emissions are above 10^-25 up to some 10^13 tokens, so the states stay far above the least double.
+SCALED = 8
 #: Bytes of class strings that a task holds at once.
 GATHERED = 8 << 20
 FLUSH = 200_000
@@ -201,70 +204,82 @@ def forward_log10(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, mode
     order = np.argsort(-lengths, kind="stable")
     at, left = start[order], lengths[order]
     total = np.zeros(len(order))
-    alive = len(order) - np.searchsorted(left[::-1], np.arange(int(left[0]) if len(left) else 0), side="right")
+    alive = len(order) - np.searchsorted(left[::-1], np.arange(int(left[0]) + 1 if len(left) else 0), side="right")
     alpha, ones = None, np.ones(len(model.start))
-    for t, n in enumerate(alive.tolist()):
-        emitted = model.emit[flat[at[:n] + t]]
+    for t, (n, going) in enumerate(zip(alive.tolist(), alive[1:].tolist())):
+        emitted = np.take(model.emit, flat[at[:n] + t], axis=0)
         alpha = (model.start if alpha is None else alpha[:n] @ model.move) * emitted
-        scale = alpha @ ones
-        alpha /= scale[:, None]
-        total[:n] += np.log10(scale)
+        if t % SCALED == SCALED - 1:
+            scale = alpha @ ones
+            alpha /= scale[:, None]
+            total[:n] += np.log10(scale)
+        if going < n:
+            total[going:n] += np.log10(alpha[going:n] @ ones)
     out = np.empty(len(order))
     out[order] = total
     return out
 
 
-def expected_counts(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, model: Model, run: int = RUN) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Baum-Welch counts of start states, transitions and emissions over whole class strings. The states of `run` tokens are held at a
-    time: the forward recursion passes the ends of runs on, the backward one takes the runs from the last to the first."""
+def expected_counts(flat: np.ndarray, start: np.ndarray, lengths: np.ndarray, model: Model, held: int = HELD) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Baum-Welch counts of start states, transitions and emissions over whole class strings. The states of some `held` tokens, a run, are
+    kept at a time: the forward recursion passes the ends of runs on, the backward one takes the runs from the last to the first."""
     order = np.argsort(-lengths, kind="stable")
     at, left = start[order], lengths[order]
     longest, S = int(left[0]), len(model.start)
     alive = len(order) - np.searchsorted(left[::-1], np.arange(longest + 1), side="right")
     ones = np.ones(S)
+    full = np.cumsum(alive[:longest]) // held
+    cuts = [0, *(np.flatnonzero(np.diff(full)) + 1).tolist(), longest]
 
-    def ahead_from(lo: int, alpha: np.ndarray | None):
-        """The recursion over one run, from the states before it: symbols, their emissions, states and scales, token by token with the
-        texts of each token side by side, and where each token begins."""
-        counts = alive[lo : min(lo + run, longest)]
+    def ahead_from(lo: int, hi: int, alpha: np.ndarray | None):
+        """The recursion over one run, from the states before it: symbols, their emissions (over the scale, where there is one) and states,
+        token by token with the texts of each token side by side, and how many texts each token has."""
+        counts = alive[lo:hi]
         ends = np.cumsum(counts)
         lane = np.arange(ends[-1]) - np.repeat(ends - counts, counts)
-        symbols = flat[at[lane] + np.repeat(np.arange(lo, lo + len(counts)), counts)]
-        emitted = model.emit[symbols]
-        alphas, scales = np.empty_like(emitted), np.empty(len(emitted))
-        places = [0, *ends.tolist()]
-        for i, j in zip(places, places[1:]):
-            now, scale = alphas[i:j], scales[i:j]
+        symbols = np.take(flat, np.take(at, lane) + np.repeat(np.arange(lo, hi), counts))
+        emitted = np.take(model.emit, symbols, axis=0)
+        alphas = np.empty_like(emitted)
+        i = 0
+        for t, j in enumerate(ends.tolist(), lo):
+            now = alphas[i:j]
             if alpha is None:
                 now[:] = model.start
             else:
                 np.matmul(alpha[: j - i], model.move, out=now)
             now *= emitted[i:j]
-            np.matmul(now, ones, out=scale)
-            now /= scale[:, None]
-            alpha = now
-        return symbols, emitted, alphas, scales, places
+            if t % SCALED == SCALED - 1:
+                scale = (now @ ones)[:, None]
+                now /= scale
+                emitted[i:j] /= scale
+            alpha, i = now, j
+        return symbols, emitted, alphas, counts
 
     borders: list[np.ndarray | None] = [None]
-    for lo in range(0, longest - run, run):
-        _, _, alphas, _, places = ahead_from(lo, borders[-1])
-        borders.append(alphas[places[-2] :].copy())
+    for lo, hi in zip(cuts, cuts[1:-1]):
+        _, _, alphas, counts = ahead_from(lo, hi, borders[-1])
+        borders.append(alphas[len(alphas) - counts[-1] :].copy())
     moves, emits, starts = np.zeros((S, S)), np.zeros((CLASSES, S)), np.zeros(S)
     ahead = np.zeros((0, S))  # what the next token gives to the states before it
     back = np.ascontiguousarray(model.move.T)
     for first in range(len(borders) - 1, -1, -1):
-        symbols, emitted, alphas, scales, places = ahead_from(first * run, borders[first])
-        emitted /= scales[:, None]
-        betas = np.ones_like(alphas)
-        for i, j in zip(places[-2::-1], places[:0:-1]):
-            n = len(ahead)
-            moves += alphas[i : i + n].T @ ahead
-            np.matmul(ahead, back, out=betas[i : i + n])
-            ahead = emitted[i:j] * betas[i:j]
+        symbols, emitted, alphas, counts = ahead_from(cuts[first], cuts[first + 1], borders[first])
+        betas = np.empty_like(alphas)
+        ends = np.cumsum(counts)
+        moves += alphas[ends[-1] - counts[-1] :][: len(ahead)].T @ ahead
+        for i, j in zip((ends - counts)[::-1].tolist(), ends[::-1].tolist()):
+            n = i + len(ahead)
+            np.matmul(ahead, back, out=betas[i:n])
+            if n < j:  # texts that end here: the states of their last token add up to one
+                betas[n:j] = (1 / (alphas[n:j] @ ones))[:, None]
+            ahead = emitted[i:j]
+            ahead *= betas[i:j]
+        # each token's states with what the next token of the same text gives
+        moves += np.take(alphas, np.arange(counts[0], ends[-1]) - np.repeat(counts[:-1], counts[1:]), axis=0).T @ emitted[counts[0] :]
         alphas *= betas
         emits += np.stack([np.bincount(symbols, weights, CLASSES) for weights in np.ascontiguousarray(alphas.T)], 1)
         if first == 0:
-            starts = alphas[: places[1]].sum(0)
+            starts = alphas[: counts[0]].sum(0)
     return starts, moves * model.move, emits
 
 

@@ -62,6 +62,37 @@ def test_counts_are_the_same_in_runs_of_any_length_and_likelihood_rises():
     assert all(b >= a - 1e-6 for a, b in zip(seen, seen[1:])) and seen[-1] > seen[0] + 1
 
 
+def test_hmm_recursions_against_a_scaling_at_every_token():
+    rng = np.random.default_rng(5)
+    emit = rng.dirichlet(np.ones(hmm.CLASSES), 3).T
+    emit[7] = 1e-25
+    model = hmm.Model(np.array([0.5, 0.3, 0.2]), rng.dirichlet(np.ones(3), 3), emit)
+    texts = [rng.integers(0, hmm.CLASSES, n) for n in (1, 2, 7, 8, 9, 300, 2500)] + [np.full(400, 7)]
+    flat, start, lengths = hmm.batch_strings([t.astype(np.uint16).tobytes() for t in texts])
+    starts, moves, emits, logs = np.zeros(3), np.zeros((3, 3)), np.zeros((hmm.CLASSES, 3)), []
+    for t in texts:
+        a, scales = [], []
+        for i, c in enumerate(t):
+            x = (a[-1] @ model.move if i else model.start) * emit[c]
+            scales.append(x.sum())
+            a.append(x / scales[-1])
+        b = np.ones(3)
+        for i in range(len(t) - 1, -1, -1):
+            emits[t[i]] += a[i] * b
+            if i == 0:
+                starts += a[0] * b
+            else:
+                given = emit[t[i]] * b / scales[i]
+                moves += np.outer(a[i - 1], given) * model.move
+                b = model.move @ given
+        logs.append(np.log10(scales).sum())
+    np.testing.assert_allclose(hmm.forward_log10(flat, start, lengths, model), logs, rtol=1e-10)
+    for held in (1, 64, 1 << 20):
+        got = hmm.expected_counts(flat, start, lengths, model, held)
+        for x, y in zip(got, (starts, moves, emits)):
+            np.testing.assert_allclose(x, y, rtol=1e-9, atol=1e-12)
+
+
 def test_model_beats_base_on_held_out_text(spark, sf):
     got = hmm.score_documents(spark.read.parquet(f"{sf}/documents.parquet")).where("held_out").collect()
     assert sum(r.score for r in got) > sum(r.base_score for r in got)
