@@ -27,7 +27,8 @@ class CleanSeries:
 
 
 def register(spark: SparkSession) -> None:
-    """expected_gain, dirt_is_tolerable and clean_series for SQL users."""
+    """expected_gain, dirt_is_tolerable, rmse (of two arrays) and clean_series for SQL users."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION expected_gain(tau DOUBLE, k INT, r INT) RETURNS DOUBLE RETURN ln((5 * pow(1 - tau, k + 1) + 1) / (5 * pow(1 - tau, k) * tau / (r - 1) + 1))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dirt_is_tolerable(tau DOUBLE, r INT) RETURNS BOOLEAN RETURN tau < 1 - 1.0D / r")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION rmse(x ARRAY<DOUBLE>, y ARRAY<DOUBLE>) RETURNS DOUBLE RETURN sqrt(aggregate(zip_with(x, y, (a, b) -> pow(a - b, 2)), 0D, (s, e) -> s + e) / size(x))")
     spark.udtf.register("clean_series", CleanSeries)

@@ -3,6 +3,8 @@ by series_id; small per-series tables are joined, never collected."""
 
 from __future__ import annotations
 
+import math
+
 from statistics import NormalDist
 
 from pyspark.sql import Column, DataFrame, Window
@@ -231,15 +233,22 @@ def moving_average(points: DataFrame, w: int = 2) -> DataFrame:
 
 
 def ewma(points: DataFrame, alpha: float = 0.5) -> DataFrame:
-    """By a fold over each series' sorted array (series of moderate length)."""
-    rows = points.groupBy("series_id").agg(F.array_sort(F.collect_list(F.struct("idx", "value"))).alias("xs"))
+    """By folds over stretches of a series (idx without gaps), each led by so many earlier points that what came before them weighs
+    less than 2^-60: memory is bounded for a series of any length."""
+    lead = 1 if alpha >= 1 else math.ceil(60 * math.log(2) / -math.log1p(-alpha))
+    stretch = max(512, lead)
+    own = F.floor((F.col("idx") - 1) / stretch).cast("long")
+    also = F.when((F.col("idx") - 1) % stretch >= stretch - lead, F.array(own, own + 1)).otherwise(F.array(own))
+    dealt = points.select("series_id", "idx", "value", F.explode(also).alias("part"))
+    rows = dealt.groupBy("series_id", "part").agg(F.array_sort(F.collect_list(F.struct("idx", "value"))).alias("xs"))
     start = F.struct(F.lit(None).cast("double").alias("s"), F.array().cast("array<struct<idx: bigint, value: double, value_clean: double>>").alias("out"))
 
     def step(a: Column, x: Column) -> Column:
         s = F.coalesce(alpha * x["value"] + (1 - alpha) * a["s"], x["value"])
         return F.struct(s.alias("s"), F.concat(a["out"], F.array(F.struct(x["idx"].alias("idx"), x["value"].alias("value"), s.alias("value_clean")))).alias("out"))
 
-    return rows.select("series_id", F.inline(F.aggregate("xs", start, step)["out"]))
+    done = rows.select("series_id", "part", F.inline(F.aggregate("xs", start, step)["out"]))
+    return done.where(own == F.col("part")).drop("part")
 
 
 def ar1(points: DataFrame, theta: float = 2.5) -> DataFrame:

@@ -511,6 +511,63 @@ def _stream_hourly(spark, d):
     return done.select(F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"), F.round("value", 6).alias("value"), "n")
 
 
+def _event_stream(spark, d):
+    schema = carriers.table(spark, d, "events").schema
+    return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
+
+
+@query("stream_sliding_avg", "SELECT strftime(t0, '%Y-%m-%d %H:%M:%S') AS ts, round(avg(value), 6) AS value, count(*) AS n FROM (SELECT value, time_bucket(INTERVAL 30 MINUTE, ts) - i * INTERVAL 30 MINUTE AS t0 FROM events, range(4) t(i)) WHERE t0 + INTERVAL 2 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY t0")
+def _stream_sliding(spark, d):
+    """events as a file stream: overlapping windows that the watermark has closed."""
+    from mendline.functions.scratch import shared_path
+    from mendline.streaming import online
+
+    done = online.run_available(online.sliding_average(_event_stream(spark, d)), shared_path(spark, "stream"), "sliding")
+    return done.select(F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"), F.round("value", 6).alias("value"), "n")
+
+
+@query("stream_without_repeats", "SELECT event_id, count(*) AS n FROM (SELECT DISTINCT event_id FROM events) GROUP BY 1")
+def _stream_dedup(spark, d):
+    """events sent twice as a file stream; each event comes out once."""
+    from mendline.functions.scratch import materialize, shared_path
+    from mendline.streaming import online
+
+    events = carriers.table(spark, d, "events").select("event_id", "ts")
+    twice = materialize(events.unionByName(events), "stream-events")
+    source = spark.readStream.schema(twice.schema).parquet(twice.scratch_path)
+    done = online.run_available(online.without_repeats(source, ["event_id"]), shared_path(spark, "stream"), "once")
+    return done.groupBy("event_id").agg(F.count("*").alias("n"))
+
+
+@query("stream_static_join", f"SELECT series_id, sym, count(*) AS n FROM ({duck_sym('ev_type', 6)}) GROUP BY 1, 2")
+def _stream_static(spark, d):
+    """ev_type as a file stream, coded by a join with the static codebook."""
+    from mendline.functions.scratch import materialize, shared_path
+    from mendline.streaming import online
+
+    points = carriers.ev_type(spark, d).select("series_id", "idx", "value")
+    table, book = materialize(points, "stream-points"), A.uniform_codebook(points, 6)
+    source = spark.readStream.schema(table.schema).parquet(table.scratch_path)
+    done = online.run_available(online.coded_stream(source, book).select("series_id", "idx", "sym"), shared_path(spark, "stream"), "coded")
+    return done.groupBy("series_id", "sym").agg(F.count("*").alias("n"))
+
+
+@query("sampled_series", f"SELECT series_id, idx, round(value, 4) + 0.0 AS value FROM ({carriers.SQL['ev_user']}) WHERE CAST('0x' || substr(md5('7:' || series_id), 1, 8) AS BIGINT) < CAST(floor(0.1::DOUBLE * 4294967296) AS BIGINT)")
+def _sampled_series(spark, d):
+    """A tenth of the users' series, whole."""
+    from mendline.sources import files
+
+    return files.sample_series(carriers.ev_user(spark, d), 0.1, 7).select("series_id", "idx", (F.round("value", 4) + 0.0).alias("value"))
+
+
+@query("lateral_extremes", f"SELECT series_id, what, v FROM (SELECT series_id, min(value) AS lo, max(value) AS hi FROM ({carriers.SQL['ev_type']}) GROUP BY 1), LATERAL (SELECT unnest(['lo', 'hi']) AS what, unnest([round(lo, 4), round(hi, 4)]) AS v)")
+def _lateral_extremes(spark, d):
+    """Both ends of each series by a lateral join with a table function."""
+    ends = carriers.ev_type(spark, d).groupBy("series_id").agg(F.round(F.min("value"), 4).alias("lo"), F.round(F.max("value"), 4).alias("hi"))
+    both = spark.tvf.stack(F.lit(2), F.lit("lo"), F.col("lo").outer(), F.lit("hi"), F.col("hi").outer()).toDF("what", "v")
+    return ends.lateralJoin(both).select("series_id", "what", "v")
+
+
 @query("stream_repair")
 def _stream_repair(spark, d):
     """ev_type as a file stream with a closing row for each series, repaired against the statistics of the whole table."""

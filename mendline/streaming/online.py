@@ -26,6 +26,22 @@ def hourly_average(events: DataFrame, late: str = "1 hour") -> DataFrame:
     return hours.agg(F.avg("value").alias("value"), F.count("*").alias("n")).select(F.col("window.start").alias("ts"), "value", "n")
 
 
+def sliding_average(events: DataFrame, width: str = "2 hours", slide: str = "30 minutes", late: str = "1 hour") -> DataFrame:
+    """Overlapping windows with a watermark; later rows are dropped."""
+    windows = with_event_time(events).withWatermark("ts", late).groupBy(F.window("ts", width, slide))
+    return windows.agg(F.avg("value").alias("value"), F.count("*").alias("n")).select(F.col("window.start").alias("ts"), "value", "n")
+
+
+def without_repeats(events: DataFrame, keys: list[str], late: str = "1 hour") -> DataFrame:
+    """The first row of each key; a key is remembered until the watermark passes its first row's time by `late`."""
+    return with_event_time(events).withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
+
+
+def coded_stream(points: DataFrame, codebook: DataFrame) -> DataFrame:
+    """A stream of points joined with a static codebook (one row a series), coded as the batch does; unknown series are left out."""
+    return A.apply_codebook(points, codebook)
+
+
 STATE = "idx array<bigint>, value array<double>, settled int"
 OUTPUT = "series_id string, idx bigint, value double, value_clean double, changed boolean"
 

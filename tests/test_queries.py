@@ -10,7 +10,7 @@ from mendline import registry
 from mendline.operators import chunked
 from mendline.sources import carriers, planted
 
-CHOSEN = ["series_ev_all", "series_nation_month", "uniform_symbols", "gaussian_symbols", "davies_bouldin", "gram_counts_k2", "transition_logp_k2", "perplexity_ev_type", "candidate_gains_first_round", "expected_gain_grid", "lr_reconstruct_k1", "ewma", "ar1_flags", "injection_mix", "rmse_dirty", "asof_fill", "session_activity", "setops_changes", "stream_hourly_avg", "pattern_distances", "accuracy_by_method", "rollup_accuracy", "pivot_accuracy", "global_curve", "triple_es_forecast", "series_doc_sym", "gram_counts_text", "perplexity_doc_sym", "density_scores", "injection_mix"]
+CHOSEN = ["series_ev_all", "series_nation_month", "uniform_symbols", "gaussian_symbols", "davies_bouldin", "gram_counts_k2", "transition_logp_k2", "perplexity_ev_type", "candidate_gains_first_round", "expected_gain_grid", "lr_reconstruct_k1", "ewma", "ar1_flags", "injection_mix", "rmse_dirty", "asof_fill", "session_activity", "setops_changes", "stream_hourly_avg", "pattern_distances", "accuracy_by_method", "rollup_accuracy", "pivot_accuracy", "global_curve", "triple_es_forecast", "series_doc_sym", "gram_counts_text", "perplexity_doc_sym", "density_scores", "injection_mix", "stream_sliding_avg", "stream_without_repeats", "stream_static_join", "sampled_series", "lateral_extremes"]
 
 
 def near(v):
