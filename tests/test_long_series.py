@@ -6,6 +6,8 @@ import numpy as np
 import pytest
 
 from mendline.operators import baselines as B
+from mendline.operators import cleaners as C
+from mendline.operators import kernels as K
 
 
 def test_lstm_training_holds_blocks_only(monkeypatch):
@@ -28,3 +30,41 @@ def test_sweep_of_rows_is_the_sweep(rounds):
     rule = lambda w: 0.5 * w[:, -1] + 0.25 * w[:, -3]
     want = B.sweep(x, 3, lambda past: float(rule(past[None])[0]), 1.0)
     assert np.array_equal(B.sweep_rows(x, 3, rule, 1.0, 256, rounds), want) and (want != x).sum() > 300
+
+
+@pytest.mark.parametrize("even", [True, False])
+def test_joined_conditionals_are_made_when_asked_for(even):
+    x = np.random.default_rng(2).exponential(50, 70)
+    cfg = C.CleanerConfig.greedy_homo(eps=0.2) if even else C.CleanerConfig(r=6, k=3, eps=0.2)
+    y, _, c = C.symbolize(x, cfg)
+    r, m = len(c), K.markov_homomorphic(y, c, 3, cfg.eps)
+    _, members, bases = K.homomorphic_sets(y, c, 3, cfg.eps)
+    codes = np.random.default_rng(3).choice(r**4, 500, replace=False)
+    got = m.logp[3][codes]
+    assert np.isfinite(m.logp[3].known).sum() == 500
+    full, context = K.gram_counts(y, r, 4), K.gram_counts(y, r, 3)
+    for code, v in zip(codes.tolist(), got.tolist()):
+        d = np.sqrt(((K.znorm_rows(c[K.digits(np.array([code]), r, 4)]) - np.array(bases.rows)) ** 2).mean(1))
+        own = members[int(d.argmin())] if d.min() < cfg.eps / 2 else [code]
+        assert v == pytest.approx(np.log((full[own].sum() + 1) / (context[np.array(own) // r].sum() + r)))
+    assert np.array_equal(m.logp[3].reshape(r**3, r).reshape(-1)[codes], got)
+
+
+def test_greedy_ends_at_the_budget_of_the_stop_rule():
+    x = np.random.default_rng(4).exponential(50, 400)
+    for cfg in (C.CleanerConfig(r=8), C.CleanerConfig.greedy_homo()):
+        y, _, c = C.symbolize(x, cfg)
+        m = K.markov_homomorphic(y, c, cfg.k, cfg.eps) if cfg.eps else K.markov(y, len(c), cfg.k)
+        curve, steps = K.optimize_greedy(y, m, 200)
+        short, some = K.optimize_greedy(y, m, 200, 5)
+        budget = K.select_budget(curve, 400, len(c), cfg.k)
+        assert len(some) == budget == K.select_budget(short, 400, len(c), cfg.k) < 200 and some == steps[:budget]
+        assert np.array_equal(curve[: budget + 1], short)
+
+
+@pytest.mark.parametrize("k,r", [(1, 3), (3, 4)])
+def test_gains_inside_and_at_the_ends_agree(k, r):
+    y = np.random.default_rng(5).integers(0, r, 60)
+    m = K.markov(y, r, k)
+    whole = K.gains_at(y, m, np.arange(60))
+    assert np.array_equal(K.gains_at(y, m, np.arange(k, 60 - k)), whole[k : 60 - k])
