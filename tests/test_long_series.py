@@ -5,6 +5,7 @@ import tracemalloc
 import numpy as np
 import pytest
 
+from mendline import registry
 from mendline.operators import baselines as B
 from mendline.operators import cleaners as C
 from mendline.operators import kernels as K
@@ -68,3 +69,20 @@ def test_gains_inside_and_at_the_ends_agree(k, r):
     m = K.markov(y, r, k)
     whole = K.gains_at(y, m, np.arange(60))
     assert np.array_equal(K.gains_at(y, m, np.arange(k, 60 - k)), whole[k : 60 - k])
+
+
+@pytest.mark.parametrize("name", ["clean_global_ev_type", "clean_greedy_homo_ev_user", "baseline_ar_lstm_ev_type"])
+def test_series_are_spread_over_all_partitions(spark, sf, name):
+    assert registry.queries()[name](spark, sf).rdd.getNumPartitions() > int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def test_a_cleaned_series_is_taken_back_once(monkeypatch):
+    calls, plain = [], C.candidates
+
+    def counted(*given):
+        curve, at, c = plain(*given)
+        return curve, lambda b: calls.append(b) or at(b), c
+
+    monkeypatch.setattr(C, "candidates", counted)
+    done = C.clean_series(np.random.default_rng(6).exponential(50, 200), C.CleanerConfig.global_(r=3))
+    assert calls == [done["budget"]]
