@@ -1,5 +1,6 @@
 """Series of a million points: bounded memory, no work that grows with the square, same results as the plain forms."""
 
+import time
 import tracemalloc
 
 import numpy as np
@@ -86,3 +87,60 @@ def test_a_cleaned_series_is_taken_back_once(monkeypatch):
     monkeypatch.setattr(C, "candidates", counted)
     done = C.clean_series(np.random.default_rng(6).exponential(50, 200), C.CleanerConfig.global_(r=3))
     assert calls == [done["budget"]]
+
+
+def plain_rules(symbols):
+    """The most frequent digram, counted anew each time."""
+    text, spans, fresh = [(s, i, i + 1) for i, s in enumerate(symbols)], [], max(symbols, default=0) + 1
+    while True:
+        seen, last = {}, {}
+        for i in range(len(text) - 1):
+            d = text[i][0], text[i + 1][0]
+            if d[0] != d[1] or last.get(d) != i - 1:
+                seen[d], last[d] = seen.get(d, 0) + 1, i
+        top = max(seen, key=lambda d: (seen[d], -d[0], -d[1]), default=None)
+        if top is None or seen[top] < 2:
+            return spans
+        out, i = [], 0
+        while i < len(text):
+            if i + 1 < len(text) and (text[i][0], text[i + 1][0]) == top:
+                out.append((fresh, text[i][1], text[i + 1][2]))
+                spans.append(out[-1][1:])
+                i += 1
+            else:
+                out.append(text[i])
+            i += 1
+        text, fresh = out, fresh + 1
+
+
+@pytest.mark.parametrize("n,r", [(0, 1), (1, 1), (2, 1), (31, 1), (200, 2), (300, 3), (900, 20)])
+def test_digram_spans_are_those_of_counting_anew(n, r):
+    text = np.random.default_rng(n).integers(0, r, n).tolist()
+    assert B.digram_rules(text) == plain_rules(text)
+    spans = B.digram_spans(text)
+    for leaf in range(n):
+        s, around = int(spans.home[leaf]), []
+        while s >= 0:
+            around.append((int(spans.first[s]), int(spans.end[s])))
+            s = int(spans.parent[s])
+        assert sorted(around) == sorted(s for s in B.digram_rules(text) if s[0] <= leaf < s[1])
+
+
+def test_work_of_rules_does_not_grow_with_text_times_rules():
+    began = time.perf_counter()
+    x = np.random.default_rng(8).exponential(50, 25_000)
+    B.grammar_rules(x, truth=x)
+    assert time.perf_counter() - began < 12  # counting anew and trying every span for every run: over a minute
+
+
+@pytest.mark.parametrize("share", [0.1, 0.6])
+def test_blocks_of_stretches_give_the_search_over_all(monkeypatch, share):
+    monkeypatch.setattr(B.Stretches, "BLOCK", 37)
+    rng = np.random.default_rng(9)
+    x, flagged = rng.integers(0, 9, 500).astype(float), np.repeat(rng.random(125) < share, 4)
+    search, bad, sound = B.Stretches(x, flagged), np.concatenate([[0], np.cumsum(flagged)]), np.flatnonzero(~flagged)
+    for lo, hi in B.runs_of(flagged):
+        size = min(hi - lo, 6)
+        starts = np.flatnonzero(bad[size:] == bad[: 500 - size + 1])
+        near = np.concatenate([sound[sound < lo][-12:], sound[sound >= hi][:12]])
+        assert np.array_equal(search.all(size, near - lo, x[near], 3), search.of(starts, near - lo, x[near], 3))
