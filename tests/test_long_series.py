@@ -144,3 +144,23 @@ def test_blocks_of_stretches_give_the_search_over_all(monkeypatch, share):
         starts = np.flatnonzero(bad[size:] == bad[: 500 - size + 1])
         near = np.concatenate([sound[sound < lo][-12:], sound[sound >= hi][:12]])
         assert np.array_equal(search.all(size, near - lo, x[near], 3), search.of(starts, near - lo, x[near], 3))
+
+
+def test_density_scores_hold_no_square():
+    x = np.random.default_rng(10).exponential(50, 12_000)
+    tracemalloc.start()
+    B.density_scores(x)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 60e6  # 512 rows against all windows: over 100 MB
+
+
+def test_density_scores_are_those_of_all_pairs():
+    x = np.random.default_rng(11).exponential(50, 700)
+    wins = np.lib.stride_tricks.sliding_window_view(x, 12)
+    far, at = np.sqrt(((wins[:, None] - wins[None]) ** 2).sum(2)), np.arange(len(wins))
+    far[np.abs(at[:, None] - at[None]) < 12] = np.inf
+    near = np.argsort(far, 1)[:, :5]
+    reach = np.take_along_axis(far, near, 1).mean(1)
+    np.testing.assert_allclose(B.density_scores(x, most=50), reach / reach[near].mean(1), rtol=1e-9)
+    assert (B.density_scores(np.tile(x, 7))[:600] == 0).all()  # copies
