@@ -84,7 +84,7 @@ def settings(points: DataFrame, configs: list[tuple[str, str, C.CleanerConfig]])
         return pd.DataFrame([{"series_id": pdf["series_id"].iloc[0], "cleaner": cleaner, "setting": value, "r": done["r"], "budget": done["budget"], "rmse_dirty": C.rmse(x, t), "rmse_cleaned": C.rmse(done["value"], t)}])
 
     rows = points.select("series_id", "idx", "value", "truth", F.explode(F.array(*[F.lit(k) for k in table])).alias("setting"))
-    return C.apart(rows, "series_id", "setting").groupBy("series_id", "setting").applyInPandas(run, "series_id string, cleaner string, setting string, r bigint, budget bigint, rmse_dirty double, rmse_cleaned double")
+    return C.apart(rows, "series_id", "setting", times=4).groupBy("series_id", "setting").applyInPandas(run, "series_id string, cleaner string, setting string, r bigint, budget bigint, rmse_dirty double, rmse_cleaned double")
 
 
 def best(cfg: C.CleanerConfig, **kw) -> C.CleanerConfig:
