@@ -3,6 +3,7 @@
 import collections
 import hashlib
 import math
+import random
 import re
 import zlib
 
@@ -56,6 +57,37 @@ def test_bpe_equals_library(docs, empty):
     assert bpe.encode_documents(empty).count() == 0
 
 
+def test_bpe_unknown_words_are_merged_together(monkeypatch):
+    from mendline import _tokenizer_assets as P
+    from tokenizers import Tokenizer
+
+    lib = Tokenizer.from_file(P.path("word_bpe_49k.json"))
+    lib.no_truncation()
+    lib.no_padding()
+    rng = random.Random(3)
+    rare = [" ".join("".join(rng.choice("abcdeé'.1漢") for _ in range(rng.randint(1, 30))) for _ in range(40)) for _ in range(30)]
+    given = [None, "", "<|endoftext|>The<|startoftext|> x\x1cy", "é" * 48 + " " + "z" * 97, *rare]
+    want = [lib.encode(t or "", add_special_tokens=False).ids for t in given]
+    for stretch, most in ((400_000, 1 << 25), (50, 1 << 25), (50, 4000), (1, 4000)):
+        monkeypatch.setattr(bpe, "STRETCH", stretch)
+        own = bpe.RankArrayBpe(bpe.default_path())
+        own.chunks.most = most
+        monkeypatch.setattr(own, "merge", lambda ids, one=own.merge: one(ids) if len(ids) > bpe.LONG_WORD else pytest.fail("a word merged by itself"))
+        got = own.encode_many(given)
+        assert [np.frombuffer(a, "<u4").tolist() for a, _ in got] == want
+        assert [b for _, b in got] == [lib.decode(w, skip_special_tokens=False) for w in want]
+        assert own.chunks.held <= most
+
+
+def test_bpe_cache_keeps_repeated_words(monkeypatch):
+    own, seen = bpe.RankArrayBpe(bpe.default_path()), []
+    own.chunks.most = 20_000
+    monkeypatch.setattr(own, "chunk_results", lambda texts, f=own.chunk_results: seen.extend(texts) or f(texts))
+    for i in range(20):
+        own.encode_many(["the cat the cat " + " ".join(f"w{i}x{j}" for j in range(50))])
+    assert seen.count("the") == seen.count("cat") == 1 and len(seen) == 20 * 50 + 2
+
+
 def test_hmm_base_and_total_probability(docs, empty):
     rows = {r.doc_id: r for r in hmm.score_documents(docs, states=3, rounds=2).collect()}
     seen = collections.Counter()
