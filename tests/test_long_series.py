@@ -192,6 +192,28 @@ def test_blocks_of_stretches_give_the_search_over_all(monkeypatch, share):
         assert np.array_equal(search.all(size, near - lo, x[near], 3), search.of(starts, near - lo, x[near], 3))
 
 
+@pytest.mark.parametrize("share,kinds", [(0.02, 9), (0.1, 1000), (0.4, 9)])
+def test_groups_of_windows_give_the_search_over_all(monkeypatch, share, kinds):
+    monkeypatch.setattr(B.Stretches, "BLOCK", 64)
+    rng = np.random.default_rng(14)
+    x, flagged = rng.integers(0, kinds, 2000).astype(float), np.repeat(rng.random(500) < share, 4)
+    search, sound = B.Stretches(x, flagged), np.flatnonzero(~flagged)
+    for lo, hi in B.runs_of(flagged):
+        size, at = min(hi - lo, 6), int(np.searchsorted(sound, lo))
+        near = np.concatenate([sound[max(0, at - 6) : at], sound[at : at + 6]])
+        assert np.array_equal(search.nearest(size, near - lo, x[near], 3), search.all(size, near - lo, x[near], 3))
+
+
+def test_work_of_fills_does_not_grow_with_points_times_runs():
+    rng = np.random.default_rng(15)
+    x, flagged = np.tile(rng.exponential(50, 10_000), 40) * (1 + 1e-3 * rng.normal(size=400_000)), np.zeros(400_000, bool)
+    for i in rng.choice(399_000, 3000, replace=False).tolist():
+        flagged[i : i + 12] = True
+    began = time.perf_counter()
+    B.replaced_by_neighbours(x, flagged, 12, x)
+    assert time.perf_counter() - began < 12  # every run against every stretch: not ended after 60 seconds
+
+
 def test_density_scores_hold_no_square():
     x = np.random.default_rng(10).exponential(50, 12_000)
     tracemalloc.start()
